@@ -2,11 +2,13 @@
 
 from __future__ import annotations
 
-from . import mixing, topk
+from . import bpe, mixing, tokenfile, topk
 
 QUERIES = {
     "op1_pareto_mix": mixing.op1_pareto_mix,
     "op5_top_k": topk.op5_top_k,
+    "op7_token_files": tokenfile.op7_token_files,
+    "op8_byte_bpe": bpe.op8_byte_bpe,
 }
 SQL = {
     "op1_pareto_mix": mixing.SQL,
