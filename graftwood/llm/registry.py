@@ -2,12 +2,14 @@
 
 from __future__ import annotations
 
-from . import bpe, mixing, neardup, tokenfile, topk
+from . import bpe, mixing, neardup, substrings, suffixes, tokenfile, topk
 
 QUERIES = {
     "op1_pareto_mix": mixing.op1_pareto_mix,
     "op2_near_duplicates": neardup.op2_near_duplicates,
+    "op3_suffixes": suffixes.op3_suffixes,
     "op5_top_k": topk.op5_top_k,
+    "op6_substrings": substrings.op6_substrings,
     "op7_token_files": tokenfile.op7_token_files,
     "op8_byte_bpe": bpe.op8_byte_bpe,
 }
