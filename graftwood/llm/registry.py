@@ -2,12 +2,13 @@
 
 from __future__ import annotations
 
-from . import bpe, mixing, neardup, substrings, suffixes, tokenfile, topk
+from . import bpe, mixing, neardup, quality, substrings, suffixes, tokenfile, topk
 
 QUERIES = {
     "op1_pareto_mix": mixing.op1_pareto_mix,
     "op2_near_duplicates": neardup.op2_near_duplicates,
     "op3_suffixes": suffixes.op3_suffixes,
+    "op4_quality": quality.op4_quality,
     "op5_top_k": topk.op5_top_k,
     "op6_substrings": substrings.op6_substrings,
     "op7_token_files": tokenfile.op7_token_files,
