@@ -22,6 +22,7 @@ import struct
 import zlib
 from collections.abc import Iterator
 from dataclasses import dataclass
+from itertools import filterfalse, islice
 
 import numpy as np
 import pyarrow as pa
@@ -170,37 +171,92 @@ class UnitEncoder:
     """The tokenizer's ids of a text, by units that it never joins.
 
     A boundary before a space holds wherever white space doesn't surround it on both sides: the pattern then neither joins
-    what stands before to it, nor looks across it. Each distinct unit is encoded once a worker.
+    what stands before to it, nor looks across it. A worker encodes each distinct unit once, as long as it stays among
+    those used lately: there are two tables, units found in the older move to the younger, and when that is full the
+    older one is dropped. A unit of letters alone is one piece of the pattern, so new ones skip the
+    pattern: they are written in the model's own alphabet and go to its merges in one string, parted by an isolated line feed.
     """
 
     #: A space between white spaces, or after one at the end: there the units depend on each other.
     joined = re.compile(r"\s (?:\s|\Z)")
+    #: What often ends a unit of letters; each is a piece of its own there.
+    stops = ".,;:"
 
-    def __init__(self, path: str):
+    def __init__(self, path: str, young: int = 350_000):
         import os
 
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
-        from tokenizers import Tokenizer
+        from tokenizers import Tokenizer, pre_tokenizers
 
         self.tokenizer = Tokenizer.from_file(path)
         self.tokenizer.encode_special_tokens = True
         self.terminals = self.tokenizer.get_vocab_size()
+        self.young = young
         self.known: dict[str, bytes] = {}
+        self.older: dict[str, bytes] = {}
+        byte_level = pre_tokenizers.ByteLevel(add_prefix_space=False, use_regex=False)
+        #: The model's character of each byte, for bytes read as Latin-1.
+        self.alphabet = {}
+        for i in range(128):
+            self.alphabet[i] = byte_level.pre_tokenize_str(chr(i))[0][0]
+        for i in range(0x80, 0x800):
+            lead, trail = chr(i).encode()
+            self.alphabet[lead], self.alphabet[trail] = byte_level.pre_tokenize_str(chr(i))[0][0]
+        for c in "\u0800\U00010000":
+            for x, y in zip(c.encode(), byte_level.pre_tokenize_str(c)[0][0], strict=True):
+                self.alphabet[x] = y
+        for i in set(range(0xE0, 0xF5)) - self.alphabet.keys():
+            c = bytes([i, 0x90 if i == 0xF0 else 0x80 if i != 0xE0 else 0xA0, 0x80, *([0x80] if i >= 0xF0 else [])]).decode("utf-8", "replace")
+            self.alphabet[i] = byte_level.pre_tokenize_str(c)[0][0][0]
+        self.space, self.feed = self.alphabet[0x20], self.alphabet[0x0A]
+        self.merges = Tokenizer(self.tokenizer.model)
+        self.merges.pre_tokenizer = pre_tokenizers.Split(self.feed, "isolated")
+        self.feed_id = self.ids("\n")[0]
+        self.stop_ids = {c: self.ids(c).tobytes() for c in self.stops}
+
+    def ids(self, text: str) -> np.ndarray:
+        return np.asarray(self.tokenizer.encode_batch_fast([text], add_special_tokens=False)[0].ids, "<u2")
 
     def whole(self, text: str) -> bytes:
-        return np.asarray(self.tokenizer.encode(text, add_special_tokens=False).ids, "<u2").tobytes()
-
-    def encode(self, texts: list[str], most: int = 400_000) -> list[bytes]:
-        if len(self.known) > most:
-            self.known.clear()
+        return self.ids(text).tobytes()
+
+    def learn(self, units: set[str]) -> None:
+        """Put the ids of units, each after a space, into the table."""
+        known = self.known
+        stopped = {u for u in units if u[-1:] in self.stop_ids and u[:-1].isalpha()}
+        letters = list({u for u in units if u.isalpha()}.union(u for u in (u[:-1] for u in stopped) if u not in known))
+        if letters:
+            joined = self.feed.join([u if u.isascii() else u.encode().decode("latin-1").translate(self.alphabet) for u in letters])
+            joined = self.space + joined.replace(self.feed, self.feed + self.space)
+            out = np.asarray(self.merges.encode_batch_fast([joined], add_special_tokens=False)[0].ids, "<u2")
+            ends = np.r_[np.flatnonzero(out == self.feed_id), len(out)].tolist()
+            if len(ends) != len(letters):
+                raise ValueError("the merges join units")
+            data, begin = out.tobytes(), 0
+            for unit, end in zip(letters, ends, strict=True):
+                known[unit] = data[2 * begin : 2 * end]
+                begin = end + 1
+        for u in stopped:
+            known[u] = known[u[:-1]] + self.stop_ids[u[-1]]
+        rest = [u for u in units if u not in known]
+        for u, e in zip(rest, self.tokenizer.encode_batch_fast([f" {u}" for u in rest], add_special_tokens=False), strict=True):
+            known[u] = np.asarray(e.ids, "<u2").tobytes()
+
+    def encode(self, texts: list[str]) -> list[bytes]:
+        if len(self.known) > self.young:
+            self.known, self.older = {}, self.known
         cut: list[list[str] | None] = [None if self.joined.search(t) else t.split(" ") for t in texts]
-        new = set().union(*(c[1:] for c in cut if c)) - self.known.keys()
+        new: set[str] = set()
+        for c in cut:
+            if c:
+                new.update(filterfalse(self.known.__contains__, islice(c, 1, None)))
         if new:
-            listed = list(new)
-            for unit, e in zip(listed, self.tokenizer.encode_batch_fast([f" {u}" for u in listed], add_special_tokens=False), strict=True):
-                self.known[unit] = np.asarray(e.ids, "<u2").tobytes()
+            held = new & self.older.keys()
+            self.known.update((u, self.older[u]) for u in held)
+            if len(held) < len(new):
+                self.learn(new - held)
         get = self.known.__getitem__
-        return [self.whole(t) if c is None else self.whole(c[0]) + b"".join(map(get, c[1:])) for t, c in zip(texts, cut, strict=True)]
+        return [self.whole(t) if c is None else self.whole(c[0]) + b"".join(map(get, islice(c, 1, None))) for t, c in zip(texts, cut, strict=True)]
 
 
 _encoders: dict[str, UnitEncoder] = {}
