@@ -5,10 +5,12 @@ each; of every minimum only the low 4 bits are kept, packed bit plane by bit pla
 are candidates; their similarity is estimated from the bits that agree, (P - C) / (1 - C) with C = 2**-4 the
 chance that bits agree by collision, and candidates six standard deviations below the threshold go. What stays is confirmed on the full sets.
 
-Equal sets are one class from the start, so a group of copies costs one candidate. Candidates are drawn in two rounds, and
-pairs within a group are never listed: first each member of a band meets the band's least document, then, in bands
-that still hold more than one component, members of different components meet. A pair within one component
-can't change any component.
+Equal sets are one class from the start, so a group of copies costs one candidate. Pairs within a group are never
+listed. In each of a few rounds every member of a band meets one leader of the band, the least document at first
+and then one drawn by hash, if they are of different components yet: a pair within one component can't change any
+component. Documents of bands that still hold several components after that are settled exactly, by prefixes: of two sets of
+similarity t each shares one of its n - ceil(t * n) + 1 rarest shingles with the other's, so only documents of
+different components that meet in a rare shingle are compared.
 
 A pair of similarity 0.8 shares no band with probability (1 - 0.8**5)**32, about 3 in a million.
 
@@ -106,6 +108,11 @@ def estimate_floor(percent: int) -> float:
     return percent / 100 - 6 * (p * (1 - p) / MINIMA) ** 0.5 / (1 - chance)
 
 
+def flat(rows: list[np.ndarray]) -> pa.ListArray:
+    ends = np.cumsum([0, *[len(x) for x in rows]])
+    return pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(np.concatenate([np.zeros(0, np.int64), *rows]), pa.int64()))
+
+
 def signatures(documents: DataFrame, size: int) -> DataFrame:
     """doc_id, print, n_shingles, code (a print of the set), bits, bands."""
     ship_package(documents.sparkSession)
@@ -120,7 +127,6 @@ def signatures(documents: DataFrame, size: int) -> DataFrame:
                 m = minima(h)
                 bits.append(packed_bits(m))
                 bands.append(band_keys(m) if len(h) else np.zeros(0, np.int64))
-            flat = lambda rows: pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum([len(x) for x in rows])]), pa.int32()), pa.array(np.concatenate([np.zeros(0, np.int64), *rows]), pa.int64()))
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(2), pa.array(n, pa.int64()), pa.array(code, pa.binary()), flat(bits), flat(bands)], names=["doc_id", "print", "n_shingles", "code", "bits", "bands"])
 
     rows = documents.select(F.col("doc_id").cast("long").alias("doc_id"), "text", F.xxhash64("text").alias("print"))
@@ -128,14 +134,14 @@ def signatures(documents: DataFrame, size: int) -> DataFrame:
 
 
 def full_sets(documents: DataFrame, size: int) -> DataFrame:
-    """doc_id, shingles (binary, sorted 64-bit hashes)."""
+    """doc_id, shingles (sorted 64-bit hashes)."""
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             raw, offsets = column_bytes(batch.column(1))
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([h.tobytes() for h in shingle_sets(raw, offsets, size)], pa.binary())], names=["doc_id", "shingles"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), flat([h.view(np.int64) for h in shingle_sets(raw, offsets, size)])], names=["doc_id", "shingles"])
 
-    return documents.select("doc_id", "text").mapInArrow(work, "doc_id long, shingles binary")
+    return documents.select("doc_id", "text").mapInArrow(work, "doc_id long, shingles array<long>")
 
 
 def confirmed(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
@@ -145,7 +151,7 @@ def confirmed(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
         for batch in batches:
             keep = []
             for a, b in zip(batch.column(2), batch.column(3), strict=True):
-                x, y = np.frombuffer(a.as_buffer(), U64), np.frombuffer(b.as_buffer(), U64)
+                x, y = a.values.to_numpy().view(U64), b.values.to_numpy().view(U64)
                 small, large = (x, y) if len(x) <= len(y) else (y, x)
                 both = 0
                 if 100 * len(small) >= percent * len(large):
@@ -160,7 +166,47 @@ def confirmed(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     return pairs.join(one, "u").join(two, "v").select("u", "v", "u_set", "v_set").mapInArrow(work, "u long, v long")
 
 
-def near_duplicates(documents: DataFrame, size: int = 5, percent: int = 80) -> DataFrame:
+def open_members(in_bands: DataFrame, label: DataFrame | None) -> DataFrame:
+    """band, doc_id, comp of the bands that hold more than one component."""
+    if label is None:
+        return in_bands.select("band", "doc_id", F.col("doc_id").alias("comp"))
+    here = in_bands.join(label, F.col("doc_id") == F.col("id")).select("band", "doc_id", "comp")
+    spread = here.groupBy("band").agg(F.min("comp").alias("a"), F.max("comp").alias("b")).filter("a < b").select("band")
+    return here.join(spread, "band", "left_semi")
+
+
+def relabelled(label: DataFrame | None, links: DataFrame, in_bands: DataFrame) -> DataFrame:
+    """id, comp after links (u, v) have joined components. The graph solved has components for vertices."""
+    if label is None:
+        label = in_bands.select(F.col("doc_id").alias("id")).distinct().withColumn("comp", F.col("id"))
+    u, v = label.select(F.col("id").alias("u"), F.col("comp").alias("u_comp")), label.select(F.col("id").alias("v"), F.col("comp").alias("v_comp"))
+    joined = components(links.join(u, "u").join(v, "v").select(F.col("u_comp").alias("u"), F.col("v_comp").alias("v")))
+    to = joined.select(F.col("id").alias("old"), F.col("comp").alias("new"))
+    return materialize(label.join(to, F.col("comp") == F.col("old"), "left").select("id", F.coalesce("new", "comp").alias("comp")), "labels")
+
+
+def prefix_round(apart: DataFrame, sets: DataFrame, bits: DataFrame, label: DataFrame | None, in_bands: DataFrame, percent: int, floor: float) -> DataFrame:
+    """The components after every link between documents of different ones in apart. Exact: see above."""
+    docs = apart.select("doc_id", "comp").distinct()
+    each = docs.join(sets, "doc_id").select("doc_id", "comp", F.size("shingles").alias("n"), F.explode("shingles").alias("g"))
+    counts = each.groupBy("g").agg(F.count("*").alias("c"), F.min("comp").alias("a"), F.max("comp").alias("b")).filter("c > 1")
+    shared = each.join(counts, "g").groupBy("doc_id", "comp", "n").agg(F.sort_array(F.collect_list(F.struct("c", "g", (F.col("a") < F.col("b")).alias("across")))).alias("gs"))
+    # shingles of one document alone come first in order and meet nobody
+    alone = F.col("n") - F.size("gs")
+    reach = F.col("n") - F.floor((F.col("n") * percent + 99) / 100) + 1 - alone
+    prefix = shared.filter(reach > 0).select("doc_id", "comp", "n", F.explode(F.slice("gs", F.lit(1), reach.cast("int"))).alias("x")).filter("x.across")
+    rows = materialize(prefix.select(F.col("x.g").alias("g"), "doc_id", "comp", "n").join(bits, "doc_id"), "prefixes")
+    one = rows.select("g", F.col("doc_id").alias("u"), F.col("comp").alias("u_comp"), F.col("n").alias("u_n"), F.col("bits").alias("u_bits"))
+    two = rows.select(F.col("g").alias("v_g"), F.col("doc_id").alias("v"), F.col("comp").alias("v_comp"), F.col("n").alias("v_n"), F.col("bits").alias("v_bits"))
+    alike = (F.least("u_n", "v_n") * 100 >= F.greatest("u_n", "v_n") * percent) & (estimate(F.col("u_bits"), F.col("v_bits")) >= floor)
+    met = one.join(two, (F.col("g") == F.col("v_g")) & (F.col("u") < F.col("v")) & (F.col("u_comp") != F.col("v_comp")) & alike).select("u", "v").distinct()
+    links = materialize(confirmed(met, sets, percent), "links")
+    if links.isEmpty():
+        return label if label is not None else in_bands.select(F.col("doc_id").alias("id"), F.col("doc_id").alias("comp")).distinct()
+    return relabelled(label, links, in_bands)
+
+
+def near_duplicates(documents: DataFrame, size: int = 5, percent: int = 80, rounds: int = 4) -> DataFrame:
     """doc_id, n_shingles, component_id, kept: a row for each row of documents. Words lower-cased in A-Z alone."""
     all_signed = materialize(signatures(documents, size), "signatures")
     signed = all_signed.filter("doc_id is not null")
@@ -173,8 +219,8 @@ def near_duplicates(documents: DataFrame, size: int = 5, percent: int = 80) -> D
     classes = materialize(one_each.filter("n_shingles > 0").groupBy("code", "n_shingles").agg(F.min("doc_id").alias("doc_id"), F.first("bits").alias("bits"), F.first("bands").alias("bands")), "classes")
     floor = estimate_floor(percent)
     member = classes.select("doc_id", F.explode("bands").alias("band"))
-    shared = member.groupBy("band").agg(F.min("doc_id").alias("leader"), F.max("doc_id").alias("last")).filter("leader < last")
-    in_bands = materialize(member.join(shared.select("band", "leader"), "band"), "bands")
+    shared = member.groupBy("band").agg(F.min("doc_id").alias("a"), F.max("doc_id").alias("b")).filter("a < b")
+    in_bands = materialize(member.join(shared.select("band"), "band"), "bands")
 
     touched = in_bands.select("doc_id").distinct()
     bits = classes.join(touched, "doc_id").select("doc_id", "bits")
@@ -188,21 +234,17 @@ def near_duplicates(documents: DataFrame, size: int = 5, percent: int = 80) -> D
         near = pairs.join(bits.select(F.col("doc_id").alias("u"), F.col("bits").alias("u_bits")), "u").join(bits.select(F.col("doc_id").alias("v"), F.col("bits").alias("v_bits")), "v")
         return confirmed(near.filter(estimate(F.col("u_bits"), F.col("v_bits")) >= floor).select("u", "v"), sets, percent)
 
-    to_leader = in_bands.filter("doc_id > leader").select(F.col("leader").alias("u"), F.col("doc_id").alias("v")).distinct()
-    links = materialize(checked(to_leader), "links")
-    label = materialize(components(links), "labels")
-
-    # bands that hold several components: their members of different components meet
-    here = in_bands.join(label, F.col("doc_id") == F.col("id"), "left").select("band", "leader", "doc_id", F.coalesce("comp", "doc_id").alias("comp"))
-    open_bands = here.groupBy("band").agg(F.min("comp").alias("a"), F.max("comp").alias("b")).filter("a < b").select("band")
-    rest = here.join(open_bands, "band", "left_semi").join(bits, "doc_id")
-    left = rest.select("band", F.col("doc_id").alias("u"), F.col("comp").alias("u_comp"), F.col("bits").alias("u_bits"), "leader")
-    right = rest.select(F.col("band").alias("v_band"), F.col("doc_id").alias("v"), F.col("comp").alias("v_comp"), F.col("bits").alias("v_bits"))
-    meet = (F.col("band") == F.col("v_band")) & (F.col("u") < F.col("v")) & (F.col("u_comp") != F.col("v_comp")) & (F.col("u") != F.col("leader")) & (estimate(F.col("u_bits"), F.col("v_bits")) >= floor)
-    across = left.join(right, meet).select("u", "v").distinct()
-    more = materialize(confirmed(across, sets, percent), "links")
-    if not more.isEmpty():
-        label = materialize(components(links.union(more)), "labels")
+    label = None
+    for salt in range(rounds):
+        apart = open_members(in_bands, label)
+        order = F.struct(F.lit(0).cast("long") if salt == 0 else F.xxhash64("doc_id", "band", F.lit(salt)), "doc_id")
+        chosen = apart.groupBy("band").agg(F.min(F.struct(order.alias("o"), "comp")).alias("l")).select("band", F.col("l.o.doc_id").alias("leader"), F.col("l.comp").alias("lead_comp"))
+        met = apart.join(chosen, "band").filter("comp <> lead_comp").select(F.least("doc_id", "leader").alias("u"), F.greatest("doc_id", "leader").alias("v")).distinct()
+        links = materialize(checked(met), "links")
+        if links.isEmpty():
+            break
+        label = relabelled(label, links, in_bands)
+    label = prefix_round(open_members(in_bands, label), sets, bits, label, in_bands, percent, floor)
 
     whole = classes.select("code", "n_shingles", "doc_id").join(label, F.col("doc_id") == F.col("id"), "left").select("code", "n_shingles", F.coalesce("comp", "doc_id").alias("comp"))
     firsts_id = one_each.join(whole, ["code", "n_shingles"], "left").select(F.col("doc_id").alias("id"), F.coalesce("comp", "doc_id").alias("component_id"))
