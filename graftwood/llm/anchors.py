@@ -17,7 +17,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..session import ship_package, shuffle_width
-from .bytesops import U64
+from .bytesops import U64, mix
 
 #: Rows of packed places: the part, documents with the number of places of each, then keys and places in that order.
 PACKED = "part int, docs binary, prints binary, counts binary, keys binary, places binary, settled binary"
@@ -112,8 +112,8 @@ def mapper(extract: Extract, parts: int, first_stays: bool) -> Callable[[Iterato
     return work
 
 
-def reducer(first_stays: bool) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
-    """Arrow task over PACKED rows of whole parts: doc_id, print, places (binary int32, ascending) that repeat."""
+def reducer(first_stays: bool, parts: int) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
+    """Arrow task over PACKED rows of whole parts: RETURNED rows of the places that repeat."""
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         rows = [[c[i].as_py() for c in b.columns[1:]] for b in batches for i in range(b.num_rows)]
@@ -140,20 +140,63 @@ def reducer(first_stays: bool) -> Callable[[Iterator[pa.RecordBatch]], Iterator[
             again = again.copy()
             again[order[near]] = True
         keep = np.flatnonzero(again)
-        keep = keep[np.lexsort((places[keep], prints[keep], docs[keep]))]
         if not len(keep):
             return
-        d, p, s = docs[keep], prints[keep], places[keep]
-        cut = np.flatnonzero(np.r_[True, (d[1:] != d[:-1]) | (p[1:] != p[:-1])])
-        ends = np.r_[cut[1:], len(d)]
-        blobs = [s[a:b].tobytes() for a, b in zip(cut.tolist(), ends.tolist(), strict=True)]
-        yield pa.RecordBatch.from_arrays([pa.array(d[cut]), pa.array(p[cut]), pa.array(blobs, pa.binary())], names=["doc_id", "print", "places"])
+        yield from by_document(parts, docs[keep], prints[keep], places[keep][:, None])
 
     return work
 
 
+#: Packed rows on their way back to documents: bucket of documents, and for each the number of values.
+RETURNED = "bucket int, docs binary, prints binary, counts binary, values binary"
+
+
+def by_document(parts: int, docs: np.ndarray, prints: np.ndarray, values: np.ndarray) -> Iterator[pa.RecordBatch]:
+    """One packed row for each bucket of documents. values: int32, a row for each of docs."""
+    bucket = (mix(docs.view(U64) ^ prints.view(U64)) % U64(parts)).astype(np.int64)
+    order = np.lexsort((prints, docs, bucket))
+    bucket, docs, prints, values = bucket[order], docs[order], prints[order], values[order]
+    new = np.r_[True, (docs[1:] != docs[:-1]) | (prints[1:] != prints[:-1])]
+    cut = np.flatnonzero(np.r_[True, bucket[1:] != bucket[:-1]])
+    out: list[list] = [[], [], [], [], []]
+    for a, b in zip(cut.tolist(), np.r_[cut[1:], len(docs)].tolist(), strict=True):
+        at = a + np.flatnonzero(new[a:b])
+        for column, x in zip(out, (int(bucket[a]), docs[at].tobytes(), prints[at].tobytes(), np.diff(np.r_[at, b]).astype(np.int32).tobytes(), values[a:b].astype(np.int32).tobytes()), strict=True):
+            column.append(x)
+    yield pa.RecordBatch.from_arrays([pa.array(out[0], pa.int32()), *[pa.array(c, pa.binary()) for c in out[1:]]], names=["bucket", "docs", "prints", "counts", "values"])
+
+
+def gather(width: int) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
+    """Arrow task over RETURNED rows of whole buckets: doc_id, print, found (binary int32) with all values of a document, once each."""
+
+    def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        rows = [[c[i].as_py() for c in b.columns[1:]] for b in batches for i in range(b.num_rows)]
+        if not rows:
+            return
+        docs, prints, counts, values = (np.frombuffer(b"".join(r[c] for r in rows), t) for c, t in enumerate((np.int64, np.int64, np.int32, np.int32)))
+        rows.clear()
+        docs, prints, values = np.repeat(docs, counts), np.repeat(prints, counts), values.reshape(-1, width)
+        order = np.lexsort((*values.T[::-1], prints, docs))
+        docs, prints, values = docs[order], prints[order], values[order]
+        other = np.r_[True, (docs[1:] != docs[:-1]) | (prints[1:] != prints[:-1])]
+        fresh = other | np.r_[True, (values[1:] != values[:-1]).any(axis=1)]
+        docs, prints, values, other = docs[fresh], prints[fresh], values[fresh], other[fresh]
+        cut = np.flatnonzero(other)
+        data, ends = values.tobytes(), np.r_[cut[1:], len(docs)] * 4 * width
+        for i in range(0, len(cut), 4096):
+            part = cut[i : i + 4096]
+            blobs = [data[a:b] for a, b in zip((part * 4 * width).tolist(), ends[i : i + 4096].tolist(), strict=True)]
+            yield pa.RecordBatch.from_arrays([pa.array(docs[part]), pa.array(prints[part]), pa.array(blobs, pa.binary())], names=["doc_id", "print", "found"])
+
+    return work
+
+
+def returned(packed: DataFrame, parts: int, width: int = 1) -> DataFrame:
+    return packed.repartitionById(parts, F.col("bucket")).mapInArrow(gather(width), "doc_id long, print long, found binary")
+
+
 def repeated_places(rows: DataFrame, extract: Extract, first_stays: bool) -> DataFrame:
-    """doc_id, print, found (array of binary int32): the places whose key another place has too (first_stays: an earlier one).
+    """doc_id, print, found (binary int32, ascending): the places whose key another place has too (first_stays: an earlier one).
 
     rows: doc_id, print, and what extract reads. Several rows of doc_id and print in the source give one here.
     """
@@ -161,13 +204,10 @@ def repeated_places(rows: DataFrame, extract: Extract, first_stays: bool) -> Dat
     ship_package(spark)
     parts = shuffle_width(spark)
     sent = rows.mapInArrow(mapper(extract, parts, first_stays), PACKED)
-    met = sent.repartitionById(parts, F.col("part")).mapInArrow(reducer(first_stays), "doc_id long, print long, places binary")
-    return met.groupBy("doc_id", "print").agg(F.collect_list("places").alias("found"))
+    met = sent.repartitionById(parts, F.col("part")).mapInArrow(reducer(first_stays, parts), RETURNED)
+    return returned(met, parts)
 
 
 def places_of(found: pa.Scalar) -> np.ndarray:
-    """The distinct places of a row of repeated_places, ascending."""
-    blobs = found.as_py() if found.is_valid else None
-    if not blobs:
-        return np.zeros(0, np.int32)
-    return np.unique(np.frombuffer(b"".join(blobs), np.int32))
+    """The places of a row of repeated_places."""
+    return np.frombuffer(found.as_buffer(), np.int32) if found.is_valid else np.zeros(0, np.int32)

@@ -30,7 +30,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..session import ship_package, shuffle_width
-from .anchors import NO_ID, places_of, real_id, repeated_places, text_rows
+from .anchors import NO_ID, RETURNED, by_document, places_of, real_id, repeated_places, returned, text_rows
 from .bytesops import U64, column_bytes, groups_of_rows, prefix_sums, range_hashes, sliding_argmin
 
 GRAM, REACH = 24, 128
@@ -39,7 +39,6 @@ RUN_BYTES = 24 << 20
 #: Bytes of a splitter: shorter than any common prefix that makes a group, so no group is cut.
 SPLITTER = 64
 RUNS = "part int, shared binary, rests binary, lefts binary, docs binary, prints binary, starts binary, settled binary, text binary"
-FOUND = "doc_id long, print long, spans binary"
 
 
 def anchor_windows(buf: np.ndarray, bounds: np.ndarray, length: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
@@ -168,11 +167,6 @@ def merged(runs: list[Run]) -> Iterator[tuple[int, bytes, Run, int]]:
             node >>= 1
 
 
-def spans_rows(spans: dict[tuple[int, int], list[tuple[int, int]]]) -> pa.RecordBatch:
-    keys = list(spans)
-    return pa.RecordBatch.from_arrays([pa.array([k[0] for k in keys], pa.int64()), pa.array([k[1] for k in keys], pa.int64()), pa.array([np.asarray(spans[k], np.int32).tobytes() for k in keys], pa.binary())], names=["doc_id", "print", "spans"])
-
-
 def run_writer(length: int, splitters: list[bytes]):
     """Arrow task over doc_id, print, text, found: sorted front-coded runs, one for each range."""
 
@@ -246,8 +240,8 @@ def repeated_in(entries: list[tuple[bytes, bytes, int, int, int, int, int]], len
             spans.setdefault((doc, code), []).append((first + int(step[a]), first + int(step[b]) + length))
 
 
-def run_merger(length: int, batch_bytes: int = 8 << 20):
-    """Arrow task over RUNS rows of whole ranges: doc_id, print, spans (binary int32 pairs of start and end)."""
+def run_merger(length: int, parts: int, batch_bytes: int = 8 << 20):
+    """Arrow task over RUNS rows of whole ranges: RETURNED rows of spans (start and end)."""
     prefix = length - REACH + 1
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -289,7 +283,9 @@ def run_merger(length: int, batch_bytes: int = 8 << 20):
         if ready:
             repeated_in(ready, length, spans)
         if spans:
-            yield spans_rows(spans)
+            counts = [len(v) for v in spans.values()]
+            ids = np.repeat(np.asarray(list(spans), np.int64).reshape(-1, 2), counts, axis=0)
+            yield from by_document(parts, np.ascontiguousarray(ids[:, 0]), np.ascontiguousarray(ids[:, 1]), np.asarray([x for v in spans.values() for x in v], np.int32))
 
     return work
 
@@ -311,13 +307,13 @@ def sampled_splitters(texts: DataFrame, length: int, parts: int, sample_rows: in
 
 
 def repeated_spans(documents: DataFrame, length: int = 400) -> tuple[DataFrame, DataFrame]:
-    """The texts (doc_id, print, text), and doc_id, print, found: array of binary int32 pairs, bytes that windows which start elsewhere too cover."""
+    """The texts (doc_id, print, text), and doc_id, print, found: binary int32 pairs, bytes that windows which start elsewhere too cover."""
     if length < REACH + max(GRAM, SPLITTER):
         raise ValueError(f"length must be {REACH + max(GRAM, SPLITTER)} or more")
     spark = documents.sparkSession
     ship_package(spark)
     texts = text_rows(documents)
-    by_document = texts.repartition("doc_id", "print")
+    texts_by_id = texts.repartition("doc_id", "print")
     splitters = sampled_splitters(texts.filter(F.col("doc_id") != NO_ID), length, shuffle_width(spark))
 
     def prefixes(batch: pa.RecordBatch) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
@@ -325,19 +321,18 @@ def repeated_spans(documents: DataFrame, length: int = 400) -> tuple[DataFrame,
             yield row, keys, anchor.astype(np.int32)
 
     met = repeated_places(texts, prefixes, first_stays=False)
-    near = by_document.join(met, ["doc_id", "print"]).select("doc_id", "print", "text", "found")
+    near = texts_by_id.join(met, ["doc_id", "print"]).select("doc_id", "print", "text", "found")
     runs = near.mapInArrow(run_writer(length, splitters), RUNS)
-    spans = runs.repartitionById(len(splitters) + 1, F.col("part")).mapInArrow(run_merger(length), FOUND)
-    return by_document, spans.groupBy("doc_id", "print").agg(F.collect_list("spans").alias("found"))
+    parts = shuffle_width(spark)
+    spans = runs.repartitionById(len(splitters) + 1, F.col("part")).mapInArrow(run_merger(length, parts), RETURNED)
+    return texts_by_id, returned(spans, parts, width=2)
 
 
 def union_of(found: pa.Scalar) -> list[tuple[int, int]]:
     """Disjoint runs, in order; runs that touch are one."""
-    blobs = found.as_py() if found.is_valid else None
-    if not blobs:
+    pairs = places_of(found).reshape(-1, 2)
+    if not len(pairs):
         return []
-    pairs = np.frombuffer(b"".join(blobs), np.int32).reshape(-1, 2)
-    pairs = pairs[np.argsort(pairs[:, 0], kind="stable")]
     reach = np.maximum.accumulate(pairs[:, 1])
     cut = np.flatnonzero(np.r_[True, pairs[1:, 0] > reach[:-1]])
     return list(zip(pairs[cut, 0].tolist(), reach[np.r_[cut[1:] - 1, len(pairs) - 1]].tolist(), strict=True))
