@@ -22,7 +22,6 @@ import struct
 import zlib
 from collections.abc import Iterator
 from dataclasses import dataclass
-from itertools import filterfalse, islice
 
 import numpy as np
 import pyarrow as pa
@@ -32,6 +31,7 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from ..session import scratch_path, ship_package, shuffle_width
+from .bytesops import U64, column_bytes, groups_of_rows, prefix_sums, range_hashes
 
 MAGIC = b"GWRP"
 END_ID = 2
@@ -168,21 +168,22 @@ class Block:
 
 
 class UnitEncoder:
-    """The tokenizer's ids of a text, by units that it never joins.
-
-    A boundary before a space holds wherever white space doesn't surround it on both sides: the pattern then neither joins
-    what stands before to it, nor looks across it. A worker encodes each distinct unit once, as long as it stays among
-    those used lately: there are two tables, units found in the older move to the younger, and when that is full the
-    older one is dropped. A unit of letters alone is one piece of the pattern, so new ones skip the
-    pattern: they are written in the model's own alphabet and go to its merges in one string, parted by an isolated line feed.
+    """The tokenizer's ids of texts, by units that it never joins; a worker encodes each distinct unit once.
+
+    A unit begins before a space, before a full stop or comma after an ASCII letter, and before an ASCII letter after a lone
+    line feed. The tokenizer's pattern has a piece boundary at each of these places, whatever stands around them, save
+    where a space stands between white spaces, or after one at the end: texts with that are encoded whole.
+    Units are hashed and looked up for a whole batch at once, in an open-addressed table of arrays. New units of letters alone are one
+    piece of the pattern, so they skip it: they are written in the model's own alphabet and go to its merges in one
+    string, parted by an isolated line feed.
     """
 
-    #: A space between white spaces, or after one at the end: there the units depend on each other.
+    #: A space between white spaces, or after one at the end.
     joined = re.compile(r"\s (?:\s|\Z)")
-    #: What often ends a unit of letters; each is a piece of its own there.
-    stops = ".,;:"
+    #: White space beyond ASCII.
+    wide_space = re.compile("[\x85\xa0\u1680\u2000-\u200a\u2028\u2029\u202f\u205f\u3000]")
 
-    def __init__(self, path: str, young: int = 350_000):
+    def __init__(self, path: str, slots: int = 1 << 23):
         import os
 
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
@@ -191,72 +192,120 @@ class UnitEncoder:
         self.tokenizer = Tokenizer.from_file(path)
         self.tokenizer.encode_special_tokens = True
         self.terminals = self.tokenizer.get_vocab_size()
-        self.young = young
-        self.known: dict[str, bytes] = {}
-        self.older: dict[str, bytes] = {}
+        self.slots = slots
+        self.forget()
         byte_level = pre_tokenizers.ByteLevel(add_prefix_space=False, use_regex=False)
-        #: The model's character of each byte, for bytes read as Latin-1.
-        self.alphabet = {}
-        for i in range(128):
-            self.alphabet[i] = byte_level.pre_tokenize_str(chr(i))[0][0]
-        for i in range(0x80, 0x800):
-            lead, trail = chr(i).encode()
-            self.alphabet[lead], self.alphabet[trail] = byte_level.pre_tokenize_str(chr(i))[0][0]
-        for c in "\u0800\U00010000":
-            for x, y in zip(c.encode(), byte_level.pre_tokenize_str(c)[0][0], strict=True):
-                self.alphabet[x] = y
-        for i in set(range(0xE0, 0xF5)) - self.alphabet.keys():
-            c = bytes([i, 0x90 if i == 0xF0 else 0x80 if i != 0xE0 else 0xA0, 0x80, *([0x80] if i >= 0xF0 else [])]).decode("utf-8", "replace")
-            self.alphabet[i] = byte_level.pre_tokenize_str(c)[0][0][0]
-        self.space, self.feed = self.alphabet[0x20], self.alphabet[0x0A]
+        alphabet: dict[int, str] = {i: byte_level.pre_tokenize_str(chr(i))[0][0] for i in range(128)}
+        lead = {0xE0: 0x800, 0xF0: 0x10000, 0xF4: 0x100000} | {0xE1 + i: 0x1000 * (i + 1) for i in range(12)} | {0xED: 0xD000, 0xEE: 0xE000, 0xEF: 0xF000} | {0xF1 + i: 0x40000 * (i + 1) for i in range(3)}
+        for c in [*range(0x80, 0x800), *lead.values()]:
+            alphabet.update(zip(chr(c).encode(), byte_level.pre_tokenize_str(chr(c))[0][0], strict=True))
+        #: The model's character of each byte that isn't its own, for bytes read as Latin-1.
+        self.alphabet = {i: c for i, c in alphabet.items() if ord(c) != i}
         self.merges = Tokenizer(self.tokenizer.model)
-        self.merges.pre_tokenizer = pre_tokenizers.Split(self.feed, "isolated")
+        self.merges.pre_tokenizer = pre_tokenizers.Split(alphabet[0x0A], "isolated")
         self.feed_id = self.ids("\n")[0]
-        self.stop_ids = {c: self.ids(c).tobytes() for c in self.stops}
-
-    def ids(self, text: str) -> np.ndarray:
-        return np.asarray(self.tokenizer.encode_batch_fast([text], add_special_tokens=False)[0].ids, "<u2")
 
-    def whole(self, text: str) -> bytes:
-        return self.ids(text).tobytes()
+    def forget(self) -> None:
+        """Start with an empty table: slots of (hash, unit), and the ids of units end to end."""
+        self.hashes = np.zeros(self.slots, U64)
+        self.unit = np.full(self.slots, -1, np.int32)
+        self.begin, self.count = np.zeros(1 << 16, np.int64), np.zeros(1 << 16, np.int32)
+        self.flat = np.zeros(1 << 18, np.uint16)
+        self.units = self.used = 0
 
-    def learn(self, units: set[str]) -> None:
-        """Put the ids of units, each after a space, into the table."""
-        known = self.known
-        stopped = {u for u in units if u[-1:] in self.stop_ids and u[:-1].isalpha()}
-        letters = list({u for u in units if u.isalpha()}.union(u for u in (u[:-1] for u in stopped) if u not in known))
+    def ids(self, text: str) -> np.ndarray:
+        return np.asarray(self.tokenizer.encode_batch_fast([text], add_special_tokens=False)[0].ids, np.uint16)
+
+    def find(self, h: np.ndarray) -> np.ndarray:
+        """Numbers of units by hash; -1 for a new one."""
+        slot = (h >> U64(64 - self.slots.bit_length() + 1)).astype(np.int64)
+        out = self.unit[slot]
+        open_ = np.flatnonzero((out >= 0) & (self.hashes[slot] != h))
+        while len(open_):
+            slot[open_] = (slot[open_] + 1) & (self.slots - 1)
+            out[open_] = self.unit[slot[open_]]
+            open_ = open_[(out[open_] >= 0) & (self.hashes[slot[open_]] != h[open_])]
+        return out
+
+    def insert(self, h: np.ndarray, ids: list[np.ndarray]) -> None:
+        """New units, by distinct hashes."""
+        n, size = len(h), sum(map(len, ids))
+        while self.units + n > len(self.begin):
+            self.begin, self.count = (np.concatenate([x, np.zeros_like(x)]) for x in (self.begin, self.count))
+        while self.used + size > len(self.flat):
+            self.flat = np.concatenate([self.flat, np.zeros_like(self.flat)])
+        counts = np.asarray([len(x) for x in ids], np.int32)
+        number = np.arange(self.units, self.units + n, dtype=np.int32)
+        self.begin[number], self.count[number] = self.used + np.cumsum(counts) - counts, counts
+        self.flat[self.used : self.used + size] = np.concatenate(ids)
+        self.units, self.used = self.units + n, self.used + size
+        slot = (h >> U64(64 - self.slots.bit_length() + 1)).astype(np.int64)
+        left = np.arange(n)
+        while len(left):
+            free = left[self.unit[slot[left]] < 0]
+            self.unit[slot[free]], self.hashes[slot[free]] = number[free], h[free]
+            left = left[self.unit[slot[left]] != number[left]]  # of several to one slot the last stays
+            slot[left] = (slot[left] + 1) & (self.slots - 1)
+
+    def learned(self, units: list[bytes]) -> list[np.ndarray]:
+        texts = [u.decode() for u in units]
+        letters = [i for i, t in enumerate(texts) if (t[1:] if t[0] == " " else t).isalpha()]
+        out: list[np.ndarray | None] = [None] * len(units)
         if letters:
-            joined = self.feed.join([u if u.isascii() else u.encode().decode("latin-1").translate(self.alphabet) for u in letters])
-            joined = self.space + joined.replace(self.feed, self.feed + self.space)
-            out = np.asarray(self.merges.encode_batch_fast([joined], add_special_tokens=False)[0].ids, "<u2")
-            ends = np.r_[np.flatnonzero(out == self.feed_id), len(out)].tolist()
-            if len(ends) != len(letters):
-                raise ValueError("the merges join units")
-            data, begin = out.tobytes(), 0
-            for unit, end in zip(letters, ends, strict=True):
-                known[unit] = data[2 * begin : 2 * end]
+            joined = b"\n".join([units[i] for i in letters]).decode("latin-1").translate(self.alphabet)
+            ids = np.asarray(self.merges.encode_batch_fast([joined], add_special_tokens=False)[0].ids, np.uint16)
+            ends = np.r_[np.flatnonzero(ids == self.feed_id), len(ids)].tolist()
+            begin = 0
+            for i, end in zip(letters, ends, strict=True):
+                out[i] = ids[begin:end]
                 begin = end + 1
-        for u in stopped:
-            known[u] = known[u[:-1]] + self.stop_ids[u[-1]]
-        rest = [u for u in units if u not in known]
-        for u, e in zip(rest, self.tokenizer.encode_batch_fast([f" {u}" for u in rest], add_special_tokens=False), strict=True):
-            known[u] = np.asarray(e.ids, "<u2").tobytes()
-
-    def encode(self, texts: list[str]) -> list[bytes]:
-        if len(self.known) > self.young:
-            self.known, self.older = {}, self.known
-        cut: list[list[str] | None] = [None if self.joined.search(t) else t.split(" ") for t in texts]
-        new: set[str] = set()
-        for c in cut:
-            if c:
-                new.update(filterfalse(self.known.__contains__, islice(c, 1, None)))
-        if new:
-            held = new & self.older.keys()
-            self.known.update((u, self.older[u]) for u in held)
-            if len(held) < len(new):
-                self.learn(new - held)
-        get = self.known.__getitem__
-        return [self.whole(t) if c is None else self.whole(c[0]) + b"".join(map(get, islice(c, 1, None))) for t, c in zip(texts, cut, strict=True)]
+        rest = [i for i, x in enumerate(out) if x is None]
+        for i, e in zip(rest, self.tokenizer.encode_batch_fast([texts[i] for i in rest], add_special_tokens=False), strict=True):
+            out[i] = np.asarray(e.ids, np.uint16)
+        return out
+
+    def encode(self, raw: np.ndarray, offsets: np.ndarray) -> list[np.ndarray]:
+        """The ids of each text, as uint16. raw, offsets: texts in UTF-8, end to end."""
+        n = len(offsets) - 1
+        if not len(raw):
+            return [np.zeros(0, np.uint16)] * n
+        if 2 * self.units > self.slots - len(raw) // 4:
+            self.forget()
+        before, after = np.r_[np.uint8(0), raw[:-1]], np.r_[raw[1:], np.uint8(0)]
+        first, end = np.zeros(len(raw), bool), np.zeros(len(raw), bool)
+        full = np.flatnonzero(np.diff(offsets))
+        first[offsets[full]], end[offsets[full + 1] - 1] = True, True
+        space = raw == 0x20
+        blank = np.zeros(256, bool)
+        blank[[*range(0x09, 0x0E), *range(0x1C, 0x21)]] = True
+        letter = np.zeros(256, bool)
+        letter[[*range(0x41, 0x5B), *range(0x61, 0x7B)]] = True
+        # texts to be encoded whole
+        tight = np.flatnonzero(space & ~first & blank[before] & (end | blank[after]))
+        whole = set((np.searchsorted(offsets, tight, side="right") - 1).tolist())
+        if self.wide_space.search(raw.tobytes().decode()):
+            whole |= {i for i in range(n) if self.joined.search(raw[offsets[i] : offsets[i + 1]].tobytes().decode())}
+        is_letter = letter[raw]
+        stop = ((raw == 0x2E) | (raw == 0x2C)) & letter[before]
+        feed = (before == 0x0A) & is_letter & np.r_[False, ~blank[before[:-1]]]
+        if len(raw) > 1:
+            feed &= np.r_[True, ~first[:-1]]
+        cut = np.flatnonzero(first | space | stop | feed)
+        ends = np.r_[cut[1:], len(raw)]
+        h = range_hashes(prefix_sums(raw.astype(U64) + U64(1)), cut, ends)
+        number = self.find(h)
+        new = np.flatnonzero(number < 0)
+        if len(new):
+            _, at = np.unique(h[new], return_index=True)
+            at = new[at]
+            data = raw.tobytes()
+            self.insert(h[at], self.learned([data[a:b] for a, b in zip(cut[at].tolist(), ends[at].tolist(), strict=True)]))
+            number[new] = self.find(h[new])
+        counts = self.count[number].astype(np.int64)
+        total = np.cumsum(counts)
+        ids = self.flat[np.repeat(self.begin[number] - (total - counts), counts) + np.arange(total[-1])]
+        bounds = np.r_[0, total][np.searchsorted(cut, offsets)]
+        return [self.ids(raw[offsets[i] : offsets[i + 1]].tobytes().decode()) if i in whole else ids[bounds[i] : bounds[i + 1]] for i in range(n)]
 
 
 _encoders: dict[str, UnitEncoder] = {}
@@ -286,12 +335,13 @@ def write_token_files(documents: DataFrame, target: str, tokenizer_path: str, en
             return pa.RecordBatch.from_pydict({"shard": pa.array([shard], pa.int32()), "block": pa.array([block], pa.int32()), "first": pa.array([first], pa.int64()), "n_ids": pa.array([size // 2], pa.int64()), "payload": pa.array([payload], pa.binary())})
 
         for batch in batches:
-            for i in range(0, batch.num_rows, 256):
-                part = batch.slice(i, 256)
-                for doc_id, out in zip(part.column(0).to_pylist(), enc.encode([t or "" for t in part.column(1).to_pylist()]), strict=True):
+            raw, offsets = column_bytes(batch.column(1))
+            for i, j in groups_of_rows(offsets, 4 << 20):
+                out = enc.encode(raw[offsets[i] : offsets[j]], offsets[i : j + 1] - offsets[i])
+                for doc_id, x in zip(batch.column(0)[i:j].to_pylist(), out, strict=True):
                     ids.append(doc_id)
-                    held.append(out + tail)
-                    size += len(out) + 2
+                    held.append(x.tobytes() + tail)
+                    size += 2 * len(x) + 2
                     if size // 2 >= block_ids:
                         yield flush()
                         block, first, ids, held, size = block + 1, first + size // 2, [], [], 0
