@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import bpe, mixing, neardup, quality, substrings, suffixes, tokenfile, topk
+from . import bpe, mixing, neardup, quality, substrings, suffixes, tokenfile, topk, urls
 
 QUERIES = {
     "op1_pareto_mix": mixing.op1_pareto_mix,
@@ -13,6 +13,7 @@ QUERIES = {
     "op6_substrings": substrings.op6_substrings,
     "op7_token_files": tokenfile.op7_token_files,
     "op8_byte_bpe": bpe.op8_byte_bpe,
+    "op9_url_filters": urls.op9_url_filters,
 }
 SQL = {
     "op1_pareto_mix": mixing.SQL,
