@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import bpe, mixing, neardup, quality, substrings, suffixes, tokenfile, topk, urls
+from . import bpe, mixing, neardup, personal, quality, substrings, suffixes, tokenfile, topk, urls
 
 QUERIES = {
     "op1_pareto_mix": mixing.op1_pareto_mix,
@@ -14,6 +14,7 @@ QUERIES = {
     "op7_token_files": tokenfile.op7_token_files,
     "op8_byte_bpe": bpe.op8_byte_bpe,
     "op9_url_filters": urls.op9_url_filters,
+    "op10_personal_data": personal.op10_personal_data,
 }
 SQL = {
     "op1_pareto_mix": mixing.SQL,
