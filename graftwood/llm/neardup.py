@@ -9,8 +9,8 @@ Equal sets are one class from the start, so a group of copies costs one candidat
 listed. In each of a few rounds every member of a band meets one leader of the band, the least document at first
 and then one drawn by hash, if they are of different components yet: a pair within one component can't change any
 component. Documents of bands that still hold several components after that are settled exactly, by prefixes: of two sets of
-similarity t each shares one of its n - ceil(t * n) + 1 rarest shingles with the other's, so only documents of
-different components that meet in a rare shingle are compared.
+similarity t each shares one of its n - ceil(t * n) + 1 rarest shingles with the other's, and at the first that they share both
+have enough shingles left, so only documents of different components that meet so in a rare shingle are compared.
 
 A pair of similarity 0.8 shares no band with probability (1 - 0.8**5)**32, about 3 in a million.
 
@@ -194,11 +194,14 @@ def prefix_round(apart: DataFrame, sets: DataFrame, bits: DataFrame, label: Data
     # shingles of one document alone come first in order and meet nobody
     alone = F.col("n") - F.size("gs")
     reach = F.col("n") - F.floor((F.col("n") * percent + 99) / 100) + 1 - alone
-    prefix = shared.filter(reach > 0).select("doc_id", "comp", "n", F.explode(F.slice("gs", F.lit(1), reach.cast("int"))).alias("x")).filter("x.across")
-    rows = materialize(prefix.select(F.col("x.g").alias("g"), "doc_id", "comp", "n").join(bits, "doc_id"), "prefixes")
-    one = rows.select("g", F.col("doc_id").alias("u"), F.col("comp").alias("u_comp"), F.col("n").alias("u_n"), F.col("bits").alias("u_bits"))
-    two = rows.select(F.col("g").alias("v_g"), F.col("doc_id").alias("v"), F.col("comp").alias("v_comp"), F.col("n").alias("v_n"), F.col("bits").alias("v_bits"))
-    alike = (F.least("u_n", "v_n") * 100 >= F.greatest("u_n", "v_n") * percent) & (estimate(F.col("u_bits"), F.col("v_bits")) >= floor)
+    prefix = shared.filter(reach > 0).select("doc_id", "comp", "n", alone.alias("alone"), F.posexplode(F.slice("gs", F.lit(1), reach.cast("int"))).alias("at", "x")).filter("x.across")
+    # what a document has from this shingle on, in order of rareness
+    rows = materialize(prefix.select(F.col("x.g").alias("g"), "doc_id", "comp", "n", (F.col("n") - F.col("alone") - F.col("at")).alias("left")).join(bits, "doc_id"), "prefixes")
+    side = lambda x: [F.col("doc_id").alias(x), *[F.col(c).alias(f"{x}_{c}") for c in ("comp", "n", "left", "bits")]]
+    one, two = rows.select("g", *side("u")), rows.select(F.col("g").alias("v_g"), *side("v"))
+    # at the first shingle that two documents share, all that they share is in what both have left
+    enough = F.least("u_left", "v_left") * (100 + percent) >= (F.col("u_n") + F.col("v_n")) * percent
+    alike = (F.least("u_n", "v_n") * 100 >= F.greatest("u_n", "v_n") * percent) & enough & (estimate(F.col("u_bits"), F.col("v_bits")) >= floor)
     met = one.join(two, (F.col("g") == F.col("v_g")) & (F.col("u") < F.col("v")) & (F.col("u_comp") != F.col("v_comp")) & alike).select("u", "v").distinct()
     links = materialize(confirmed(met, sets, percent), "links")
     if links.isEmpty():
