@@ -111,7 +111,7 @@ def vocabulary() -> tuple[str, str]:
 
 
 def encoded(documents: DataFrame, ranks_path: str, pattern: str) -> DataFrame:
-    """doc_id, ids (binary, little-endian unsigned 32-bit integers) of every document."""
+    """doc_id, n_tokens, ids (binary, little-endian unsigned 32-bit integers), round_trip (whether decoding the ids gives the text's bytes)."""
     ship_package(documents.sparkSession)
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -119,10 +119,12 @@ def encoded(documents: DataFrame, ranks_path: str, pattern: str) -> DataFrame:
         for batch in batches:
             for i in range(0, batch.num_rows, 256):
                 part = batch.slice(i, 256)
-                ids = [enc.encode(t or "") for t in part.column(1).to_pylist()]
-                yield pa.RecordBatch.from_arrays([part.column(0), pa.array(ids, pa.binary())], names=["doc_id", "ids"])
+                texts = [t or "" for t in part.column(1).to_pylist()]
+                ids = [enc.encode(t) for t in texts]
+                same = [enc.decode(x) == t.encode() for x, t in zip(ids, texts, strict=True)]
+                yield pa.RecordBatch.from_arrays([part.column(0), pa.array([len(x) // 4 for x in ids], pa.int64()), pa.array(ids, pa.binary()), pa.array(same, pa.bool_())], names=["doc_id", "n_tokens", "ids", "round_trip"])
 
-    return documents.select("doc_id", "text").mapInArrow(work, "doc_id long, ids binary")
+    return documents.select("doc_id", "text").mapInArrow(work, "doc_id long, n_tokens long, ids binary, round_trip boolean")
 
 
 def decoded(ids: DataFrame, ranks_path: str, pattern: str) -> DataFrame:

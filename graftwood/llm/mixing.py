@@ -50,10 +50,10 @@ def source_targets(sizes: DataFrame, weights: Sequence[float] = WEIGHTS, share:
         (F.sum("weight").over(W.partitionBy()) - F.coalesce(F.sum("weight").over(filled), F.lit(0.0))).alias("weight_left"),
     )
     level = F.when(F.col("weight_left") > 0, (F.col("wanted") - F.col("cap_before")) / F.col("weight_left"))
-    # the sources that fill up are the first in that order; the level is taken at the first that doesn't
+    # the sources that fill up are the first in that order; the level is that of the first that doesn't, and later ones fall below it
     own = F.col("weight") * level
     full = own >= F.col("cap")
-    rest = per.withColumn("level", F.when(~full, level)).withColumn("open", F.min("level").over(W.partitionBy()))
+    rest = per.withColumn("level", F.when(~full, level)).withColumn("open", F.max("level").over(W.partitionBy()))
     return rest.select("source", "source_size", "due_size", F.least("cap", F.coalesce(F.col("weight") * F.col("open"), F.col("cap"))).alias("target"))
 
 
@@ -128,7 +128,7 @@ filling as (
          (sum(weight) over () - coalesce(sum(weight) over w, 0))::double as weight_left
   from per window w as (order by source_size / weight, source asc nulls last rows between unbounded preceding and 1 preceding)),
 level as (
-  select min((wanted - cap_before) / weight_left) filter (weight_left > 0 and weight * ((wanted - cap_before) / weight_left) < cap) as open from filling),
+  select max((wanted - cap_before) / weight_left) filter (weight_left > 0 and weight * ((wanted - cap_before) / weight_left) < cap) as open from filling),
 targets as (select source, source_size, least(cap, coalesce(weight * open, cap))::double as target from filling, level),
 ranked as (
   select d.doc_id, d.source, d.size, t.source_size, t.target, d.u, d.tie,

@@ -122,17 +122,22 @@ def judged(documents: DataFrame, most_lost: float = 0.4, line_words: int = 60, r
     return flat.withColumn("base_failed", failed).withColumn("kept", ~failed & fine)
 
 
-def keep_good(documents: DataFrame, **options) -> DataFrame:
-    """The rows of documents that are kept, as they are."""
-    return judged(documents, row=True, **options).filter("kept").select("row.*")
+def cleaned_text(text: Column, line_words: int = 60) -> Column:
+    """The text without the lines that fail; as it is where none does. Of equal lines, blank ones too, the first stays then."""
+    with_word = lambda x: F.char_length(F.translate(x, SEPARATORS, "")) > 0
 
+    def from_lines(lines: Column) -> Column:
+        good = F.filter(F.array_distinct(lines), lambda x: ~with_word(x) | ~line_lost(x, line_words))
+        count = lambda a: F.size(F.filter(a, with_word))
+        return let(good, lambda g: F.when(count(g) == count(lines), text).otherwise(F.array_join(g, "\n")))
 
-def cleaned_text(text: Column, line_words: int = 60) -> Column:
-    """The text without the lines that fail."""
-    lines = F.split(text, "\n")
-    empty = lambda x: F.char_length(F.translate(x, SEPARATORS, "")) == 0
-    good = let(lines, lambda a: F.filter(a, lambda x, i: empty(x) | ((F.array_position(a, x) == i + 1) & ~line_lost(x, line_words))))
-    return F.array_join(good, "\n")
+    return F.when(text.isNull(), text).otherwise(let(F.split(text, "\n"), from_lines))
+
+
+def clean(documents: DataFrame, line_words: int = 60, **options) -> DataFrame:
+    """The rows of documents that are kept, their texts without the lines that fail, all else as it is."""
+    kept = judged(documents, line_words=line_words, row=True, **options).filter("kept")
+    return kept.select(*[cleaned_text(F.col("row.text"), line_words).alias("text") if c == "text" else F.col("row")[c].alias(c) for c in documents.columns])
 
 
 def op4_quality(spark, sf_dir: str) -> DataFrame:
