@@ -183,7 +183,7 @@ class UnitEncoder:
     #: White space beyond ASCII.
     wide_space = re.compile("[\x85\xa0\u1680\u2000-\u200a\u2028\u2029\u202f\u205f\u3000]")
 
-    def __init__(self, path: str, slots: int = 1 << 23):
+    def __init__(self, path: str, slots: int = 1 << 22):
         import os
 
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
@@ -336,7 +336,7 @@ def write_token_files(documents: DataFrame, target: str, tokenizer_path: str, en
 
         for batch in batches:
             raw, offsets = column_bytes(batch.column(1))
-            for i, j in groups_of_rows(offsets, 4 << 20):
+            for i, j in groups_of_rows(offsets):
                 out = enc.encode(raw[offsets[i] : offsets[j]], offsets[i : j + 1] - offsets[i])
                 for doc_id, x in zip(batch.column(0)[i:j].to_pylist(), out, strict=True):
                     ids.append(doc_id)
