@@ -1,0 +1 @@
+"""Costs, traces and checks."""

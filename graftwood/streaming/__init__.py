@@ -1,0 +1 @@
+"""Forests and windows over streams of edges and events."""
