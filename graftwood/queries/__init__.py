@@ -1,4 +1,6 @@
 """Every registered query of the engine and its SQL for comparison."""
 
-QUERIES: dict = {}
-SQL: dict = {}
+from . import forests, functions, relational, streams  # noqa: F401
+from .registry import QUERIES, SQL
+
+__all__ = ["QUERIES", "SQL"]
