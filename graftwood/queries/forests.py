@@ -22,28 +22,28 @@ from .registry import query
 METHODS = {
     "el_hash": ("part_supplier", lambda g: ops.msf_edge_list(g, "hash", base_n=0)),
     "el_sort": ("cust_supplier", lambda g: ops.msf_edge_list(g, "sort", base_n=0)),
-    "el_jump": ("order_part_slice", lambda g: ops.msf_edge_list(g, base_n=0, connect_by="jump")),
+    "el_jump": ("order_part_small", lambda g: ops.msf_edge_list(g, base_n=0, connect_by="jump")),
     "el_base": ("copurchase", lambda g: ops.msf_edge_list(g)),
     "el_struct_key": ("nation_region", lambda g: ops.msf_edge_list(g, base_n=0, key="struct")),
     "el_rank_key": ("conversation_chain", lambda g: ops.msf_edge_list(g, base_n=0, key="rank")),
-    "adjacency": ("order_part_slice", ops.msf_adjacency),
-    "buffers": ("order_part_slice", ops.msf_adjacency_buffers),
+    "adjacency": ("order_part_small", ops.msf_adjacency),
+    "buffers": ("order_part_small", ops.msf_adjacency_buffers),
     "lookup": ("part_supplier", ops.msf_lookup),
-    "lookup_shuffle": ("order_part_slice", lambda g: ops.msf_lookup(g, "shuffle", purge_ratio=None)),
+    "lookup_shuffle": ("order_part_small", lambda g: ops.msf_lookup(g, "shuffle", purge_ratio=None)),
     "lookup_linked": ("nation_region", lambda g: ops.msf_lookup(g, physical="linked")),
-    "growth_p1": ("copurchase", lambda g: msf_growth(g, p=1, base_n=0)),
-    "growth_p4": ("order_part_slice", lambda g: msf_growth(g, p=4, base_n=0)),
-    "growth_p4_lightest": ("order_part_slice", lambda g: msf_growth(g, p=4, base_n=0, stop="lightest-foreign", hook_mature=True)),
+    "growth_p1": ("order_part_small", lambda g: msf_growth(g, p=1, base_n=0)),
+    "growth_p4": ("order_part_small", lambda g: msf_growth(g, p=4, base_n=0)),
+    "growth_p4_lightest": ("order_part_small", lambda g: msf_growth(g, p=4, base_n=0, stop="lightest-foreign", hook_mature=True)),
     "growth_pn": ("conversation_chain", lambda g: msf_growth(g, p=1 << 40, base_n=0)),
-    "growth_hash": ("cust_supplier", lambda g: msf_growth(g, p=8, base_n=100, partitioner="hash")),
-    "prim": ("copurchase", lambda g: pruning.msf_single(g, "prim")),
-    "kruskal": ("cust_supplier", lambda g: pruning.msf_single(g, "kruskal")),
-    "contraction_seq": ("part_supplier", lambda g: pruning.msf_single(g, "contraction")),
+    "growth_hash": ("order_part_small", lambda g: msf_growth(g, p=8, base_n=100, partitioner="hash")),
+    "prim": ("order_part_small", lambda g: pruning.msf_single(g, "prim")),
+    "kruskal": ("order_part_small", lambda g: pruning.msf_single(g, "kruskal")),
+    "contraction_seq": ("order_part_small", lambda g: pruning.msf_single(g, "contraction")),
     "dense": ("nation_region", pruning.msf_dense),
-    "dense_customers": ("cust_supplier", pruning.msf_dense),
+    "dense_orders": ("order_part_small", pruning.msf_dense),
     "jump_balanced": ("nation_region", lambda g: ops.msf_edge_list(g, base_n=0, connect_by="jump")),
-    "sample_filter": ("part_supplier", pruning.msf_sample_filter),
-    "local_filter": ("part_supplier", pruning.msf_local_filter),
+    "sample_filter": ("order_part_small", pruning.msf_sample_filter),
+    "local_filter": ("order_part_small", pruning.msf_local_filter),
     "auto": ("cust_supplier", msf_auto),
     "auto_lookup": ("nation_region", lambda g: msf_auto(g, Limits(base_n=0, blocks=1 << 20))),
 }
@@ -109,6 +109,7 @@ apart as (select eid, least(a.super, b.super) as u, greatest(a.super, b.super) a
 kept as (select eid, u, v, w from (select *, row_number() over (partition by u, v order by w, eid) as r from apart) where r = 1)
 """.format(graph=tables.GRAPHS["order_part_slice"][1])
 STEP_GRAPH = "order_part_slice"
+USE_GRAPH = "order_part_small"
 
 
 def first_picks(spark, d):
@@ -265,10 +266,10 @@ def shrink_all_families(spark, d):
 
 @query("step_breakdown")
 def step_breakdown(spark, d):
-    """Seconds in pick, connect and compact of four structures at three densities."""
+    """Seconds in pick, connect and compact of four structures at two densities."""
     rows = []
-    for m in (4000, 6000, 10_000):
-        g = gen.build(spark, d, gen.random_m(1000, m))
+    for m in (2000, 5000):
+        g = gen.build(spark, d, gen.random_m(500, m))
         for name, f in (("edge list", lambda g: ops.msf_edge_list(g, base_n=0)), ("arrays", ops.msf_adjacency), ("buffers", ops.msf_adjacency_buffers), ("lookup", ops.msf_lookup)):
             t = traces.step_times(f(g).trace)
             rows.append((name, m, t["pick"], t["connect"], t["compact"]))
@@ -326,19 +327,19 @@ def use_single_linkage(spark, d):
     return apps.single_linkage(g, ops.msf_edge_list(g), 8)
 
 
-@query("use_dendrogram", kruskal_sql.FOREST.format(graph=tables.GRAPHS["order_part_slice"][1]) + "select (row_number() over (order by w, u, v) - 1)::bigint as step, u, v, w from named join taken using (r)")
+@query("use_dendrogram", kruskal_sql.FOREST.format(graph=tables.GRAPHS["order_part_small"][1]) + "select (row_number() over (order by w, u, v) - 1)::bigint as step, u, v, w from named join taken using (r)")
 def use_dendrogram(spark, d):
-    return apps.dendrogram(ops.msf_edge_list(tables.graph(spark, d, STEP_GRAPH)))
+    return apps.dendrogram(ops.msf_edge_list(tables.graph(spark, d, USE_GRAPH)))
 
 
-@query("use_max_forest", kruskal_sql.FOREST.format(graph=f"select u, v, -w as w from ({tables.GRAPHS['order_part_slice'][1]})") + "select eid, u, v, -w as w from named join taken using (r)")
+@query("use_max_forest", kruskal_sql.FOREST.format(graph=f"select u, v, -w as w from ({tables.GRAPHS['order_part_small'][1]})") + "select eid, u, v, -w as w from named join taken using (r)")
 def use_max_forest(spark, d):
-    return apps.max_spanning_forest(tables.graph(spark, d, STEP_GRAPH), ops.msf_edge_list).forest
+    return apps.max_spanning_forest(tables.graph(spark, d, USE_GRAPH), ops.msf_edge_list).forest
 
 
-@query("use_heaviest_edges", kruskal_sql.FOREST.format(graph=tables.GRAPHS["order_part_slice"][1]) + ", top as (select row_number() over (order by w desc, u, v)::int as rank, u, v, w from named join taken using (r)) select * from top where rank <= 10")
+@query("use_heaviest_edges", kruskal_sql.FOREST.format(graph=tables.GRAPHS["order_part_small"][1]) + ", top as (select row_number() over (order by w desc, u, v)::int as rank, u, v, w from named join taken using (r)) select * from top where rank <= 10")
 def use_heaviest_edges(spark, d):
-    return apps.heaviest_edges(ops.msf_edge_list(tables.graph(spark, d, STEP_GRAPH)), 10)
+    return apps.heaviest_edges(ops.msf_edge_list(tables.graph(spark, d, USE_GRAPH)), 10)
 
 
 @query("use_forest_diff", "select 'left' as side, 0::bigint as eid limit 0")
