@@ -10,7 +10,7 @@ A line fails when it
 - is strewn with symbols, several of them for each two words,
 - shouts: a third of its words end in two exclamation marks or more,
 - is boilerplate: a short line with a set phrase of site furniture or licences,
-- has no sentence: more than `line_words` words without any sentence punctuation, or an unfinished one of very few words.
+- has no sentence: more than `line_words` words without any sentence punctuation.
 
 Cases: a null text has no words, and fails base; null values elsewhere aren't read; a text of any length is judged whole; an
 empty table gives an empty result; rows that repeat a doc_id are judged each.
@@ -69,7 +69,7 @@ def count_chars(text: Column, chars: str) -> Column:
 
 
 def line_lost(line: Column, line_words: int) -> Column:
-    """Whether a line with a word fails on its own."""
+    """Whether a line with a word fails on its own. What is cheap comes first: few lines have their words counted."""
     n = F.greatest(F.regexp_count(line, F.lit(WORD)), F.lit(1))
     lowered = F.lower(line)
     phrase = F.lit(False)
@@ -77,11 +77,12 @@ def line_lost(line: Column, line_words: int) -> Column:
         phrase = phrase | F.contains(lowered, F.lit(p))
     divided = F.contains(line, F.lit("|")) | F.rlike(line, F.lit(r"\s[»«•·>/-]\s"))
     navigation = divided & (F.regexp_count(line, F.lit(DIVIDERS)) * 4 >= n) & (n >= 3)
-    strewn = count_chars(line, SYMBOLS) * 2 >= n * 3
+    symbols = count_chars(line, SYMBOLS)
+    strewn = (symbols > 1) & (symbols * 2 >= n * 3)
     shouting = F.contains(line, F.lit("!!")) & (F.regexp_count(line, F.lit(SHOUT)) * 3 >= n)
-    sentence = F.rlike(line, F.lit(SENTENCE))
-    furniture = (n <= 30) & phrase
-    return navigation | strewn | shouting | furniture | (~sentence & (n > line_words))
+    furniture = (F.char_length(line) <= 400) & phrase & (n <= 30)
+    endless = ~F.rlike(line, F.lit(SENTENCE)) & (n > line_words)
+    return navigation | strewn | shouting | furniture | endless
 
 
 def measures(text: Column, line_words: int = 60) -> Column:
@@ -89,13 +90,18 @@ def measures(text: Column, line_words: int = 60) -> Column:
     words = F.regexp_extract_all(text, F.lit(WORD), F.lit(0))
     with_word = F.filter(F.split(text, "\n"), lambda x: F.char_length(F.translate(x, SEPARATORS, "")) > 0)
 
+    def counted(lines: Column) -> Column:
+        return F.aggregate(lines, F.lit(0).cast("long"), lambda a, x: a + F.regexp_count(x, F.lit(WORD)))
+
     def from_lines(lines: Column) -> Column:
-        unique = F.array_distinct(lines)
-        good = let(unique, lambda u: F.filter(u, lambda x: ~line_lost(x, line_words)))
-        return F.struct(
-            (F.size(lines) - F.size(unique)).cast("long").alias("n_dup_lines"),
-            F.aggregate(good, F.lit(0).cast("long"), lambda a, x: a + F.regexp_count(x, F.lit(WORD))).alias("left"),
-        )
+        """Words lost are counted, which are in few lines, rather than words left."""
+
+        def from_unique(unique: Column) -> Column:
+            again = F.when(F.size(unique) == F.size(lines), F.lit(0).cast("long")).otherwise(counted(lines) - counted(unique))
+            bad = F.filter(unique, lambda x: line_lost(x, line_words))
+            return F.struct((F.size(lines) - F.size(unique)).cast("long").alias("n_dup_lines"), (again + counted(bad)).alias("lost"))
+
+        return let(F.array_distinct(lines), from_unique)
 
     return F.struct(
         let(words, lambda w: F.struct(F.size(w).cast("long").alias("n_words"), repeated_words(w).alias("n_repeat_words"))).alias("words"),
@@ -115,7 +121,7 @@ def judged(documents: DataFrame, most_lost: float = 0.4, line_words: int = 60, r
     m = documents.select("doc_id", measures(text, line_words).alias("m"), *carried)
     flat = m.select(
         "doc_id", F.col("m.words.n_words").alias("n_words"), F.col("m.word_chars").alias("word_chars"), F.col("m.n_symbols").alias("n_symbols"),
-        F.col("m.lines.n_dup_lines").alias("n_dup_lines"), F.col("m.words.n_repeat_words").alias("n_repeat_words"), F.col("m.lines.left").alias("words_left"), *[c for c in ("row",) if row],
+        F.col("m.lines.n_dup_lines").alias("n_dup_lines"), F.col("m.words.n_repeat_words").alias("n_repeat_words"), (F.col("m.words.n_words") - F.col("m.lines.lost")).alias("words_left"), *[c for c in ("row",) if row],
     )
     failed = (F.col("n_words") < LEAST_WORDS) | (F.col("n_repeat_words") * 100 > F.col("n_words") * MOST_REPEATED)
     fine = F.col("words_left") >= F.col("n_words") * F.lit(1 - most_lost)
