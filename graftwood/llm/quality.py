@@ -45,7 +45,7 @@ def repeated_words(words: Column) -> Column:
 
     def from_grams(grams: Column, bits: Column) -> Column:
         keep = lambda g: F.call_function("shiftleft", F.call_function("shiftright", g, bits), bits)
-        packed = F.array_sort(F.transform(grams, lambda g, i: keep(g).bitwiseOR(i.cast("long"))))
+        packed = F.sort_array(F.transform(grams, lambda g, i: keep(g).bitwiseOR(i.cast("long"))))
         mask = F.call_function("shiftleft", F.lit(1).cast("long"), bits) - 1
         place = lambda x: x.bitwiseAND(mask).cast("int")
 
@@ -53,7 +53,7 @@ def repeated_words(words: Column) -> Column:
             alike = lambda x, y: (F.call_function("shiftright", x.bitwiseXOR(y), bits) == 0) & (F.get(grams, place(x)) == F.get(grams, place(y)))
             n = F.size(ordered)
             hit = lambda x, k: ((k > 0) & alike(x, F.get(ordered, k - 1))) | ((k < n - 1) & alike(x, F.get(ordered, k + 1)))
-            return F.array_sort(F.transform(F.filter(ordered, hit), place))
+            return F.sort_array(F.transform(F.filter(ordered, hit), place))
 
         # a window adds its three words, less what the next one starts within
         total = lambda at: F.aggregate(F.transform(at, lambda p, k: F.least(F.lit(3), F.coalesce(F.get(at, k + 1) - p, F.lit(3)))), F.lit(0).cast("long"), lambda a, x: a + x)
