@@ -137,7 +137,7 @@ def adjacency_arrays(edges: DataFrame, chunk: int = 10_000) -> DataFrame:
     arcs = directed(edges)
     counts = arcs.groupBy("src").agg(F.ceil(F.count("*") / chunk).cast("int").alias("pieces"))
     placed = arcs.join(counts, "src").withColumn("chunk", F.pmod(F.xxhash64("dst"), F.col("pieces")).cast("int"))
-    return placed.groupBy(F.col("src").alias("id"), "chunk").agg(F.array_sort(F.collect_list(F.struct("dst", "key", "eid"))).alias("nbrs"))
+    return placed.groupBy(F.col("src").alias("id"), "chunk").agg(F.sort_array(F.collect_list(F.struct("dst", "key", "eid"))).alias("nbrs"))
 
 
 def least_of_arrays(adj: DataFrame) -> DataFrame:
@@ -159,15 +159,15 @@ def compact_adjacency(adj: DataFrame, label: DataFrame, chunk: int = 10_000) ->
     named = flat.join(far, "dst").filter("own <> other").select("own", F.struct(F.col("other").alias("dst"), "key", "eid").alias("x"))
     counts = named.groupBy("own").agg(F.ceil(F.count("*") / chunk).cast("int").alias("pieces"))
     placed = named.join(counts, "own").withColumn("chunk", F.pmod(F.xxhash64("x.dst"), F.col("pieces")).cast("int"))
-    merged = placed.groupBy(F.col("own").alias("id"), "chunk").agg(F.array_sort(F.collect_list("x")).alias("nbrs"))
+    merged = placed.groupBy(F.col("own").alias("id"), "chunk").agg(F.sort_array(F.collect_list("x")).alias("nbrs"))
     return merged.select("id", "chunk", first_of_runs(F.col("nbrs")).alias("nbrs"))
 
 
 def sort_adjacency(rows: DataFrame, short: int = 100) -> DataFrame:
     """id, nbrs in order: lists of up to short entries are sorted in the row, longer ones as rows of sorted partitions."""
-    brief = rows.filter(F.size("nbrs") <= short).select("id", F.array_sort("nbrs").alias("nbrs"))
+    brief = rows.filter(F.size("nbrs") <= short).select("id", F.sort_array("nbrs").alias("nbrs"))
     long = rows.filter(F.size("nbrs") > short).select("id", F.explode("nbrs").alias("x")).repartition("id").sortWithinPartitions("id", "x")
-    return brief.unionByName(long.groupBy("id").agg(F.array_sort(F.collect_list("x")).alias("nbrs")))
+    return brief.unionByName(long.groupBy("id").agg(F.sort_array(F.collect_list("x")).alias("nbrs")))
 
 
 def arrays_rounds(g: Graph, compact: Callable[[DataFrame, DataFrame], DataFrame], step: str, chunk: int, connect_by: str) -> ForestResult:
@@ -225,7 +225,7 @@ def compact_buffers(adj: DataFrame, label: DataFrame) -> DataFrame:
     # a whole super, or an equal part of a hub by far end, stays in one partition
     kept = named.repartition(parts, "own", F.pmod(F.xxhash64("other"), F.lit(16))).mapInArrow(work, "own long, other long, w long, eid long")
     entry = F.struct(F.col("other").alias("dst"), packed_key().alias("key"), "eid")
-    return kept.groupBy(F.col("own").alias("id"), F.pmod(F.xxhash64("other"), F.lit(16)).cast("int").alias("chunk")).agg(F.array_sort(F.collect_list(entry)).alias("nbrs"))
+    return kept.groupBy(F.col("own").alias("id"), F.pmod(F.xxhash64("other"), F.lit(16)).cast("int").alias("chunk")).agg(F.sort_array(F.collect_list(entry)).alias("nbrs"))
 
 
 def msf_adjacency_buffers(g: Graph, connect_by: str = "auto") -> ForestResult:
