@@ -65,15 +65,15 @@ def test_keyed_stream(spark, tmp_path):
     for i, part in enumerate((rows[:2], rows[2:])):
         spark.createDataFrame(part, "user_id long, u long, v long, w long").coalesce(1).write.mode("append").parquet(f"{tmp_path}/in")
     stream = spark.readStream.schema("user_id long, u long, v long, w long").option("maxFilesPerTrigger", 1).parquet(f"{tmp_path}/in")
+    provider = "spark.sql.streaming.stateStore.providerClass"
+    before = spark.conf.get(provider)
+    spark.conf.set(provider, "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider")  # typed state lives there
     try:
-        q = streams.keyed_forest(stream).writeStream.outputMode("update").format("memory").queryName("keyed").option("checkpointLocation", scratch_path(spark, "s")).option("spark.sql.streaming.stateStore.providerClass", "x").trigger(availableNow=True).start()
-        q.awaitTermination(120)
-    except Exception as error:
-        if "RocksDB" in str(error) or "stateStore" in str(error):
-            pytest.skip("this session's state store keeps no typed state")
-        raise
+        streams.keyed_forest(stream).writeStream.outputMode("update").format("memory").queryName("keyed").option("checkpointLocation", scratch_path(spark, "s")).trigger(availableNow=True).start().awaitTermination(120)
+    finally:
+        spark.conf.set(provider, before)
     last = {r.user_id: (r.n_edges, r.weight) for r in spark.table("keyed").collect()}
-    assert last[2] == (1, 4)
+    assert last == {1: (2, 6), 2: (1, 4)}
 
 
 def test_plans(spark, sf):
