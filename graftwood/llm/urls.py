@@ -59,7 +59,7 @@ def listed_rule(host: Column, path: Column, rules: Sequence[Listed]) -> Column:
         fits = ((host == r.host) | F.endswith(host, F.lit("." + r.host))) & F.startswith(path, F.lit(r.path))
         value = F.struct(F.lit(r.host + r.path).alias("rule"), F.lit(r.verdict).alias("verdict"))
         out = F.when(fits, value) if out is None else out.when(fits, value)
-    return F.lit(None) if out is None else out
+    return F.lit(None).cast("struct<rule:string,verdict:string>") if out is None else out
 
 
 def tokens(url: Column, host: Column, path: Column) -> Column:

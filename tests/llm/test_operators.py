@@ -11,6 +11,7 @@ import tiktoken
 from tokenizers import Tokenizer
 
 import corpus_pipeline
+from graftwood.session import materialize
 from graftwood.llm import bpe, bytesops, neardup, personal, quality, substrings, suffixes, tokenfile, topk, urls
 
 from . import brute
@@ -126,7 +127,7 @@ def test_quality(documents, rows, none):
 
 
 def test_line_rules(spark):
-    good = "\n".join(f"This is line {i} of a plain text, and it ends as lines do." for i in range(12))
+    good = "\n".join(f"This{i} is{i} line{i} of a{i} plain{i} text, and{i} it{i} ends{i} as lines{i} do." for i in range(12))
     cases = {
         "plain": (good, True), "navigation": ("\n".join("Home | News | Sport | More | About" + str(i) for i in range(12)), False),
         "symbols": ("\n".join(" ".join(f"word{i}{j}%%%" for j in range(9)) for i in range(9)), False), "shouting": ("\n".join(" ".join(f"BUY{i}{j}!!" for j in range(9)) for i in range(9)), False),
@@ -250,9 +251,9 @@ def test_personal_model(spark, sf):
 
 def test_pipeline(spark, documents, none):
     for table in (documents, none):
-        docs = table.withColumn("n_chars", documents["doc_id"] * 0)
+        docs = table.selectExpr("*", "doc_id * 0 as n_chars")
         for name, stage in corpus_pipeline.STAGES:
             out = stage(spark, docs, "")
             assert name == "byte-level BPE" or out.columns == docs.columns
-            docs = out
+            docs = materialize(out)  # as between stages
         assert all(r.round_trip for r in docs.collect())
