@@ -19,4 +19,5 @@ QUERIES = {
 SQL = {
     "op1_pareto_mix": mixing.SQL,
     "op5_top_k": topk.SQL,
+    "op6_substrings": substrings.SQL,
 }

@@ -134,3 +134,14 @@ def without_repeats(documents: DataFrame, window: int = 50, digests: bool = Fals
 
 def op6_substrings(spark, sf_dir: str) -> DataFrame:
     return without_repeats(spark.read.parquet(f"{sf_dir}/documents.parquet"), window=20, digests=True)
+
+
+#: Every window as text, numbered by hash in order: all but the first are repeats.
+SQL = r"""
+with d as (select doc_id, regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+') as w from documents),
+t as (select doc_id, unnest(w) as word, unnest(range(len(w))) as pos, len(w) as n from d),
+g as (select doc_id, pos, n, md5(string_agg(word, ' ') over (partition by doc_id order by pos rows between current row and 19 following)) as h from t),
+s as (select doc_id, pos, row_number() over (partition by h order by doc_id, pos) > 1 as again from g where pos + 20 <= n),
+c as (select t.doc_id, t.pos, t.word, max(coalesce(s.again, false)::int) over (partition by t.doc_id order by t.pos rows between 19 preceding and current row) as gone from t left join s on s.doc_id = t.doc_id and s.pos = t.pos),
+k as (select doc_id, count(*) as n_words, sum(gone) as n_removed, sha256(coalesce(string_agg(word, ' ' order by pos) filter (gone = 0), '')) as kept from c group by doc_id)
+select d.doc_id, coalesce(n_words, 0)::bigint as n_words, coalesce(n_removed, 0)::bigint as n_removed, coalesce(kept, sha256('')) as kept_sha256 from d left join k using (doc_id)"""

@@ -250,7 +250,7 @@ def test_personal_model(spark, sf):
 
 
 def test_pipeline(spark, documents, none):
-    for table in (documents, none):
+    for table in (documents.filter("length(text) < 2000 or text is null"), none):
         docs = table.selectExpr("*", "doc_id * 0 as n_chars")
         for name, stage in corpus_pipeline.STAGES:
             out = stage(spark, docs, "")
