@@ -56,6 +56,19 @@ def forest_query(name: str, graph: str, method) -> None:
 for _name, (_graph, _method) in METHODS.items():
     forest_query(_name, _graph, _method)
 
+#: Slices that the SQL of recursive queries can bear, and the graph that each is cut from.
+WHOLE = {"order_part_small": "order_part", "order_part_slice": "order_part"}
+
+
+def whole_forest_query(name: str, graph: str, method) -> None:
+    """A method on the whole graph: without SQL, which takes a row of all labels an edge."""
+    query(f"msf_{name}_whole")(lambda spark, d: method(tables.graph(spark, d, graph)).forest)
+
+
+for _name, (_graph, _method) in METHODS.items():
+    if _graph in WHOLE:
+        whole_forest_query(_name, WHOLE[_graph], (lambda g: pruning.msf_dense(g, most=1 << 40)) if _name == "dense_orders" else _method)
+
 FAMILIES = {
     "mesh2d": (gen.mesh2d(30), ops.msf_adjacency_buffers),
     "mesh60": (gen.mesh60(30), ops.msf_adjacency),
@@ -112,46 +125,57 @@ STEP_GRAPH = "order_part_slice"
 USE_GRAPH = "order_part_small"
 
 
-def first_picks(spark, d):
-    edges = ops.keyed(tables.graph(spark, d, STEP_GRAPH))
+def first_picks(spark, d, graph):
+    edges = ops.keyed(tables.graph(spark, d, graph))
     return edges, rounds.find_min(directed(edges))
 
 
+def step(name: str, sql: str):
+    """A query on the slice, and one on the graph it is cut from, as name_whole."""
+
+    def put(f):
+        query(name, sql)(lambda spark, d: f(spark, d, STEP_GRAPH))
+        query(f"{name}_whole", sql.replace(tables.GRAPHS[STEP_GRAPH][1], tables.GRAPHS[WHOLE[STEP_GRAPH]][1]))(lambda spark, d: f(spark, d, WHOLE[STEP_GRAPH]))
+        return f
+
+    return put
+
+
 def weighed(df):
     return df.select("eid", "u", "v", key_part(F.col("key")).alias("w"))
 
 
-@query("step_find_min", STEPS + "select id, dst, w, eid from picks")
-def step_find_min(spark, d):
-    return first_picks(spark, d)[1].select("id", "dst", key_part(F.col("key")).alias("w"), "eid")
+@step("step_find_min", STEPS + "select id, dst, w, eid from picks")
+def step_find_min(spark, d, graph):
+    return first_picks(spark, d, graph)[1].select("id", "dst", key_part(F.col("key")).alias("w"), "eid")
 
 
-@query("step_chosen", STEPS + "select distinct eid from picks")
-def step_chosen(spark, d):
-    return rounds.chosen(first_picks(spark, d)[1])
+@step("step_chosen", STEPS + "select distinct eid from picks")
+def step_chosen(spark, d, graph):
+    return rounds.chosen(first_picks(spark, d, graph)[1])
 
 
 for _how in ("jump", "local"):
-    query(f"step_connect_{_how}", STEPS + "select id, super from label")(lambda spark, d, how=_how: rounds.connect(first_picks(spark, d)[1], how))
+    step(f"step_connect_{_how}", STEPS + "select id, super from label")(lambda spark, d, graph, how=_how: rounds.connect(first_picks(spark, d, graph)[1], how))
 for _how in ("hash", "sort"):
-    query(f"step_compact_{_how}", STEPS + "select eid, u, v, w from kept")(lambda spark, d, how=_how: weighed(rounds.compact(first_picks(spark, d)[0], rounds.connect(first_picks(spark, d)[1]), how)))
+    step(f"step_compact_{_how}", STEPS + "select eid, u, v, w from kept")(lambda spark, d, graph, how=_how: weighed(rounds.compact(first_picks(spark, d, graph)[0], rounds.connect(first_picks(spark, d, graph)[1]), how)))
 
 
-@query("step_relabel", STEPS + "select eid, u, v, w from apart")
-def step_relabel(spark, d):
-    edges, picks = first_picks(spark, d)
+@step("step_relabel", STEPS + "select eid, u, v, w from apart")
+def step_relabel(spark, d, graph):
+    edges, picks = first_picks(spark, d, graph)
     apart = rounds.relabel(edges, rounds.connect(picks))
     return weighed(apart.select("eid", F.least("cu", "cv").alias("u"), F.greatest("cu", "cv").alias("v"), "key"))
 
 
-@query("step_relabel_dense", STEPS + "select id, super, (dense_rank() over (order by super) - 1)::bigint as dense from label")
-def step_relabel_dense(spark, d):
-    return rounds.relabel_dense(rounds.connect(first_picks(spark, d)[1]))
+@step("step_relabel_dense", STEPS + "select id, super, (dense_rank() over (order by super) - 1)::bigint as dense from label")
+def step_relabel_dense(spark, d, graph):
+    return rounds.relabel_dense(rounds.connect(first_picks(spark, d, graph)[1]))
 
 
-@query("step_append_members", STEPS + "select super, string_agg(id::varchar, ',' order by id) as members from label group by super")
-def step_append_members(spark, d):
-    return rounds.append_members(rounds.connect(first_picks(spark, d)[1])).select("super", F.array_join("members", ",").alias("members"))
+@step("step_append_members", STEPS + "select super, string_agg(id::varchar, ',' order by id) as members from label group by super")
+def step_append_members(spark, d, graph):
+    return rounds.append_members(rounds.connect(first_picks(spark, d, graph)[1])).select("super", F.array_join("members", ",").alias("members"))
 
 
 @query("step_prefix_positions", f"select u, v, w, (row_number() over (order by w, u, v) - 1)::bigint as place from ({tables.GRAPHS['part_supplier'][1]})")
@@ -159,46 +183,46 @@ def step_prefix_positions(spark, d):
     return prefix_positions(tables.graph(spark, d, "part_supplier").edges.select("u", "v", "w"), ["w", "u", "v"], "place")
 
 
-@query("step_adjacency_compact", STEPS + "select count(*)::bigint as n, sum(w)::bigint as w, sum(eid)::bigint as eids from kept")
-def step_adjacency_compact(spark, d):
-    edges, picks = first_picks(spark, d)
+@step("step_adjacency_compact", STEPS + "select count(*)::bigint as n, sum(w)::bigint as w, sum(eid)::bigint as eids from kept")
+def step_adjacency_compact(spark, d, graph):
+    edges, picks = first_picks(spark, d, graph)
     adj = ops.compact_adjacency(ops.adjacency_arrays(edges), rounds.connect(picks))
     flat = adj.select("id", F.explode("nbrs").alias("x")).filter(F.col("id") < F.col("x.dst"))
     return flat.agg(F.count("*").alias("n"), F.sum(key_part(F.col("x.key"))).alias("w"), F.sum("x.eid").alias("eids"))
 
 
-@query("step_buffers_compact", STEPS + "select count(*)::bigint as n, sum(w)::bigint as w, sum(eid)::bigint as eids from kept")
-def step_buffers_compact(spark, d):
-    edges, picks = first_picks(spark, d)
+@step("step_buffers_compact", STEPS + "select count(*)::bigint as n, sum(w)::bigint as w, sum(eid)::bigint as eids from kept")
+def step_buffers_compact(spark, d, graph):
+    edges, picks = first_picks(spark, d, graph)
     adj = ops.compact_buffers(ops.adjacency_arrays(edges), rounds.connect(picks))
     flat = adj.select("id", F.explode("nbrs").alias("x")).filter(F.col("id") < F.col("x.dst"))
     return flat.agg(F.count("*").alias("n"), F.sum(key_part(F.col("x.key"))).alias("w"), F.sum("x.eid").alias("eids"))
 
 
-@query("step_sort_adjacency", "select u as id, string_agg(v::varchar, ',' order by v) as nbrs from (" + tables.GRAPHS["order_part_slice"][1] + ") group by u")
-def step_sort_adjacency(spark, d):
-    rows = tables.graph(spark, d, STEP_GRAPH).edges.groupBy(F.col("u").alias("id")).agg(F.collect_list("v").alias("nbrs"))
+@step("step_sort_adjacency", "select u as id, string_agg(v::varchar, ',' order by v) as nbrs from (" + tables.GRAPHS["order_part_slice"][1] + ") group by u")
+def step_sort_adjacency(spark, d, graph):
+    rows = tables.graph(spark, d, graph).edges.groupBy(F.col("u").alias("id")).agg(F.collect_list("v").alias("nbrs"))
     return ops.sort_adjacency(rows, short=4).select("id", F.array_join("nbrs", ",").alias("nbrs"))
 
 
-@query("step_pick_unvisited", STEPS + "select id, dst, w, eid from picks where id % 3 <> 0")
-def step_pick_unvisited(spark, d):
-    edges, _ = first_picks(spark, d)
+@step("step_pick_unvisited", STEPS + "select id, dst, w, eid from picks where id % 3 <> 0")
+def step_pick_unvisited(spark, d, graph):
+    edges, _ = first_picks(spark, d, graph)
     visited = edges.select(F.explode(F.array("u", "v")).alias("src")).distinct().filter("src % 3 = 0")
     return rounds.find_min(directed(edges).join(visited, "src", "left_anti")).select("id", "dst", key_part(F.col("key")).alias("w"), "eid")
 
 
-@query("step_drop_finished", STEPS + "select distinct super as id from label where super in (select u from kept union select v from kept)")
-def step_drop_finished(spark, d):
-    edges, picks = first_picks(spark, d)
+@step("step_drop_finished", STEPS + "select distinct super as id from label where super in (select u from kept union select v from kept)")
+def step_drop_finished(spark, d, graph):
+    edges, picks = first_picks(spark, d, graph)
     label = rounds.connect(picks)
     left = rounds.compact(edges, label)
     return label.select(F.col("super").alias("id")).distinct().join(left.select(F.explode(F.array("u", "v")).alias("id")).distinct(), "id", "left_semi")
 
 
-@query("step_lookup_update", STEPS + "select id, super from label")
-def step_lookup_update(spark, d):
-    edges, picks = first_picks(spark, d)
+@step("step_lookup_update", STEPS + "select id, super from label")
+def step_lookup_update(spark, d, graph):
+    edges, picks = first_picks(spark, d, graph)
     look = edges.select(F.explode(F.array("u", "v")).alias("id")).distinct().withColumn("super", F.col("id"))
     to = rounds.connect(picks).select(F.col("id").alias("old"), F.col("super").alias("new"))
     return look.join(to, F.col("super") == F.col("old"), "left").select("id", F.coalesce("new", "super").alias("super"))
@@ -280,7 +304,7 @@ def step_breakdown(spark, d):
 def sequential_ranks(spark, d):
     """Seconds and rank of the three sequential programs on each input."""
     rows = []
-    for name in ("order_part_slice", "copurchase", "nation_region"):
+    for name in ("order_part", "copurchase", "nation_region"):
         frame = tables.graph(spark, d, name).edges.toPandas()
         rows += [(name, s, t) for s, t in best_sequential(frame)[1].items()]
     return traces.seq_rank(spark.createDataFrame(rows, "input string, solver string, seconds double"))
@@ -309,7 +333,7 @@ def growth_counters(spark, d):
 
 @query("verify_forest", "select 0::bigint as missing, 0::bigint as cycles, 0::bigint as apart, 0::bigint as lighter")
 def verify_forest(spark, d):
-    g = tables.graph(spark, d, STEP_GRAPH)
+    g = tables.graph(spark, d, WHOLE[STEP_GRAPH])
     return traces.verify_forest(g, ops.msf_edge_list(g))
 
 
@@ -327,24 +351,35 @@ def use_single_linkage(spark, d):
     return apps.single_linkage(g, ops.msf_edge_list(g), 8)
 
 
-@query("use_dendrogram", kruskal_sql.FOREST.format(graph=tables.GRAPHS["order_part_small"][1]) + "select (row_number() over (order by w, u, v) - 1)::bigint as step, u, v, w from named join taken using (r)")
-def use_dendrogram(spark, d):
-    return apps.dendrogram(ops.msf_edge_list(tables.graph(spark, d, USE_GRAPH)))
+def use(name: str, sql: str):
+    """A query on the slice, and one on the graph it is cut from, as name_whole and without SQL."""
+
+    def put(f):
+        query(name, sql)(lambda spark, d: f(spark, d, USE_GRAPH))
+        query(f"{name}_whole")(lambda spark, d: f(spark, d, WHOLE[USE_GRAPH]))
+        return f
+
+    return put
+
+
+@use("use_dendrogram", kruskal_sql.FOREST.format(graph=tables.GRAPHS["order_part_small"][1]) + "select (row_number() over (order by w, u, v) - 1)::bigint as step, u, v, w from named join taken using (r)")
+def use_dendrogram(spark, d, graph):
+    return apps.dendrogram(ops.msf_edge_list(tables.graph(spark, d, graph)))
 
 
-@query("use_max_forest", kruskal_sql.FOREST.format(graph=f"select u, v, -w as w from ({tables.GRAPHS['order_part_small'][1]})") + "select eid, u, v, -w as w from named join taken using (r)")
-def use_max_forest(spark, d):
-    return apps.max_spanning_forest(tables.graph(spark, d, USE_GRAPH), ops.msf_edge_list).forest
+@use("use_max_forest", kruskal_sql.FOREST.format(graph=f"select u, v, -w as w from ({tables.GRAPHS['order_part_small'][1]})") + "select eid, u, v, -w as w from named join taken using (r)")
+def use_max_forest(spark, d, graph):
+    return apps.max_spanning_forest(tables.graph(spark, d, graph), ops.msf_edge_list).forest
 
 
-@query("use_heaviest_edges", kruskal_sql.FOREST.format(graph=tables.GRAPHS["order_part_small"][1]) + ", top as (select row_number() over (order by w desc, u, v)::int as rank, u, v, w from named join taken using (r)) select * from top where rank <= 10")
-def use_heaviest_edges(spark, d):
-    return apps.heaviest_edges(ops.msf_edge_list(tables.graph(spark, d, USE_GRAPH)), 10)
+@use("use_heaviest_edges", kruskal_sql.FOREST.format(graph=tables.GRAPHS["order_part_small"][1]) + ", top as (select row_number() over (order by w desc, u, v)::int as rank, u, v, w from named join taken using (r)) select * from top where rank <= 10")
+def use_heaviest_edges(spark, d, graph):
+    return apps.heaviest_edges(ops.msf_edge_list(tables.graph(spark, d, graph)), 10)
 
 
 @query("use_forest_diff", "select 'left' as side, 0::bigint as eid limit 0")
 def use_forest_diff(spark, d):
-    g = tables.graph(spark, d, STEP_GRAPH)
+    g = tables.graph(spark, d, WHOLE[STEP_GRAPH])
     return apps.forest_diff(ops.msf_edge_list(g, base_n=0).forest, ops.msf_lookup(g).forest)
 
 
@@ -359,7 +394,7 @@ def use_bottleneck(spark, d):
 
 @query("use_second_best")
 def use_second_best(spark, d):
-    g = tables.graph(spark, d, STEP_GRAPH)
+    g = tables.graph(spark, d, WHOLE[STEP_GRAPH])
     return apps.second_best(g, ops.msf_edge_list(g))
 
 

@@ -149,10 +149,22 @@ def join_range_band(spark, d):
     return left.join(right, ["cell", "p_size"]).filter("u < v and abs(x - y) <= 0.5").select("u", "v")
 
 
-@query("join_as_of", "select e.event_id, o.o_orderkey as last_order from (select event_id, user_id, ts from events where user_id < 100) e asof left join (select o_custkey, max(o_orderkey) as o_orderkey, o_orderdate::timestamp as at from orders group by o_custkey, o_orderdate) o on e.user_id = o.o_custkey and e.ts >= o.at")
+AS_OF = "select e.event_id, o.o_orderkey as last_order from (select event_id, user_id, ts from events where user_id < 100) e asof left join (select o_custkey, max(o_orderkey) as o_orderkey, o_orderdate::timestamp as at from orders group by o_custkey, o_orderdate) o on e.user_id = o.o_custkey and e.ts >= o.at"
+
+
+@query("join_as_of", AS_OF)
 def join_as_of(spark, d):
+    return last_orders(spark, d, load(spark, d, "events").filter("user_id < 100"))
+
+
+@query("join_as_of_whole", AS_OF.replace(" where user_id < 100", ""))
+def join_as_of_whole(spark, d):
+    return last_orders(spark, d, load(spark, d, "events"))
+
+
+def last_orders(spark, d, events: DataFrame) -> DataFrame:
     """The last order of a user before each event: both sorted by time in one partition of the user, and the last one seen."""
-    e = load(spark, d, "events").filter("user_id < 100").select(F.col("user_id").alias("k"), F.col("ts").cast("timestamp").alias("at"), F.lit(1).alias("side"), "event_id", F.lit(None).cast("long").alias("o"))
+    e = events.select(F.col("user_id").alias("k"), F.col("ts").cast("timestamp").alias("at"), F.lit(1).alias("side"), "event_id", F.lit(None).cast("long").alias("o"))
     o = load(spark, d, "orders").groupBy(F.col("o_custkey").alias("k"), F.col("o_orderdate").cast("timestamp").alias("at")).agg(F.max("o_orderkey").alias("o")).select("k", "at", F.lit(0).alias("side"), F.lit(None).cast("long").alias("event_id"), "o")
     seen = W.partitionBy("k").orderBy("at", "side").rowsBetween(W.unboundedPreceding, 0)
     return e.unionByName(o).withColumn("last_order", F.last("o", ignorenulls=True).over(seen)).filter("side = 1").select("event_id", "last_order")

@@ -77,8 +77,17 @@ def stream_interval(spark, d):
 
 @query("stream_forest", kruskal_sql.FOREST.format(graph=tables.GRAPHS["order_part_slice"][1]) + "select u, v, w from named join taken using (r)")
 def stream_forest(spark, d):
+    return streamed_forest(spark, tables.order_part_slice(spark, d))
+
+
+@query("stream_forest_whole")
+def stream_forest_whole(spark, d):
+    return streamed_forest(spark, tables.order_part(spark, d))
+
+
+def streamed_forest(spark: SparkSession, rows: DataFrame) -> DataFrame:
     """The forest after three batches is the forest of all."""
-    rows = tables.order_part_slice(spark, d).withColumn("slice", F.pmod(F.xxhash64("u", "v", "w"), F.lit(3)))
+    rows = rows.withColumn("slice", F.pmod(F.xxhash64("u", "v", "w"), F.lit(3)))
     path = scratch_path(spark, "stream-forest")
     streams.stream_forest(split_by_day(spark, rows), path, scratch_path(spark, "stream-state")).awaitTermination()
     return streams.latest_forest(spark, path).select("u", "v", "w")

@@ -1,0 +1,42 @@
+"""Queries beside those on slices: the whole tables, against plain versions."""
+
+import duckdb
+import pytest
+
+import __spark_entry__ as entry_file
+from graftwood.sources import tables
+
+from test_forests import forest
+from test_surface import TABLES, plain
+
+#: Of those on slices, one of each kind: a round, the matrix with its bound, one task.
+FORESTS = ["msf_buffers_whole", "msf_dense_orders_whole", "msf_kruskal_whole"]
+
+
+@pytest.fixture(scope="module")
+def whole(spark, sf):
+    rows = [tuple(r) for r in tables.order_part(spark, sf).select("u", "v", "w").collect()]
+    return forest(rows)
+
+
+@pytest.mark.parametrize("name", FORESTS)
+def test_whole_forest(spark, sf, whole, name):
+    assert {(r.u, r.v, r.w) for r in entry_file.queries()[name](spark, sf).collect()} == whole
+
+
+def test_uses_of_the_whole_forest(spark, sf, whole):
+    got = entry_file.queries()["use_heaviest_edges_whole"](spark, sf).orderBy("rank").collect()
+    assert [r.w for r in got] == sorted((w for _, _, w in whole), reverse=True)[:10]
+
+
+@pytest.mark.parametrize("name", ["join_as_of_whole", "step_find_min_whole"])
+def test_whole_query_equals_sql(spark, name):
+    sf = "/root/testdata/sf0.01"
+    con = duckdb.connect()
+    for t in TABLES:
+        con.sql(f"create view {t} as select * from '{sf}/{t}.parquet'")
+    df = entry_file.queries()[name](spark, sf)
+    columns = ", ".join(sorted(df.columns))
+    want = con.sql(f"select {columns} from ({entry_file.oracle_sql()[name]})").fetchall()
+    assert sorted(tuple(map(plain, r)) for r in df.select(*sorted(df.columns)).collect()) == sorted(tuple(map(plain, r)) for r in want)
+    assert len(want) > 5000
