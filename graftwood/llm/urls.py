@@ -4,7 +4,8 @@ A listed rule has a host and the start of a path; it fits its host and all subdo
 For the other URLs, Spark's FP-growth mines which combinations of URL tokens go with the label `block`. Rules below a
 confidence or support, of more tokens than a bound, or that a rule of fewer of the same tokens makes needless, are pruned. The rules left are
 matched by an inverted index from token to rules: a URL collects the rules of its tokens and is blocked when it
-has all tokens of one. All is in DataFrame expressions; the index is a literal of bounded size (most_rules).
+has all tokens of one. All is in DataFrame expressions; the index is a literal up to literal_rules rules, and with more of
+them a table, joined on the token of each rule that the fewest rules have.
 
 Tokens: labels of the host but the last two, the last two as one, words of labels with hyphens, the path's segments (digits
 as one token), its file ending, and the names of query parameters.
@@ -23,6 +24,7 @@ from pyspark.ml.fpm import FPGrowth
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from ..session import materialize
 from .text import let
 
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
@@ -81,43 +83,56 @@ def tokens(url: Column, host: Column, path: Column) -> Column:
     ))
 
 
-def mined_rules(labelled: DataFrame, support: float = 0.002, confidence: float = 0.9, most_tokens: int = 3, most_rules: int = 500) -> list[tuple[frozenset[str], float]]:
-    """Sets of tokens that go with `block`, the surest first. labelled: items (array of string), blocked (boolean). At most most_rules: a bound of the model."""
+def mined_rules(labelled: DataFrame, support: float = 0.002, confidence: float = 0.9, most_tokens: int = 3) -> DataFrame | None:
+    """wanted (sorted tokens), confidence: all smallest sets of tokens that go with `block`. labelled: items (array of string), blocked (boolean)."""
     marked = labelled.filter("items is not null and blocked is not null")
     baskets = marked.select(F.concat("items", F.array(F.when(F.col("blocked"), F.lit("label:block")).otherwise(F.lit("label:allow")))).alias("items"))
     kinds = marked.agg(F.count_if("blocked").alias("block"), F.count_if(~F.col("blocked")).alias("allow")).first()
     if not kinds["block"] or not kinds["allow"]:
-        return []
+        return None
     model = FPGrowth(itemsCol="items", minSupport=support, minConfidence=confidence).fit(baskets)
     found = (
         model.associationRules.filter((F.col("consequent") == F.array(F.lit("label:block"))) & (F.size("antecedent") <= most_tokens))
         .filter(~F.exists("antecedent", lambda x: F.startswith(x, F.lit("label:"))))
-        .orderBy(F.desc("confidence"), F.size("antecedent"), F.desc("support"), F.array_join(F.array_sort("antecedent"), " "))
-        .limit(most_rules)
+        .select(F.array_sort("antecedent").alias("wanted"), "confidence")
     )
-    kept: list[tuple[frozenset[str], float]] = []
-    for row in sorted(found.collect(), key=lambda r: len(r["antecedent"])):
-        items = frozenset(row["antecedent"])
-        if not any(k <= items for k, _ in kept):
-            kept.append((items, row["confidence"]))
-    return kept
+    return materialize(smallest(materialize(found, "found-rules")), "rules")
 
 
-def matches_mined(items: Column, rules: Sequence[tuple[frozenset[str], float]]) -> Column:
+def smallest(rules: DataFrame) -> DataFrame:
+    """Rules that no rule of fewer of the same tokens makes needless."""
+    none = F.array(F.array().cast("array<string>"))
+    subsets = F.aggregate("wanted", none, lambda acc, x: F.concat(acc, F.transform(acc, lambda s: F.concat(s, F.array(x)))))
+    within = rules.select("wanted", F.explode(subsets).alias("part")).filter(F.size("part") < F.size("wanted"))
+    needless = within.join(rules.select(F.col("wanted").alias("part")), "part", "left_semi").select("wanted").distinct()
+    return rules.join(needless, "wanted", "left_anti")
+
+
+def matches_mined(items: Column, rules: Sequence[Sequence[str]]) -> Column:
     """Whether the tokens hold all of a rule's, by an inverted index from token to rules."""
     if not rules:
         return F.lit(False)
     index: dict[str, list[int]] = {}
-    for i, (wanted, _) in enumerate(rules):
+    for i, wanted in enumerate(rules):
         for token in wanted:
             index.setdefault(token, []).append(i)
     postings = F.create_map(*[x for token, ids in sorted(index.items()) for x in (F.lit(token), F.array(*[F.lit(i) for i in ids]))])
-    sizes = F.array(*[F.lit(len(wanted)) for wanted, _ in rules])
+    sizes = F.array(*[F.lit(len(wanted)) for wanted in rules])
     hits = F.flatten(F.filter(F.transform(items, lambda t: F.try_element_at(postings, t)), lambda x: x.isNotNull()))
     return F.coalesce(let(hits, lambda h: F.exists(F.array_distinct(h), lambda r: F.size(F.filter(h, lambda x: x == r)) >= F.get(sizes, r))), F.lit(False))
 
 
-def judged(pages: DataFrame, listed: Sequence[Listed] = LISTED, labels: DataFrame | None = None, **mining) -> DataFrame:
+def joined_mined(urls: DataFrame, rules: DataFrame) -> DataFrame:
+    """urls (with items) and hit, whether the tokens hold all of a rule's. A rule lies with its token that the fewest rules have."""
+    each = rules.select("wanted", F.explode("wanted").alias("token"))
+    held = each.groupBy("token").agg(F.count("*").alias("n"))
+    placed = each.join(held, "token").groupBy("wanted").agg(F.min_by("token", F.struct("n", "token")).alias("token"))
+    asked = urls.filter("listed is null").select("items").distinct()
+    met = asked.select("items", F.explode("items").alias("token")).join(placed, "token").filter(F.size(F.array_except("wanted", "items")) == 0)
+    return urls.join(met.select("items", F.lit(True).alias("hit")).distinct(), "items", "left").withColumn("hit", F.coalesce("hit", F.lit(False)))
+
+
+def judged(pages: DataFrame, listed: Sequence[Listed] = LISTED, labels: DataFrame | None = None, literal_rules: int = 500, **mining) -> DataFrame:
     """page_id, host, path, rule, verdict, mined (whether a mined rule decided) for each row of pages.
 
     labels: url and blocked, what rules are mined from. Without it the URLs of pages that a listed rule decides are the labelled ones.
@@ -130,7 +145,14 @@ def judged(pages: DataFrame, listed: Sequence[Listed] = LISTED, labels: DataFram
     else:
         taught = labels.filter("url is not null").select(tokens(F.col("url"), host_of(F.col("url")), path_of(F.col("url"))).alias("items"), "blocked")
     rules = mined_rules(taught, **mining)
-    mined = F.col("listed").isNull() & matches_mined(tokens(F.col("url"), F.col("host"), F.col("path")), rules)
+    first = [r["wanted"] for r in rules.orderBy("wanted").limit(literal_rules + 1).collect()] if rules is not None else []
+    items = tokens(F.col("url"), F.col("host"), F.col("path"))
+    if len(first) > literal_rules:
+        decided = joined_mined(decided.withColumn("items", items), rules)
+        hit = F.col("hit")
+    else:
+        hit = matches_mined(items, first)
+    mined = F.col("listed").isNull() & hit
     verdict = F.coalesce(F.col("listed.verdict"), F.when(mined, F.lit("block")).otherwise("allow"))
     return decided.select("page_id", "host", "path", F.col("listed.rule").alias("rule"), verdict.alias("verdict"), mined.alias("mined"))
 

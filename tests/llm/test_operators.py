@@ -222,6 +222,18 @@ def test_mined_rules_generalise(spark):
     assert all((r.verdict == "block") == (r.page_id % 4 == 0) for r in got)
 
 
+def test_no_mined_rule_is_cut(spark):
+    """Fifteen parameters that come together make 575 sure sets; a rule that is less sure and rules beyond a literal index hold too."""
+    many = "&".join(f"p{i}=1" for i in range(15))
+    rows = [(f"http://a.net/?{many}", True)] * 30 + [("http://b.net/?z=1", True)] * 19 + [("http://b.net/?z=1", False), *[("http://b.net/x", False)] * 50]
+    taught = spark.createDataFrame(rows, "url string, blocked boolean")
+    asked = [(1, "http://c.net/?z=2", "block"), (2, "http://c.net/?p3=2", "block"), (2, "http://c.net/?p3=2", "block"), (None, "http://c.net/y", "allow"), (4, None, "allow")]
+    held = spark.createDataFrame([r[:2] for r in asked], "page_id long, url string")
+    for literal in (500, 0):
+        got = urls.judged(held, listed=(), labels=taught, support=0.02, literal_rules=literal).collect()
+        assert sorted((r.page_id or 0, r.verdict) for r in got) == sorted((i or 0, v) for i, _, v in asked)
+
+
 @pytest.fixture(scope="module")
 def model():
     return personal.SpanModel([(1.0, {"leaf": -1.0})], 0.5)
