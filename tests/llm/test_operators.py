@@ -261,6 +261,20 @@ def test_personal_model(spark, sf):
     assert personal.redact(documents.filter("false")).count() == 0
 
 
+def test_overlapping_candidates(spark, sf):
+    fitted = personal.fitted(spark.read.parquet("/root/testdata/sf0.01/documents.parquet"))
+    secrets = ["2001:db8::ff00:42:8329", "aa:bb:cc:dd:ee:ff", "abc:def123", "correcthorse", "sk-abcdefghijklmnopqrstuvwx"]
+    texts = ["from 2001:db8::ff00:42:8329 it came", "card aa:bb:cc:dd:ee:ff is on", "set password=abc:def123 now", "set password = correcthorse now", "key sk-abcdefghijklmnopqrstuvwx is out"]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    proposed = {r.doc_id: {c.t for c in r.c} for r in df.select("doc_id", personal.candidates(df["text"]).alias("c")).collect()}
+    assert all(s in proposed[i] for i, s in enumerate(secrets)) and "password=abc:def123" in proposed[2] and "def123" in proposed[2]
+    clean = {r.doc_id: r.text for r in personal.redact(df, model=fitted).collect()}
+    assert not any(s in clean[i] for i, s in enumerate(secrets)), clean
+    every = personal.SpanModel([(1.0, {"leaf": 1.0})], 0.5)
+    for r in personal.detected(df, every).collect():
+        assert all(a.e <= b.s for a, b in zip(r.spans["other"], r.spans["other"][1:]))
+
+
 def test_pipeline(spark, documents, none):
     for table in (documents.filter("length(text) < 2000 or text is null"), none):
         docs = table.selectExpr("*", "doc_id * 0 as n_chars")
