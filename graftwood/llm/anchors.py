@@ -125,8 +125,8 @@ def reducer(first_stays: bool, parts: int) -> Callable[[Iterator[pa.RecordBatch]
         again, sent = (flags & 1).astype(bool), (flags & 2).astype(bool)
         at = np.flatnonzero(sent)
         order = at[np.argsort(keys[at], kind="stable")]
-        same = np.r_[False, keys[order][1:] == keys[order][:-1]]
-        near = same | np.r_[same[1:], False]
+        same = np.r_[False, keys[order][1:] == keys[order][:-1]][: len(order)]
+        near = same | np.r_[same, False][1:]
         if first_stays:
             group = order[near]  # only keys of several tasks need their order
             group = group[np.lexsort((places[group], prints[group], docs[group], keys[group]))]
