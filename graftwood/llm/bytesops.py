@@ -138,3 +138,32 @@ def runs_of(places: np.ndarray) -> np.ndarray:
     first = places[np.r_[0, cut + 1]]
     last = places[np.r_[cut, len(places) - 1]]
     return np.stack([first, last - first + 1], 1).astype(np.int32)
+
+
+def met_twice(data: np.ndarray, sums: np.ndarray, at: np.ndarray, length: int, at_once: int = 1 << 14) -> np.ndarray:
+    """Whether the window of length bytes at each place (ascending) equals another's. Hashes pair windows up, bytes decide.
+
+    sums: prefix_sums of data + 1. Of a pair that follows on from a pair already compared only the last byte is new.
+    """
+    h = range_hashes(sums, at, at + length)
+    order = np.argsort(h, kind="stable")
+    same = h[order][1:] == h[order][:-1]
+    one, two = order[:-1][same], order[1:][same]
+    again = np.zeros(len(at), bool)
+    again[one] = again[two] = True
+    partner = np.full(len(at) + 1, -2, np.int64)
+    partner[one] = at[two]
+    follows = (one > 0) & (partner[one - 1] + 1 == at[two]) & (at[one - 1] + 1 == at[one])
+    alike = (data[at[one[follows]] + length - 1] == data[at[two[follows]] + length - 1]).all()
+    step = np.arange(length)
+    for i in range(0, int((~follows).sum()), at_once):
+        a, b = at[one[~follows][i : i + at_once]], at[two[~follows][i : i + at_once]]
+        alike = alike and bool((data[a[:, None] + step] == data[b[:, None] + step]).all())
+    if alike:
+        return again
+    seen: dict[bytes, list[int]] = {}
+    for i in np.flatnonzero(again).tolist():
+        seen.setdefault(data[at[i] : at[i] + length].tobytes(), []).append(i)
+    again[:] = False
+    again[[i for group in seen.values() if len(group) > 1 for i in group]] = True
+    return again

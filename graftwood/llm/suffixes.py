@@ -1,21 +1,23 @@
 """Repeated byte strings by a distributed merge sort of suffixes that knows common prefixes.
 
-Only suffixes at anchors are sorted. An anchor of a window of `length` bytes is the leftmost least hash among its first
-`reach` grams, so two equal windows have it at the same offset, and each window belongs to one anchor. Anchors
-whose first length - reach + 1 bytes occur once can't be part of a repeat: one exchange of hashes of these prefixes drops
+Two lengths count: bytes that a repeated string of `length` covers go, and those that one of the shorter `report` covers are
+told beside them, so that a passage too short to go is seen. Only suffixes at anchors are sorted. An anchor of a window of `report`
+bytes is the leftmost least hash among its first `reach` grams, so two equal windows have it at the same offset, and each window
+belongs to one anchor; a longer window has the anchor of the shorter one that it starts with. Anchors whose first
+report - reach + 1 bytes occur once can't be part of a repeat: one exchange of hashes of these prefixes drops
 them (how far suffixes must be told apart is found before they move). The other suffixes are sorted where they lie, each
 with the few bytes to its left that its windows start in, and front-coded: a suffix stores how long a prefix it shares with the one before
 and the rest. Runs go to the ranges that sampled splitters set. There a loser tree merges them:
 every head carries the length of its common prefix with the last suffix out; the head that shares more is the smaller, and only
-heads that share equally long are compared, from there on. Neighbours that share length - reach + 1
-bytes form a group, in which windows are compared by hashes of all of their bytes.
+heads that share equally long are compared, from there on. Neighbours that share report - reach + 1
+bytes form a group, in which windows are paired by hashes and compared byte by byte.
 
 Equal suffixes with equal left bytes in one run are settled there, and one of them goes on: what a passage
 in very many documents sends is bounded by the number of runs.
 
 Cases: a null or empty text has no bytes; a text shorter than length keeps all; each row is a document of its own, so
 rows that repeat a doc_id and its text are repeats of each other; a null doc_id takes no part and keeps all; an empty table
-gives an empty result. Hashes have 64 bits.
+gives an empty result; other columns, whatever their names, aren't read.
 """
 
 from __future__ import annotations
@@ -31,9 +33,10 @@ from pyspark.sql import functions as F
 
 from ..session import ship_package, shuffle_width
 from .anchors import NO_ID, RETURNED, by_document, places_of, real_id, repeated_places, returned, text_rows
-from .bytesops import U64, column_bytes, groups_of_rows, prefix_sums, range_hashes, sliding_argmin
+from .bytesops import U64, column_bytes, groups_of_rows, met_twice, prefix_sums, range_hashes, sliding_argmin
 
 GRAM, REACH = 24, 128
+LENGTH, REPORT = 400, 256
 #: Bytes of suffixes that a map task sorts at once.
 RUN_BYTES = 24 << 20
 #: Bytes of a splitter: shorter than any common prefix that makes a group, so no group is cut.
@@ -167,10 +170,13 @@ def merged(runs: list[Run]) -> Iterator[tuple[int, bytes, Run, int]]:
             node >>= 1
 
 
-def run_writer(length: int, splitters: list[bytes]):
-    """Arrow task over doc_id, print, text, found: sorted front-coded runs, one for each range."""
+def run_writer(length: int, report: int, splitters: list[bytes]):
+    """Arrow task over doc_id, print, text, found: sorted front-coded runs, one for each range, their bytes compressed."""
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        import zstandard
+
+        squeeze = zstandard.ZstdCompressor(level=1)
         held: list[tuple[bytes, bytes, int, int, int, int]] = []
         size = 0
 
@@ -194,12 +200,12 @@ def run_writer(length: int, splitters: list[bytes]):
                     "part": pa.array([part], pa.int32()), "shared": [shared.tobytes()], "rests": [rests.tobytes()],
                     "lefts": [np.asarray([len(h[1]) for h, _ in ordered], np.int16).tobytes()],
                     "docs": [np.asarray([h[2] for h, _ in ordered], np.int64).tobytes()], "prints": [np.asarray([h[3] for h, _ in ordered], np.int64).tobytes()],
-                    "starts": [np.asarray([(h[4], h[5]) for h, _ in ordered], np.int32).tobytes()], "settled": [np.asarray([s for _, s in ordered], np.uint8).tobytes()],
-                    "text": [text + b"".join(h[1] for h in sent)],
+                    "starts": [np.asarray([(h[4], h[5], h[4] + len(h[0]) + len(h[1])) for h, _ in ordered], np.int32).tobytes()], "settled": [np.asarray([s for _, s in ordered], np.uint8).tobytes()],
+                    "text": [squeeze.compress(text + b"".join(h[1] for h in sent))],
                 })
 
         for batch in batches:
-            for row, buf, anchor, first, last, _ in rows_anchors(batch.column(2), length):
+            for row, buf, anchor, first, last, _ in rows_anchors(batch.column(2), report):
                 places = places_of(batch.column(3)[row])
                 doc, code, data = batch.column(0)[row].as_py(), batch.column(1)[row].as_py(), buf.tobytes()
                 for k in np.flatnonzero(np.isin(anchor, places)).tolist():
@@ -215,47 +221,54 @@ def run_writer(length: int, splitters: list[bytes]):
     return work
 
 
-def repeated_in(entries: list[tuple[bytes, bytes, int, int, int, int, int]], length: int, spans: dict) -> None:
-    """Among whole groups of (suffix, left, settled, doc, print, first, last): the windows that another equals, into spans."""
+def repeated_in(entries: list[tuple[bytes, bytes, int, int, int, int, int, int]], length: int, report: int, spans: dict) -> None:
+    """Among whole groups of (suffix, left, settled, doc, print, first, last, end): the windows that another equals, into spans."""
     texts = [left + suffix for suffix, left, *_ in entries]
     sizes = np.asarray([len(t) for t in texts])
-    begins = np.concatenate([[0], np.cumsum(sizes)])[:-1]
-    counts = sizes - length + 1
+    begins = np.cumsum(sizes) - sizes
+    counts = np.asarray([e[6] - e[5] + 1 for e in entries])
     owner = np.repeat(np.arange(len(entries)), counts)
     step = np.arange(len(owner)) - np.repeat(np.cumsum(counts) - counts, counts)
     at = begins[owner] + step
-    h = range_hashes(prefix_sums(np.frombuffer(b"".join(texts), np.uint8).astype(U64) + U64(1)), at, at + length)
-    order = np.argsort(h, kind="stable")
-    same = h[order][1:] == h[order][:-1]
-    again = np.zeros(len(h), bool)
-    again[order[np.r_[False, same]]] = True
-    again[order[np.r_[same, False]]] = True
-    hit = np.flatnonzero(again)
-    if not len(hit):
-        return
-    cut = np.flatnonzero(np.r_[True, (np.diff(hit) != 1) | (np.diff(owner[hit]) != 0)])
-    for a, b in zip(hit[cut].tolist(), hit[np.r_[cut[1:] - 1, len(hit) - 1]].tolist(), strict=True):
-        _, _, settled, doc, code, first, _ = entries[owner[a]]
-        if not settled:
-            spans.setdefault((doc, code), []).append((first + int(step[a]), first + int(step[b]) + length))
-
-
-def run_merger(length: int, parts: int, batch_bytes: int = 8 << 20):
-    """Arrow task over RUNS rows of whole ranges: RETURNED rows of spans (start and end)."""
-    prefix = length - REACH + 1
+    data = np.frombuffer(b"".join(texts), np.uint8)
+    sums = prefix_sums(data.astype(U64) + U64(1))
+    for size in (report, length):
+        # what no shorter window repeats no longer one does
+        fits = step + size <= sizes[owner]
+        owner, step, at = owner[fits], step[fits], at[fits]
+        hit = np.flatnonzero(met_twice(data, sums, at, size))
+        if not len(hit):
+            return
+        owner, step, at = owner[hit], step[hit], at[hit]
+        cut = np.flatnonzero(np.r_[True, (np.diff(at) != 1) | (np.diff(owner) != 0)])
+        for a, b in zip(cut.tolist(), np.r_[cut[1:] - 1, len(at) - 1].tolist(), strict=True):
+            _, _, settled, doc, code, first, _, _ = entries[owner[a]]
+            if not settled:
+                spans.setdefault((doc, code), []).append((first + int(step[a]), first + int(step[b]) + size, size))
+
+
+def run_merger(length: int, report: int, parts: int, batch_bytes: int = 8 << 20):
+    """Arrow task over RUNS rows of whole ranges: RETURNED rows of spans (start, end, and length of the window)."""
+    prefix = report - REACH + 1
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        spans: dict[tuple[int, int], list[tuple[int, int]]] = {}
+        import zstandard
+
+        opened = zstandard.ZstdDecompressor()
+        spans: dict[tuple[int, int], list[tuple[int, int, int]]] = {}
         runs, notes = [], []
         for batch in batches:
             for row in range(batch.num_rows):
                 shared, rests, lefts, docs, prints, starts, settled, text = (batch.column(c)[row].as_py() for c in range(1, 9))
                 shared, rests, lefts = (np.frombuffer(x, t).tolist() for x, t in ((shared, np.uint16), (rests, np.uint16), (lefts, np.int16)))
                 docs, prints, settled = (np.frombuffer(x, t).tolist() for x, t in ((docs, np.int64), (prints, np.int64), (settled, np.uint8)))
-                starts = np.frombuffer(starts, np.int32).reshape(-1, 2).tolist()
-                for d, p, (a, b), known in zip(docs, prints, starts, settled, strict=True):
+                text = opened.decompress(text)
+                starts = np.frombuffer(starts, np.int32).reshape(-1, 3).tolist()
+                for d, p, (a, b, end), known in zip(docs, prints, starts, settled, strict=True):
                     if known:
-                        spans.setdefault((d, p), []).append((a, b + length))
+                        spans.setdefault((d, p), []).append((a, b + report, report))
+                        if end - a >= length:
+                            spans[d, p].append((a, end, length))
                 at, left = sum(rests), []
                 for n in lefts[: len(shared)]:
                     left.append(text[at : at + n])
@@ -274,14 +287,14 @@ def run_merger(length: int, parts: int, batch_bytes: int = 8 << 20):
                     size += sum(len(e[0]) + len(e[1]) for e in group)
                 group = []
                 if size >= batch_bytes:
-                    repeated_in(ready, length, spans)
+                    repeated_in(ready, length, report, spans)
                     ready, size = [], 0
             left, settled, docs, prints, starts = notes[run.tag]
             group.append((suffix, left[at], settled[at], docs[at], prints[at], *starts[at]))
         if len(group) > 1:
             ready += group
         if ready:
-            repeated_in(ready, length, spans)
+            repeated_in(ready, length, report, spans)
         if spans:
             counts = [len(v) for v in spans.values()]
             ids = np.repeat(np.asarray(list(spans), np.int64).reshape(-1, 2), counts, axis=0)
@@ -306,31 +319,31 @@ def sampled_splitters(texts: DataFrame, length: int, parts: int, sample_rows: in
     return sorted({listed[len(listed) * i // parts] for i in range(1, parts)}) if listed else []
 
 
-def repeated_spans(documents: DataFrame, length: int = 400) -> tuple[DataFrame, DataFrame]:
-    """The texts (doc_id, print, text), and doc_id, print, found: binary int32 pairs, bytes that windows which start elsewhere too cover."""
-    if length < REACH + max(GRAM, SPLITTER):
-        raise ValueError(f"length must be {REACH + max(GRAM, SPLITTER)} or more")
+def repeated_spans(documents: DataFrame, length: int = LENGTH, report: int = REPORT) -> tuple[DataFrame, DataFrame]:
+    """The texts (doc_id, print, text), and doc_id, print, found: binary int32 triples, bytes that windows which start elsewhere too cover and their length."""
+    report = min(length, report)
+    if report < REACH + max(GRAM, SPLITTER):
+        raise ValueError(f"length and report must be {REACH + max(GRAM, SPLITTER)} or more")
     spark = documents.sparkSession
     ship_package(spark)
     texts = text_rows(documents)
     texts_by_id = texts.repartition("doc_id", "print")
-    splitters = sampled_splitters(texts.filter(F.col("doc_id") != NO_ID), length, shuffle_width(spark))
+    splitters = sampled_splitters(texts.filter(F.col("doc_id") != NO_ID), report, shuffle_width(spark))
 
     def prefixes(batch: pa.RecordBatch) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
-        for row, _, anchor, _, _, keys in rows_anchors(batch.column(2), length):
+        for row, _, anchor, _, _, keys in rows_anchors(batch.column(2), report):
             yield row, keys, anchor.astype(np.int32)
 
     met = repeated_places(texts, prefixes, first_stays=False)
     near = texts_by_id.join(met, ["doc_id", "print"]).select("doc_id", "print", "text", "found")
-    runs = near.mapInArrow(run_writer(length, splitters), RUNS)
+    runs = near.mapInArrow(run_writer(length, report, splitters), RUNS)
     parts = shuffle_width(spark)
-    spans = runs.repartitionById(len(splitters) + 1, F.col("part")).mapInArrow(run_merger(length, parts), RETURNED)
-    return texts_by_id, returned(spans, parts, width=2)
+    spans = runs.repartitionById(len(splitters) + 1, F.col("part")).mapInArrow(run_merger(length, report, parts), RETURNED)
+    return texts_by_id, returned(spans, parts, width=3)
 
 
-def union_of(found: pa.Scalar) -> list[tuple[int, int]]:
-    """Disjoint runs, in order; runs that touch are one."""
-    pairs = places_of(found).reshape(-1, 2)
+def union_of(pairs: np.ndarray) -> list[tuple[int, int]]:
+    """Disjoint runs, in order, of rows (start, end) in order; runs that touch are one."""
     if not len(pairs):
         return []
     reach = np.maximum.accumulate(pairs[:, 1])
@@ -338,29 +351,33 @@ def union_of(found: pa.Scalar) -> list[tuple[int, int]]:
     return list(zip(pairs[cut, 0].tolist(), reach[np.r_[cut[1:] - 1, len(pairs) - 1]].tolist(), strict=True))
 
 
-def without_repeats(documents: DataFrame, length: int = 400, digests: bool = False) -> DataFrame:
-    """doc_id, n_bytes, n_removed, n_spans and kept (binary: what is left may cut a character), or with digests kept_sha256."""
-    texts, found = repeated_spans(documents, length)
+def without_repeats(documents: DataFrame, length: int = LENGTH, report: int = REPORT, digests: bool = False) -> DataFrame:
+    """doc_id, n_bytes, n_removed, n_spans, n_repeated (bytes in repeated strings of `report`), and kept (binary: what is left may cut a character), or with digests kept_sha256."""
+    texts, found = repeated_spans(documents, length, report)
     last = "kept_sha256 string" if digests else "kept binary"
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             raw, offsets = column_bytes(batch.column(1))
-            n_removed, n_spans, out = [], [], []
+            n_removed, n_spans, n_repeated, out = [], [], [], []
             for row in range(batch.num_rows):
                 data = raw[offsets[row] : offsets[row + 1]].tobytes()
-                spans = union_of(batch.column(2)[row])
+                windows = places_of(batch.column(2)[row]).reshape(-1, 3)
+                spans = union_of(windows[windows[:, 2] == length])
                 if spans:
                     cuts = [0, *[x for s in spans for x in s], len(data)]
                     data = b"".join(data[cuts[i] : cuts[i + 1]] for i in range(0, len(cuts), 2))
                 n_removed.append(sum(b - a for a, b in spans))
                 n_spans.append(len(spans))
+                n_repeated.append(sum(b - a for a, b in union_of(windows)))
                 out.append(hashlib.sha256(data).hexdigest() if digests else data)
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(np.diff(offsets)), pa.array(n_removed, pa.int64()), pa.array(n_spans, pa.int64()), pa.array(out, pa.string() if digests else pa.binary())], names=["doc_id", "n_bytes", "n_removed", "n_spans", last.split()[0]])
+            counts = [pa.array(x, pa.int64()) for x in (n_removed, n_spans, n_repeated)]
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(np.diff(offsets)), *counts, pa.array(out, pa.string() if digests else pa.binary())], names=["doc_id", "n_bytes", "n_removed", "n_spans", "n_repeated", last.split()[0]])
 
     whole = texts.join(found, ["doc_id", "print"], "left").select(real_id(), "text", "found")
-    return whole.mapInArrow(work, f"doc_id long, n_bytes long, n_removed long, n_spans long, {last}")
+    return whole.mapInArrow(work, f"doc_id long, n_bytes long, n_removed long, n_spans long, n_repeated long, {last}")
 
 
 def op3_suffixes(spark, sf_dir: str) -> DataFrame:
-    return without_repeats(spark.read.parquet(f"{sf_dir}/documents.parquet"), length=400, digests=True)
+    """Repeats of 400 bytes go from whole documents. Null and empty texts have no bytes; repeated rows repeat each other; an empty table gives no rows."""
+    return without_repeats(spark.read.parquet(f"{sf_dir}/documents.parquet"), digests=True)

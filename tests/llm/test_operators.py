@@ -79,13 +79,31 @@ def test_threshold_is_exact(spark):
 
 def test_suffixes(spark, documents, rows, none):
     wanted = dict(zip([r[0] for r in rows], brute.repeated_bytes([r[1] for r in rows], 400), strict=True))
-    got = {r.doc_id: (r.n_bytes, r.n_removed, r.n_spans, r.kept_sha256) for r in suffixes.without_repeats(documents, 400, digests=True).collect()}
-    assert got == wanted
+    shorter = dict(zip([r[0] for r in rows], brute.repeated_bytes([r[1] for r in rows], 256), strict=True))
+    out = suffixes.without_repeats(documents, 400, digests=True).collect()
+    assert {r.doc_id: (r.n_bytes, r.n_removed, r.n_spans, r.kept_sha256) for r in out} == wanted
+    assert {r.doc_id: r.n_repeated for r in out} == {i: n for i, (_, n, _, _) in shorter.items()}
     assert suffixes.without_repeats(none, 400).count() == 0
     twice = spark.createDataFrame([(1, "ab" * 300), (1, "ab" * 300), (None, "ab" * 300)], "doc_id long, text string")
     assert sorted((r.doc_id or 0, r.n_removed) for r in suffixes.without_repeats(twice, 400).collect()) == [(0, 0), (1, 600), (1, 600)]
 
 
+def test_bytes_decide_where_hashes_agree(monkeypatch):
+    """With hashes of four values, windows that differ pair up, and none of them counts."""
+    rng = np.random.default_rng(12)
+    data = rng.integers(0, 3, 4000, dtype=np.uint8)
+    data[3000:3100] = data[100:200]
+    sums, at, length = bytesops.prefix_sums(data.astype(np.uint64) + np.uint64(1)), np.arange(3950), 12
+    seen = {}
+    for i in at.tolist():
+        seen.setdefault(data[i : i + length].tobytes(), []).append(i)
+    want = [len(seen[data[i : i + length].tobytes()]) > 1 for i in at.tolist()]
+    assert bytesops.met_twice(data, sums, at, length).tolist() == want
+    real = bytesops.range_hashes
+    monkeypatch.setattr(bytesops, "range_hashes", lambda *a: real(*a) & np.uint64(3))
+    assert bytesops.met_twice(data, sums, at, length).tolist() == want
+
+
 def test_merge_of_runs():
     rng = random.Random(4)
     texts = [sorted(bytes(rng.choice(b"ab") for _ in range(rng.randint(0, 12))) for _ in range(rng.randint(0, 30))) for _ in range(7)]
