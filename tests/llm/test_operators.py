@@ -158,22 +158,25 @@ def test_line_rules(spark):
 
 
 def test_top_k(spark):
+    """Ties, rows that repeat a vec_id, components of any finite size, and a clashing column, against all pairs."""
+    from math import floor, isfinite
+
     rng = random.Random(8)
     rows = [(i // 2 if i < 20 else i, [rng.choice([0.0, rng.gauss(0, 1)]) for _ in range(rng.choice([6, 8]))]) for i in range(150)]
-    rows += [(300, None), (301, [1.0, None]), (302, [float("nan")]), (303, [float("inf")]), (None, [1.0]), (304, []), (305, [1e30]), (310, [0.5] * 9)]
-    df = spark.createDataFrame(rows, "vec_id long, embedding array<float>")
-    from math import floor
-
-    live = [(i, [floor(float(np.float32(x)) * 64) for x in v]) for i, v in rows if i is not None and v is not None and all(x is not None and abs(x) < 1e9 for x in v) and i != 302]
+    rows += [(300, None), (301, [1.0, None]), (302, [float("nan")]), (303, [float("inf")]), (None, [1.0]), (304, []), (305, [1e30, -3e38]), (306, [3e7]), (307, [2.0]), (310, [0.5] * 9), (320, [-2e17, 1e9])]
+    df = spark.createDataFrame([(*r, "score") for r in rows], "vec_id long, embedding array<float>, score string")
+    live = [(i, [floor(64 * int(np.float32(x))) if abs(x) > 2**53 else floor(float(np.float32(x)) * 64) for x in v]) for i, v in rows if i is not None and v is not None and all(x is not None and isfinite(x) for x in v)]
     want = set()
     for q, x in live:
         if q % 10 == 0:
             best = sorted((-sum(a * b for a, b in zip(x, y, strict=False)), i) for i, y in live if i != q)[:7]
-            want |= {(q, r + 1, i, -s) for r, (s, i) in enumerate(best)} if [i for i, _ in live].count(q) == 1 else set()
+            want |= {(q, r + 1, i, max(-(2**63), min(2**63 - 1, -s))) for r, (s, i) in enumerate(best)} if [i for i, _ in live].count(q) == 1 else set()
     got = topk.top_k(df, df["vec_id"] % 10 == 0, k=7, block_rows=40, query_rows=3)
     twice = {q for q, _ in live if [i for i, _ in live].count(q) > 1}
     assert {tuple(r) for r in got.collect() if r.query_id not in twice} == want
     assert topk.top_k(df.filter("false"), df["vec_id"] % 10 == 0).count() == 0
+    few = spark.createDataFrame([(20, [1.0]), (1, [3e7]), (2, [2.0])], "vec_id long, embedding array<float>")
+    assert [tuple(r) for r in topk.top_k(few, few["vec_id"] % 20 == 0).orderBy("rank").collect()] == [(20, 1, 1, 64 * 64 * 30_000_000), (20, 2, 2, 64 * 128)]
 
 
 def test_token_files(spark, documents, rows, none, tmp_path):
