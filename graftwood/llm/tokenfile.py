@@ -2,7 +2,8 @@
 
 Documents are range-partitioned and sorted by id, encoded, ended with an end id and packed into blocks of about a
 million ids. In each block frequent neighbouring pairs are replaced by nonterminals, round by round: a round takes the most
-frequent pairs at once, and where two chosen pairs overlap the more frequent one wins; pairs never span two documents. A
+frequent pairs at once, and where two chosen pairs overlap the more frequent one wins; pairs never span two documents. It ends
+when no pair occurs `least` times (with 5 a rule of 8 bytes pays) or the 16-bit symbols run out. A
 block holds its rules with the length each expands to, and for each document its id, its number of ids and
 where its symbols begin, so one document is decoded without the others.
 
@@ -46,12 +47,12 @@ class Grammar:
     lengths: np.ndarray
 
 
-def pair_grammar(ids: np.ndarray, last: np.ndarray, terminals: int, rounds: int = 3, pairs_a_round: int = 2048, least: int = 32) -> tuple[np.ndarray, np.ndarray, Grammar]:
+def pair_grammar(ids: np.ndarray, last: np.ndarray, terminals: int, pairs_a_round: int = 4096, least: int = 5) -> tuple[np.ndarray, np.ndarray, Grammar]:
     """Symbols, their marks of a document's last symbol, and the rules. ids: uint16; last: True at each document's end."""
     seq, last = ids.astype(np.uint16), last.copy()
     left, right, lengths = [], [], [np.ones(terminals, np.uint32)]
     fresh = terminals
-    for _ in range(rounds):
+    while True:
         room = min(pairs_a_round, SYMBOLS - fresh)
         if len(seq) < 2 or room <= 0:
             break
@@ -80,8 +81,6 @@ def pair_grammar(ids: np.ndarray, last: np.ndarray, terminals: int, rounds: int
         rank[1:-1][last[:-1]] = none
         mid = rank[1:-1]
         at = np.flatnonzero((mid < rank[:-2]) & (mid <= rank[2:]) & (mid < none))
-        if not len(at):
-            break
         seq[at] = mid[at].astype(np.uint16) + np.uint16(fresh)
         last[at] |= last[at + 1]
         keep = np.ones(len(seq), bool)
@@ -190,7 +189,9 @@ class UnitEncoder:
         from tokenizers import Tokenizer, pre_tokenizers
 
         self.tokenizer = Tokenizer.from_file(path)
-        self.tokenizer.encode_special_tokens = True
+        #: Special tokens stand as themselves in a text, which is then encoded whole.
+        added = sorted({t.content for t in self.tokenizer.get_added_tokens_decoder().values()} - {""})
+        self.special = re.compile("|".join(map(re.escape, added)).encode()) if added else None
         self.terminals = self.tokenizer.get_vocab_size()
         self.slots = slots
         self.forget()
@@ -283,7 +284,10 @@ class UnitEncoder:
         # texts to be encoded whole
         tight = np.flatnonzero(space & ~first & blank[before] & (end | blank[after]))
         whole = set((np.searchsorted(offsets, tight, side="right") - 1).tolist())
-        if self.wide_space.search(raw.tobytes().decode()):
+        data = raw.tobytes()
+        if self.special is not None and self.special.search(data):
+            whole |= {i for i in range(n) if self.special.search(data, int(offsets[i]), int(offsets[i + 1]))}
+        if self.wide_space.search(data.decode()):
             whole |= {i for i in range(n) if self.joined.search(raw[offsets[i] : offsets[i + 1]].tobytes().decode())}
         is_letter = letter[raw]
         stop = ((raw == 0x2E) | (raw == 0x2C)) & letter[before]
@@ -298,7 +302,6 @@ class UnitEncoder:
         if len(new):
             _, at = np.unique(h[new], return_index=True)
             at = new[at]
-            data = raw.tobytes()
             self.insert(h[at], self.learned([data[a:b] for a, b in zip(cut[at].tolist(), ends[at].tolist(), strict=True)]))
             number[new] = self.find(h[new])
         counts = self.count[number].astype(np.int64)
@@ -384,6 +387,7 @@ def with_crc32(tokens: DataFrame) -> DataFrame:
 
 
 def op7_token_files(spark, sf_dir: str) -> DataFrame:
+    """Whole documents written as token files and read back. Null and empty texts are their end id; repeated ids follow each other; an empty table gives no rows."""
     from graftwood import _tokenizer_assets
 
     target = scratch_path(spark, "token-files")

@@ -3,6 +3,7 @@
 import base64
 import random
 import zlib
+from collections import Counter
 
 import numpy as np
 from graftwood import _tokenizer_assets
@@ -182,7 +183,9 @@ def test_top_k(spark):
 def test_token_files(spark, documents, rows, none, tmp_path):
     path = _tokenizer_assets.path("byte_bpe_50k.json")
     tokenizer = Tokenizer.from_file(path)
-    tokenizer.encode_special_tokens = True
+    special = [(10_000, "a <|endoftext|> b"), (10_001, "<|endoftext|><|endoftext|> x"), (10_002, "plain <|endoftext words")]
+    rows = rows + special
+    documents = documents.select("doc_id", "text").unionAll(spark.createDataFrame(special, "doc_id long, text string"))
     tokenfile.write_token_files(documents, f"{tmp_path}/t", path, block_ids=3000, least=2)
     got = {r.doc_id: (r.start, r.n_tokens, np.frombuffer(r.ids, "<u2").tolist()) for r in tokenfile.read_token_files(spark, f"{tmp_path}/t").collect()}
     at = 0
@@ -191,6 +194,11 @@ def test_token_files(spark, documents, rows, none, tmp_path):
         assert got.pop(i) == (at, len(ids), ids)
         at += len(ids)
     assert not got
+    assert 50256 in tokenizer.encode(special[0][1], add_special_tokens=False).ids
+    again = spark.createDataFrame([(7, "b c"), (7, "a"), (None, "z"), (7, "a"), (None, None)], "doc_id long, text string")
+    tokenfile.write_token_files(again, f"{tmp_path}/r", path)
+    back = sorted(tokenfile.read_token_files(spark, f"{tmp_path}/r").collect(), key=lambda r: r.start)
+    assert [(r.doc_id, np.frombuffer(r.ids, "<u2").tolist()) for r in back] == [(i, [*tokenizer.encode(t, add_special_tokens=False).ids, 2]) for i, t in ((None, ""), (None, "z"), (7, "a"), (7, "a"), (7, "b c"))]
     tokenfile.write_token_files(none, f"{tmp_path}/e", path)
     assert tokenfile.with_crc32(tokenfile.read_token_files(spark, f"{tmp_path}/e")).count() == 0
     assert zlib.crc32(b"") == 0
@@ -205,6 +213,17 @@ def test_random_access():
         assert block.document(i).tolist() == x.tolist()
 
 
+def test_grammar_ends_when_no_pair_pays():
+    """With the default, copies of a passage shrink to few symbols, and no pair that occurs often enough is left."""
+    rng = np.random.default_rng(5)
+    passage = rng.integers(0, 50_000, 200).astype("<u2")
+    ids = [np.concatenate([rng.integers(0, 50_000, 3).astype("<u2"), passage]) for _ in range(300)]
+    block = tokenfile.Block(tokenfile.pack_block(list(range(300)), [x.tobytes() for x in ids], 50257))
+    assert len(block.symbols) <= 300 * 8 and block.document(123).tolist() == ids[123].tolist()
+    pairs = Counter(p for i in range(300) for s in [block.symbols[block.begins[i] : block.begins[i + 1]].tolist()] for p in zip(s, s[1:], strict=False))
+    assert max(pairs.values()) < 5
+
+
 def test_byte_bpe(documents, rows, none):
     ranks_path, pattern = bpe.vocabulary()
     ranks = {base64.b64decode(a): int(b) for a, b in map(bytes.split, open(ranks_path, "rb"))}
