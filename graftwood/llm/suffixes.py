@@ -247,7 +247,7 @@ def repeated_in(entries: list[tuple[bytes, bytes, int, int, int, int, int, int]]
                 spans.setdefault((doc, code), []).append((first + int(step[a]), first + int(step[b]) + size, size))
 
 
-def run_merger(length: int, report: int, parts: int, batch_bytes: int = 8 << 20):
+def run_merger(length: int, report: int, parts: int, batch_bytes: int = 2 << 20):
     """Arrow task over RUNS rows of whole ranges: RETURNED rows of spans (start, end, and length of the window)."""
     prefix = report - REACH + 1
 
