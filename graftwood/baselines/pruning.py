@@ -2,13 +2,17 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.scalars import mix
-from ..operators.forests import Rounds, finish_base, keyed, msf_edge_list, vertex_count
-from ..operators.rounds import connect
-from ..schema import ForestResult, Graph, key_part
+from ..operators.forests import BASE_M, Rounds, counted, finish_base, keyed, msf_edge_list, vertex_count
+from ..operators.rounds import least_labels
+from ..schema import ForestResult, Graph, directed, key_part
 from ..session import materialize, ship_package
 from .solvers import solve
 
@@ -31,8 +35,18 @@ def filter_local(edges: DataFrame, k: int = 4) -> DataFrame:
     return edges.join(kept, "eid", "left_semi")
 
 
-def msf_local_filter(g: Graph, k: int = 4, **options) -> ForestResult:
-    """Prune by blocks, then edge-list rounds."""
+#: Edges of a block of the local filter that one task sorts.
+BLOCK_EDGES = 4_000_000
+
+
+def blocks_for(m: int, least: int = 4) -> int:
+    """Classes of vertices such that none of their k (k + 1) / 2 blocks has more than about BLOCK_EDGES edges."""
+    return max(least, int((2 * m / BLOCK_EDGES) ** 0.5) + 1)
+
+
+def msf_local_filter(g: Graph, k: int | None = None, **options) -> ForestResult:
+    """Prune by blocks, then edge-list rounds. k: classes of vertices; by default as many as keep blocks small."""
+    k = blocks_for(g.edges.count()) if k is None else k
     kept = materialize(filter_local(keyed(g), k).select("eid"), "kept")
     pruned = Graph(g.vertices, g.edges.join(kept, "eid", "left_semi"))
     result = msf_edge_list(pruned, **options)
@@ -95,39 +109,112 @@ def tree_ends(tree: DataFrame) -> DataFrame:
     return tree.select(F.explode(F.array("u", "v")).alias("u")).distinct()
 
 
-def compact_dense(cells: DataFrame, label: DataFrame) -> DataFrame:
-    """Matrix cells (i, j, key, eid), both halves, after supers have taken the place of rows and columns: the least of each new cell, no diagonal."""
-    one, two = label.select(F.col("id").alias("i"), F.col("super").alias("ci")), label.select(F.col("id").alias("j"), F.col("super").alias("cj"))
-    rows = cells.join(one, "i").join(two, "j").filter("ci <> cj")
-    return rows.groupBy(F.col("ci").alias("i"), F.col("cj").alias("j")).agg(F.min("key").alias("key"), F.min_by("eid", "key").alias("eid"))
+#: The weight of a cell without an edge.
+NO_EDGE = np.iinfo(np.int64).max
+ROW = "id long, w binary, eid binary"
+
+
+def least_by_group(w: np.ndarray, eid: np.ndarray, group: np.ndarray, n: int) -> tuple[np.ndarray, np.ndarray]:
+    """Of the cells of each group, by number below n, the least (w, eid)."""
+    order = np.lexsort((eid, w, group))
+    first = order[np.r_[True, group[order][1:] != group[order][:-1]]] if len(order) else order
+    out_w, out_e = np.full(n, NO_EDGE), np.full(n, NO_EDGE)
+    out_w[group[first]], out_e[group[first]] = w[first], eid[first]
+    return out_w, out_e
+
+
+def matrix_rows(g: Graph, ids: np.ndarray) -> DataFrame:
+    """id, w, eid: a row of the matrix as arrays over all ids, in order, for each vertex."""
+
+    def work(key: tuple, table: pa.Table) -> pa.Table:
+        place = np.searchsorted(ids, table.column("dst").to_numpy())
+        w, eid = least_by_group(table.column("w").to_numpy(), table.column("eid").to_numpy(), place, len(ids))
+        return pa.table({"id": pa.array([key[0].as_py()], pa.int64()), "w": pa.array([w.tobytes()], pa.binary()), "eid": pa.array([eid.tobytes()], pa.binary())})
+
+    arcs = directed(keyed(g)).select("src", "dst", key_part(F.col("key")).alias("w"), "eid")
+    return arcs.groupBy("src").applyInArrow(work, ROW)
+
+
+def least_cells(batches: Iterator[pa.RecordBatch], ids: np.ndarray) -> Iterator[pa.RecordBatch]:
+    """id, dst, eid: the least cell of each row that has one."""
+    for b in batches:
+        out: list[tuple[int, int, int]] = []
+        for i, w, e in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), b.column(2).to_pylist(), strict=True):
+            w, e = np.frombuffer(w, np.int64), np.frombuffer(e, np.int64)
+            at = np.flatnonzero(w == w.min())
+            at = at[np.argmin(e[at])]
+            if e[at] != NO_EDGE:
+                out.append((i, int(ids[at]), int(e[at])))
+        yield pa.RecordBatch.from_arrays([pa.array([x[c] for x in out], pa.int64()) for c in range(3)], names=["id", "dst", "eid"])
+
+
+def compact_dense(rows: DataFrame, ids: np.ndarray, label: np.ndarray, supers: np.ndarray) -> DataFrame:
+    """Rows over supers: a task folds the columns of its rows, and rows of one super into one, before they move; then the tasks' rows meet by super."""
+    column = np.searchsorted(supers, label)
+    n = len(supers)
+
+    def pair(w: bytes, e: bytes) -> tuple[np.ndarray, np.ndarray]:
+        return np.frombuffer(w, np.int64), np.frombuffer(e, np.int64)
+
+    def lesser(a: tuple[np.ndarray, np.ndarray], b: tuple[np.ndarray, np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
+        second = (b[0] < a[0]) | (b[0] == a[0]) & (b[1] < a[1])
+        return np.where(second, b[0], a[0]), np.where(second, b[1], a[1])
+
+    def packed(held: dict[int, tuple[np.ndarray, np.ndarray]]) -> pa.Table:
+        return pa.table({"id": pa.array(list(held), pa.int64()), "w": pa.array([w.tobytes() for w, _ in held.values()], pa.binary()), "eid": pa.array([e.tobytes() for _, e in held.values()], pa.binary())})
+
+    def fold(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: dict[int, tuple[np.ndarray, np.ndarray]] = {}
+        for b in batches:
+            for i, w, e in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), b.column(2).to_pylist(), strict=True):
+                own = int(label[np.searchsorted(ids, i)])
+                row = least_by_group(*pair(w, e), column, n)
+                held[own] = lesser(held[own], row) if own in held else row
+        yield from packed(held).to_batches()
+
+    def meet(key: tuple, table: pa.Table) -> pa.Table:
+        own, row = key[0].as_py(), None
+        for w, e in zip(table.column("w").to_pylist(), table.column("eid").to_pylist(), strict=True):
+            row = pair(w, e) if row is None else lesser(row, pair(w, e))
+        w, e = row[0].copy(), row[1].copy()
+        w[np.searchsorted(supers, own)] = e[np.searchsorted(supers, own)] = NO_EDGE  # no diagonal
+        return packed({own: (w, e)})
+
+    return rows.mapInArrow(fold, ROW).groupBy("id").applyInArrow(meet, ROW)
 
 
 def msf_dense(g: Graph, most: int = 4096) -> ForestResult:
-    """Rounds over a matrix, for up to `most` vertices."""
+    """Rounds over a matrix, for up to `most` vertices: 16 bytes a cell, whatever the number of edges."""
     n = g.vertices.count()
     if n > most:
         raise ValueError(f"{n} vertices are more than {most}")
     state = Rounds(g)
-    pair = lambda a, b: F.struct(F.col(a).alias("i"), F.col(b).alias("j"))
-    cells = materialize(keyed(g).select(F.explode(F.array(pair("u", "v"), pair("v", "u"))).alias("c"), "key", "eid").select("c.i", "c.j", "key", "eid"), "cells")
-    while True:
-        two_m = cells.count()
-        if two_m == 0:
-            return state.result()
-        picks = materialize(cells.groupBy(F.col("i").alias("id")).agg(F.min("key").alias("key"), F.min_by("j", "key").alias("dst"), F.min_by("eid", "key").alias("eid")), "picks")
-        live = picks.count()
-        picked = state.take(picks.select("eid").distinct())
-        state.note(live, n, two_m // 2, step="dense")
-        n -= picked
-        label = materialize(connect(picks), "label")
-        state.joined(label)
-        cells = materialize(compact_dense(cells, label), "cells")
-
-
-def msf_single(g: Graph, solver: str = "prim") -> ForestResult:
-    """The whole graph in one task, by a sequential program."""
+    ship_package(state.spark)
+    ids = np.sort(g.vertices.toArrow().column("id").to_numpy())
+    rows, live = counted(matrix_rows(g, ids), "matrix")
+    while live:
+        picks, live = counted(rows.mapInArrow(lambda b, ids=ids: least_cells(b, ids), "id long, dst long, eid long"), "picks")
+        if not live:
+            break
+        state.take(picks)
+        found, label = least_labels(*(picks.toArrow().column(c).to_numpy() for c in ("id", "dst")))
+        whole = ids.copy()
+        whole[np.searchsorted(ids, found)] = label
+        supers = np.unique(whole)
+        state.note(live, n, live * (live - 1) // 2, step="dense", cells=len(ids) ** 2)
+        n -= len(found) - len(np.unique(label))
+        state.joined(state.spark.createDataFrame(pa.table({"id": ids, "super": whole}), "id long, super long"))
+        rows = materialize(compact_dense(rows, ids, whole, supers), "matrix")
+        ids = supers
+    return state.result()
+
+
+def msf_single(g: Graph, solver: str = "prim", most: int = 10 * BASE_M) -> ForestResult:
+    """The whole graph, of up to `most` edges, in one task, by a sequential program."""
     state, edges = Rounds(g), keyed(g)
     m = g.edges.count()
+    if m > most:
+        raise ValueError(f"{m} edges are more than {most}")
     if m:
         n = vertex_count(edges)
         state.note(n, g.vertices.count(), m, step=solver)

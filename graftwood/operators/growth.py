@@ -9,17 +9,17 @@ from __future__ import annotations
 
 import heapq
 import random
-import time
 
 import numpy as np
 from pyspark.sql import functions as F
 
 from ..schema import ForestResult, Graph, directed, key_part
-from ..session import materialize, ship_package
-from .forests import BASE_M, BASE_N, Rounds, finish_base, keyed, vertex_count
-from .rounds import find_min, relabel, squeeze_hash
+from ..session import materialize_counted, ship_package
+from .forests import BASE_M, BASE_N, Rounds, counted, finish_base, keyed, vertex_count
+from .rounds import LOCAL_PICKS, find_min, joined_local, relabel, squeeze_hash
 
 GROWN = "kind string, eid long, id long, other long, n long"
+COUNTERS = ("trees", "matured", "stopped", "visited")
 
 
 def grow(src: np.ndarray, dst: np.ndarray, rank: np.ndarray, eid: np.ndarray, owned: np.ndarray, stop: str, hook_mature: bool) -> tuple[list[tuple[int, int, int]], list[int], dict[str, int]]:
@@ -100,7 +100,7 @@ def grow_partition(stop: str = "any-foreign", hook_mature: bool = False):
         rank[order] = np.cumsum(np.r_[True, e[1:] != e[:-1]]) if m else 0
         edges, visited, count = grow(number[:m], number[m:], rank, frame["eid"].to_numpy(), owned, stop, hook_mature)
         rows = [("edge", a, int(ids[b]), int(ids[c]), 0) for a, b, c in edges]
-        rows += [("visited", 0, int(ids[x]), 0, 0) for x in visited]
+        rows += [("vertex", 0, int(ids[x]), 0, 0) for x in visited]
         rows += [(k, 0, 0, 0, v) for k, v in count.items()]
         return pd.DataFrame(rows, columns=["kind", "eid", "id", "other", "n"]).astype({"eid": "int64", "id": "int64", "other": "int64", "n": "int64"})
 
@@ -115,57 +115,58 @@ def part_of(column, p: int, partitioner: str, seed: int, turn: int, bounds: tupl
     return F.least(F.floor((column - lo) * p / F.lit(float(hi - lo + 1))), F.lit(p - 1)).cast("int")
 
 
-def msf_growth(g: Graph, p: int | None = None, base_n: int = BASE_N, base_m: int = BASE_M, partitioner: str = "block", stop: str = "any-foreign", hook_mature: bool = False, seed: int = 42, overpartition: int = 4) -> ForestResult:
+def msf_growth(g: Graph, p: int | None = None, base_n: int = BASE_N, base_m: int = BASE_M, partitioner: str = "block", stop: str = "any-foreign", hook_mature: bool = False, seed: int = 42, overpartition: int = 4, arcs_a_part: int = 4_000_000) -> ForestResult:
     """Grow, pick for the unvisited, contract, until what is left fits one task.
 
-    p: parts; by default one for 4 million edges, times overpartition so that the scheduler evens out the load. stop: 'any-foreign' stops
+    p: parts; by default one for arcs_a_part edges, times overpartition so that the scheduler evens out the load. stop: 'any-foreign' stops
     a tree at a vertex with any foreign neighbour; 'lightest-foreign' only when the lightest edge itself leaves. hook_mature: keep
     that edge too. A round that grows nothing is reseeded by hash.
     """
-    state, edges = Rounds(g), materialize(keyed(g), "edges")
+    state = Rounds(g)
     ship_package(state.spark)
+    shape = {"m": F.count(F.lit(1)), "lo": F.min("u"), "hi": F.max("v")}
+    edges, seen = materialize_counted(keyed(g), "edges", **shape)
     n_all, turn = g.vertices.count(), 0
-    while True:
-        m = edges.count()
-        if m == 0:
-            return state.result()
-        n = vertex_count(edges)
-        if n <= base_n and m <= base_m:
-            state.note(n, n_all, m, step="base")
+    while m := seen["m"]:
+        if base_n and m <= base_m and (n_all <= base_n or vertex_count(edges) <= base_n):
+            state.note(vertex_count(edges), n_all, m, step="base")
             finish_base(state, edges, "prim")
-            return state.result()
-        start = time.perf_counter()
-        parts = p if p is not None else max(1, m // 4_000_000) * overpartition
-        parts = min(parts, n)
-        span = edges.agg(F.min("u").alias("lo"), F.max("v").alias("hi")).first()
-        arcs = directed(edges).withColumn("part", part_of(F.col("src"), parts, partitioner, seed, turn, (span["lo"], span["hi"])))
-        if parts < n:
+            break
+        state.lap()
+        parts = p if p is not None else max(1, m // arcs_a_part) * overpartition
+        arcs = directed(edges).withColumn("part", part_of(F.col("src"), min(parts, n_all), partitioner, seed, turn, (seen["lo"], seen["hi"])))
+        if parts < n_all:
             fed = arcs.select("part", "src", "dst", key_part(F.col("key")).alias("w"), "eid")
-            grown = materialize(fed.groupBy("part").applyInPandas(grow_partition(stop, hook_mature), GROWN), "grown")
-        else:  # every neighbour is foreign: nothing grows
-            grown = state.spark.createDataFrame([], GROWN)
-        stats = {r["kind"]: r["n"] for r in grown.filter("kind not in ('edge', 'visited')").groupBy("kind").agg(F.sum("n").alias("n")).collect()}
-        visited = grown.filter("kind = 'visited'").select("id")
-        picks = find_min(directed(edges).join(visited.select(F.col("id").alias("src")), "src", "left_anti"))
-        links = grown.filter("kind = 'edge'").select("eid", F.col("id").alias("a"), F.col("other").alias("b")).union(picks.select("eid", F.col("id").alias("a"), F.col("dst").alias("b")))
-        links = materialize(links.dropDuplicates(["eid"]), "links")
-        picked = state.take(links)
-        pick_s = time.perf_counter() - start
-        from .components import components
+            of = lambda kind: F.sum(F.when(F.col("kind") == kind, F.col("n")).otherwise(0))
+            grown, stats = materialize_counted(fed.groupBy("part").applyInPandas(grow_partition(stop, hook_mature), GROWN), "grown", **{k: of(k) for k in COUNTERS})
+            visited = grown.filter("kind = 'vertex'").select(F.col("id").alias("src"))
+            free = directed(edges).join(visited, "src", "left_anti")
+        else:  # a part for each vertex: every neighbour is foreign, so no tree grows and all vertices pick
+            grown, stats, free = None, dict.fromkeys(COUNTERS, 0), directed(edges)
+        links = find_min(free).select("eid", F.col("id").alias("a"), F.col("dst").alias("b"))
+        if grown is not None:
+            links = grown.filter("kind = 'edge'").select("eid", F.col("id").alias("a"), F.col("other").alias("b")).union(links)
+        links, n_links = counted(links, "links")
+        state.take(links)
+        pick_s = state.lap()
+        if n_links <= LOCAL_PICKS // 10:
+            label, ids, supers = joined_local(links, "a", "b")
+        else:
+            from .components import components
 
-        label = materialize(components(links.select(F.col("a").alias("u"), F.col("b").alias("v"))).select("id", F.col("comp").alias("super")), "label")
-        # vertices of no link this round stay as they are
-        left = edges.select(F.explode(F.array("u", "v")).alias("id")).distinct().join(label, "id", "left").select("id", F.coalesce("super", "id").alias("super"))
-        connect_s = time.perf_counter() - start - pick_s
-        state.note(n, n_all, m, step=f"growth, {parts} parts, {stop}", pick_s=pick_s, connect_s=connect_s, **stats)
-        n_all -= picked
+            found = components(links.select(F.col("a").alias("u"), F.col("b").alias("v"))).select("id", F.col("comp").alias("super"))
+            label, sizes = materialize_counted(found, "label", ids=F.count(F.lit(1)), supers=F.count_if(F.col("id") == F.col("super")))
+            ids, supers = sizes["ids"], sizes["supers"]
+        # every vertex with an edge has a link: it was visited in a tree of two or more, or picks
+        state.note(ids, n_all, m, step=f"growth, {min(parts, n_all)} parts, {stop}" + ("" if grown is not None else ", nothing grows"), pick_s=pick_s, connect_s=state.lap(), **stats)
+        n_all -= ids - supers
         state.joined(label)
-        begin = time.perf_counter()
-        edges = materialize(squeeze_hash(relabel(edges, left)), "edges")
-        state.trace[-1]["compact_s"] = time.perf_counter() - begin
-        if not stats.get("visited"):
+        edges, seen = materialize_counted(squeeze_hash(relabel(edges, label)), "edges", **shape)
+        state.trace[-1]["compact_s"] = state.lap()
+        if not stats["visited"]:
             turn += 1
             partitioner = "auto" if partitioner == "block" else partitioner
+    return state.result()
 
 
 def growth_stats(result: ForestResult) -> list[dict]:

@@ -2,11 +2,13 @@
 
 from __future__ import annotations
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from ..session import materialize
+from ..session import materialize, materialize_counted
 
 #: Picks that may come to the driver to be connected there.
 LOCAL_PICKS = 2_000_000
@@ -49,24 +51,50 @@ def connect_jump(picks: DataFrame, most_rounds: int = 64) -> DataFrame:
     raise RuntimeError(f"paths did not settle in {most_rounds} rounds")
 
 
-def connect_local(picks: DataFrame, limit: int = LOCAL_PICKS) -> DataFrame:
-    """The same by union-find on the driver, for a checked number of picks."""
-    import pandas as pd
+def least_labels(a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Ids that links (a, b) name, ascending, and the least id that each is joined with."""
+    ids, ends = np.unique(np.concatenate([a, b]), return_inverse=True)
+    x, y = ends[: len(a)], ends[len(a) :]
+    label = np.arange(len(ids))
+    while len(x):
+        low = np.minimum(label[x], label[y])
+        np.minimum.at(label, label[x], low)
+        np.minimum.at(label, label[y], low)
+        while True:
+            after = label[label]
+            if (after == label).all():
+                break
+            label = after
+        apart = label[x] != label[y]
+        x, y = x[apart], y[apart]
+    return ids, ids[label] if len(ids) else ids
 
-    from ..baselines.solvers import UnionFind
 
+def connect_local(picks: DataFrame, limit: int = LOCAL_PICKS) -> DataFrame:
+    """The same on the driver, for a checked number of picks."""
     n = picks.count()
     if n > limit:
         raise ValueError(f"{n} picks are more than {limit}; use strategy='jump'")
-    got = picks.select("id", "dst").toPandas()
-    ids = pd.unique(pd.concat([got["id"], got["dst"]], ignore_index=True))
-    ids.sort()
-    place = {x: i for i, x in enumerate(ids.tolist())}
-    sets = UnionFind(len(ids))
-    for a, b in zip(got["id"].tolist(), got["dst"].tolist(), strict=True):
-        sets.join(place[a], place[b])
-    frame = pd.DataFrame({"id": ids, "super": [int(ids[sets.find(i)]) for i in range(len(ids))]})
-    return picks.sparkSession.createDataFrame(frame, "id long, super long")
+    return joined_local(picks, "id", "dst")[0]
+
+
+def joined_local(links: DataFrame, a: str, b: str) -> tuple[DataFrame, int, int]:
+    """id, super of a checked number of links, and how many ids and supers there are."""
+    got = links.select(a, b).toArrow()
+    ids, supers = least_labels(*(got.column(c).to_numpy() for c in (a, b)))
+    frame = pa.table({"id": pa.array(ids, pa.int64()), "super": pa.array(supers, pa.int64())})
+    return links.sparkSession.createDataFrame(frame, "id long, super long"), len(ids), len(np.unique(supers))
+
+
+def joined(links: DataFrame, n: int, a: str, b: str, strategy: str = "auto", local_limit: int = LOCAL_PICKS) -> tuple[DataFrame, int]:
+    """id, super of n links that are picks (a, the picking id, is unique), and how many components they join to, at the driver below a tenth of local_limit."""
+    if strategy == "local" or strategy == "auto" and n <= local_limit // 10:
+        if n > local_limit:
+            raise ValueError(f"{n} picks are more than {local_limit}; use strategy='jump'")
+        label, _, supers = joined_local(links, a, b)
+        return label, supers
+    label, seen = materialize_counted(connect_jump(links.select(F.col(a).alias("id"), F.col(b).alias("dst"))), "label", supers=F.count_if(F.col("id") == F.col("super")))
+    return label, seen["supers"]
 
 
 def relabel(edges: DataFrame, label: DataFrame) -> DataFrame:
@@ -103,10 +131,17 @@ def relabel_dense(label: DataFrame) -> DataFrame:
 
 
 def append_members(lookup: DataFrame) -> DataFrame:
-    """super, members: the ids of each, ascending. Where one super may own very many, chunk by id first."""
+    """super, members: the ids of each, ascending."""
     return lookup.groupBy("super").agg(F.sort_array(F.collect_list("id")).alias("members"))
 
 
+def append_members_chunked(lookup: DataFrame, chunk: int = 100_000) -> DataFrame:
+    """super, piece, members: the same in arrays of about chunk ids at most, by hash of the id, so that no row grows with a super."""
+    pieces = lookup.groupBy("super").agg(F.ceil(F.count("*") / chunk).cast("int").alias("pieces"))
+    placed = lookup.join(pieces, "super").withColumn("piece", F.pmod(F.xxhash64("id"), F.col("pieces")).cast("int"))
+    return placed.groupBy("super", "piece").agg(F.sort_array(F.collect_list("id")).alias("members"))
+
+
 def relabelled_components(component: DataFrame, label: DataFrame) -> DataFrame:
     """component (id, comp) after label (id, super) has joined comps; comps without a label are finished."""
     to = label.select(F.col("id").alias("old"), "super")

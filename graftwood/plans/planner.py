@@ -4,20 +4,16 @@ from __future__ import annotations
 
 from dataclasses import dataclass
 
-from ..operators.forests import BASE_M, BASE_N, Rounds, finish_base, keyed, msf_edge_list, msf_lookup
+from ..operators.forests import BASE_M, BASE_N, LOOKUP_BYTES, LOOKUP_ROW, Rounds, counted, edge_list_round, finish_base, keyed, lookup_rounds, msf_edge_list, msf_lookup, vertices_of
 from ..operators.growth import msf_growth
 from ..schema import ForestResult, Graph
 
-#: Bytes of one vertex in a lookup that is broadcast.
-LOOKUP_ROW = 16
-
-
 @dataclass(frozen=True)
 class Limits:
     base_n: int = BASE_N
     base_m: int = BASE_M
     #: Bytes that may be broadcast.
-    broadcast: int = 320 << 20
+    broadcast: int = LOOKUP_BYTES
     #: Blocks a side for pruning by the cycle property.
     blocks: int = 4
 
@@ -36,25 +32,32 @@ def plan_round(n: int, m: int, n_stored: int, first: bool, limits: Limits = Limi
 
 
 def msf_auto(g: Graph, limits: Limits = Limits()) -> ForestResult:
-    """The planner's choice for a whole graph; the choice stands in the trace."""
-    from ..baselines.pruning import msf_local_filter
+    """Rounds of which each takes the step that its sizes call for; the choices stand in the trace.
+
+    Pruning comes first or never, the lookup serves all rounds from where it is taken, over the arcs that are left by then, and the base ends the run.
+    """
+    from ..baselines.pruning import blocks_for, filter_local
 
-    n, m = g.vertices.count(), g.edges.count()
-    plan = plan_round(n, m, n, True, limits)
-    if plan == "done":
-        return Rounds(g).result()
-    if plan == "base":
-        state = Rounds(g)
-        state.note(n, n, m, step="base")
-        finish_base(state, keyed(g))
-        result = state.result()
-    elif plan == "prune":
-        result = msf_local_filter(g, limits.blocks, base_n=limits.base_n, base_m=limits.base_m)
-    elif plan == "lookup":
-        result = msf_lookup(g, lookup_cap=limits.broadcast // LOOKUP_ROW)
-    else:
-        result = msf_edge_list(g, base_n=limits.base_n, base_m=limits.base_m)
-    result.trace.insert(0, {"iteration": 0, "step": f"plan: {plan}", "n": n, "m": m})
+    state, n_all = Rounds(g), g.vertices.count()
+    edges, m = counted(keyed(g), "edges")
+    n, first, choices = n_all, True, []
+    while (plan := plan_round(n, m, n, first, limits)) != "done":
+        choices.append({"iteration": 0, "step": f"plan: {plan}", "n": n, "m": m})
+        if plan == "base":
+            state.note(n, n_all, m, step="base")
+            finish_base(state, edges)
+            break
+        if plan == "prune":
+            edges, m = counted(filter_local(edges, blocks_for(m, limits.blocks)), "edges")
+        elif plan == "lookup":
+            lookup_rounds(state, edges, vertices_of(edges), n_all, "broadcast", "chunked", 0.5, "auto")
+            break
+        else:
+            edges, m, n_all = edge_list_round(state, edges, m, n_all, "hash", "auto")
+            n = n_all
+        first = False
+    result = state.result()
+    result.trace[:0] = choices
     return result
 
 

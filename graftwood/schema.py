@@ -5,6 +5,7 @@ from __future__ import annotations
 from dataclasses import dataclass, field
 
 from pyspark.sql import Column, DataFrame
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from .session import materialize
@@ -59,21 +60,22 @@ def order_key(edges: DataFrame, mode: str = "packed") -> DataFrame:
     raise ValueError(mode)
 
 
+#: Range parts up to which their first places are broadcast to the rows.
+PARTS_HELD = 100_000
+
+
 def prefix_positions(df: DataFrame, order: list[str], name: str) -> DataFrame:
-    """df with the place of each row in order, from 0: range parts, their counts summed on the driver (one number a part), then rows within."""
+    """df with the place of each row in order, from 0: range parts, the running sum of their counts, then rows within."""
     parts = max(1, int(df.sparkSession.conf.get("spark.sql.shuffle.partitions")))
     sorted_ = materialize(df.repartitionByRange(parts, *order).sortWithinPartitions(*order).withColumn("_at", F.monotonically_increasing_id()), "sorted")
     part = F.shiftright("_at", 33)
-    counts = sorted_.groupBy(part.alias("p")).agg(F.count("*").alias("n")).orderBy("p").collect()
-    before, total = {}, 0
-    for r in counts:
-        before[r["p"]] = total
-        total += r["n"]
-    if not before:
-        return sorted_.select(*df.columns, F.lit(0).cast("long").alias(name))
-    starts = F.create_map(*[F.lit(x).cast("long") for kv in before.items() for x in kv])
-    place = F.element_at(starts, part.cast("long")) + F.col("_at").bitwiseAND(F.lit((1 << 33) - 1))
-    return sorted_.select(*df.columns, place.alias(name))
+    counts = sorted_.groupBy(part.alias("_part")).agg(F.count("*").alias("n"))
+    # one row a part
+    before = F.coalesce(F.sum("n").over(W.orderBy("_part").rowsBetween(W.unboundedPreceding, -1)), F.lit(0).cast("long"))
+    starts = counts.select("_part", before.alias("_start"))
+    starts = F.broadcast(starts) if parts <= PARTS_HELD else starts
+    place = F.col("_start") + F.col("_at").bitwiseAND(F.lit((1 << 33) - 1))
+    return sorted_.withColumn("_part", part).join(starts, "_part").select(*df.columns, place.alias(name))
 
 
 def as_graph(df: DataFrame, src: str = "u", dst: str = "v", weight: str = "w", vertices: DataFrame | None = None, weight_scale: int | None = None) -> Graph:

@@ -11,7 +11,7 @@ import uuid
 import zipfile
 from pathlib import Path
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, Observation, SparkSession
 
 _shipped: set[str] = set()
 
@@ -35,7 +35,7 @@ def ship_package(spark: SparkSession) -> None:
 
 
 def scratch_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share. A local one is made only where the session names none."""
+    """The folder that driver and executors share. A local one is made only where the session names none and runs in this one process."""
     named = spark.conf.get("spark.checkpoint.dir", None)
     if named:
         return named.rstrip("/")
@@ -43,6 +43,8 @@ def scratch_dir(spark: SparkSession) -> str:
     held = sc._jsc.sc().getCheckpointDir()
     if held.isDefined():
         return held.get().rstrip("/")
+    if not sc.master.startswith("local") or sc.master.startswith("local-cluster"):
+        raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
     folder = "file://" + tempfile.mkdtemp(prefix="graftwood-shared-")
     sc.setCheckpointDir(folder)
     return sc._jsc.sc().getCheckpointDir().get().rstrip("/")
@@ -64,5 +66,12 @@ def materialize(df: DataFrame, what: str = "step") -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def materialize_counted(df: DataFrame, what: str, **measures: Column) -> tuple[DataFrame, dict]:
+    """materialize, and measures (aggregates) of the rows, taken by the job that writes them."""
+    seen = Observation()
+    out = materialize(df.observe(seen, *[c.alias(k) for k, c in measures.items()]), what)
+    return out, dict(seen.get)
+
+
 def shuffle_width(spark: SparkSession) -> int:
     return max(1, int(spark.conf.get("spark.sql.shuffle.partitions")))

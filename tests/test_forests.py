@@ -195,7 +195,7 @@ def test_components(spark):
 
 
 def test_planner_and_costs():
-    small = Limits(base_n=10, base_m=10, broadcast=1000, blocks=2)
+    small = Limits(base_n=10, base_m=10, broadcast=2500, blocks=2)
     assert [plan_round(*x, small) for x in ((5, 0, 5, True), (5, 5, 5, True), (50, 500, 50, True), (50, 500, 50, False), (5000, 9000, 5000, True))] == ["done", "base", "prune", "lookup", "edge list"]
     for n, k, p in itertools.product((10**4, 10**6), (4, 10, 20), (1, 8)):
         m = n * k
