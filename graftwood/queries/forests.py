@@ -11,9 +11,9 @@ from ..operators import applications as apps
 from ..operators import forests as ops
 from ..operators import rounds
 from ..operators.components import components
-from ..operators.growth import msf_growth
+from ..operators.growth import growth_stats, msf_growth
 from ..plans.planner import Limits, msf_auto
-from ..schema import directed, key_part, prefix_positions
+from ..schema import as_graph, directed, key_part, prefix_positions
 from ..sources import generated as gen
 from ..sources import tables
 from . import kruskal_sql
@@ -22,78 +22,87 @@ from .registry import query
 METHODS = {
     "el_hash": ("part_supplier", lambda g: ops.msf_edge_list(g, "hash", base_n=0)),
     "el_sort": ("cust_supplier", lambda g: ops.msf_edge_list(g, "sort", base_n=0)),
-    "el_jump": ("order_part_small", lambda g: ops.msf_edge_list(g, base_n=0, connect_by="jump")),
+    "el_jump": ("order_part", lambda g: ops.msf_edge_list(g, base_n=0, connect_by="jump")),
     "el_base": ("copurchase", lambda g: ops.msf_edge_list(g)),
-    "el_struct_key": ("nation_region", lambda g: ops.msf_edge_list(g, base_n=0, key="struct")),
+    "el_struct_key": ("order_part", lambda g: ops.msf_edge_list(g, base_n=0, key="struct")),
     "el_rank_key": ("conversation_chain", lambda g: ops.msf_edge_list(g, base_n=0, key="rank")),
-    "adjacency": ("order_part_small", ops.msf_adjacency),
-    "buffers": ("order_part_small", ops.msf_adjacency_buffers),
+    "adjacency": ("order_part", ops.msf_adjacency),
+    "buffers": ("order_part", ops.msf_adjacency_buffers),
     "lookup": ("part_supplier", ops.msf_lookup),
-    "lookup_shuffle": ("order_part_small", lambda g: ops.msf_lookup(g, "shuffle", purge_ratio=None)),
-    "lookup_linked": ("nation_region", lambda g: ops.msf_lookup(g, physical="linked")),
-    "growth_p1": ("order_part_small", lambda g: msf_growth(g, p=1, base_n=0)),
-    "growth_p4": ("order_part_small", lambda g: msf_growth(g, p=4, base_n=0)),
-    "growth_p4_lightest": ("order_part_small", lambda g: msf_growth(g, p=4, base_n=0, stop="lightest-foreign", hook_mature=True)),
+    "lookup_shuffle": ("order_part", lambda g: ops.msf_lookup(g, "shuffle", purge_ratio=None)),
+    "lookup_purged": ("copurchase", lambda g: ops.msf_lookup(g, purge_ratio=0.2)),
+    "lookup_linked": ("order_part", lambda g: ops.msf_lookup(g, physical="linked")),
+    "growth_p1": ("order_part", lambda g: msf_growth(g, p=1, base_n=0)),
+    "growth_p4": ("order_part", lambda g: msf_growth(g, p=4, base_n=0)),
+    "growth_p4_lightest": ("order_part", lambda g: msf_growth(g, p=4, base_n=0, stop="lightest-foreign", hook_mature=True)),
     "growth_pn": ("conversation_chain", lambda g: msf_growth(g, p=1 << 40, base_n=0)),
-    "growth_hash": ("order_part_small", lambda g: msf_growth(g, p=8, base_n=100, partitioner="hash")),
-    "prim": ("order_part_small", lambda g: pruning.msf_single(g, "prim")),
-    "kruskal": ("order_part_small", lambda g: pruning.msf_single(g, "kruskal")),
-    "contraction_seq": ("order_part_small", lambda g: pruning.msf_single(g, "contraction")),
-    "dense": ("nation_region", pruning.msf_dense),
-    "dense_orders": ("order_part_small", pruning.msf_dense),
-    "jump_balanced": ("nation_region", lambda g: ops.msf_edge_list(g, base_n=0, connect_by="jump")),
-    "sample_filter": ("order_part_small", pruning.msf_sample_filter),
-    "local_filter": ("order_part_small", pruning.msf_local_filter),
+    "growth_hash": ("order_part", lambda g: msf_growth(g, p=8, base_n=100, partitioner="hash")),
+    "growth_balanced": ("copurchase", lambda g: msf_growth(g, base_n=0, arcs_a_part=10_000)),
+    "prim": ("order_part", lambda g: pruning.msf_single(g, "prim")),
+    "kruskal": ("order_part", lambda g: pruning.msf_single(g, "kruskal")),
+    "contraction_seq": ("order_part", lambda g: pruning.msf_single(g, "contraction")),
+    "dense": ("copurchase", pruning.msf_dense),
+    "jump_balanced": ("part_supplier", lambda g: ops.msf_edge_list(g, base_n=0, connect_by="jump")),
+    "sample_filter": ("order_part", pruning.msf_sample_filter),
+    "local_filter": ("order_part", pruning.msf_local_filter),
     "auto": ("cust_supplier", msf_auto),
-    "auto_lookup": ("nation_region", lambda g: msf_auto(g, Limits(base_n=0, blocks=1 << 20))),
+    "auto_lookup": ("order_part", lambda g: msf_auto(g, Limits(base_n=0, blocks=1 << 20))),
+    "auto_rounds": ("copurchase", lambda g: msf_auto(g, Limits(base_n=100, broadcast=40_000))),
 }
 
 
 def forest_query(name: str, graph: str, method) -> None:
-    query(f"msf_{name}", kruskal_sql.forest(tables.GRAPHS[graph][1]))(lambda spark, d: method(tables.graph(spark, d, graph)).forest)
+    query(f"msf_{name}", kruskal_sql.forest_by_rounds(tables.GRAPHS[graph][1]))(lambda spark, d: method(tables.graph(spark, d, graph)).forest)
 
 
 for _name, (_graph, _method) in METHODS.items():
     forest_query(_name, _graph, _method)
 
-#: Slices that the SQL of recursive queries can bear, and the graph that each is cut from.
-WHOLE = {"order_part_small": "order_part", "order_part_slice": "order_part"}
+FAMILY_METHODS = {
+    "mesh2d": ops.msf_adjacency_buffers, "mesh60": ops.msf_adjacency, "cube40": ops.msf_adjacency_buffers,
+    "random4": ops.msf_lookup, "random6": ops.msf_lookup, "random10": lambda g: ops.msf_edge_list(g, base_n=0), "random20": pruning.msf_local_filter,
+    **{f"str{i}": lambda g: msf_growth(g, p=4, base_n=0) for i in range(4)},
+    "stall_cycles": lambda g: msf_growth(g, p=20, base_n=0), "six_vertices": lambda g: ops.msf_edge_list(g, base_n=0), "dense_pairs": pruning.msf_dense,
+}
 
 
-def whole_forest_query(name: str, graph: str, method) -> None:
-    """A method on the whole graph: without SQL, which takes a row of all labels an edge."""
-    query(f"msf_{name}_whole")(lambda spark, d: method(tables.graph(spark, d, graph)).forest)
+def family_query(name: str, family: gen.Sized, method) -> None:
+    sql = family.edges_sql()
+    # a structured graph is a tree, so all of it is its forest
+    tree = f"select (row_number() over (order by u, v) - 1)::bigint as eid, u, v, w from ({sql})"
+    query(f"msf_{name}", tree if name.startswith("str") else kruskal_sql.forest_by_rounds(sql))(lambda spark, d: method(family.graph(spark, d)).forest)
+    query(f"graph_{name}", sql)(lambda spark, d: family.edges(spark, d))
 
 
-for _name, (_graph, _method) in METHODS.items():
-    if _graph in WHOLE:
-        whole_forest_query(_name, WHOLE[_graph], (lambda g: pruning.msf_dense(g, most=1 << 40)) if _name == "dense_orders" else _method)
-
-FAMILIES = {
-    "mesh2d": (gen.mesh2d(30), ops.msf_adjacency_buffers),
-    "mesh60": (gen.mesh60(30), ops.msf_adjacency),
-    "cube40": (gen.cube40(10), ops.msf_adjacency_buffers),
-    "random4": (gen.random_m(1000, 4000), ops.msf_lookup),
-    "random6": (gen.random_m(1000, 6000), ops.msf_lookup),
-    "random10": (gen.random_m(1000, 10_000), lambda g: ops.msf_edge_list(g, base_n=0)),
-    "random20": (gen.random_m(1000, 20_000), pruning.msf_local_filter),
-    "str0": (gen.str0(1024), lambda g: msf_growth(g, p=4, base_n=0)),
-    "str1": (gen.str1(256), lambda g: msf_growth(g, p=4, base_n=0)),
-    "str2": (gen.str2(1024), lambda g: msf_growth(g, p=4, base_n=0)),
-    "str3": (gen.str3(256), lambda g: msf_growth(g, p=4, base_n=0)),
-    "stall_cycles": (gen.stall_cycles(140, 7), lambda g: msf_growth(g, p=20, base_n=0)),
-    "six_vertices": (gen.six_vertices(), lambda g: ops.msf_edge_list(g, base_n=0)),
-    "dense_pairs": (gen.dense(100, 2000), pruning.msf_dense),
-}
+for _name, _method in FAMILY_METHODS.items():
+    family_query(_name, gen.FAMILIES[_name], _method)
+
+PRICED = f"""
+with m as ({gen.FAMILIES["mesh2d"].edges_sql()})
+select u, v, abs(round(a.o_totalprice * 100)::bigint - round(b.o_totalprice * 100)::bigint) as w from m join orders a on a.o_orderkey = u join orders b on b.o_orderkey = v"""
+
+
+def priced_mesh(spark, d):
+    """The mesh with weights of the data: the cents between two orders' prices."""
+    price = tables.load(spark, d, "orders").select("o_orderkey", tables.cents("o_totalprice").alias("price"))
+    ends = [price.select(F.col("o_orderkey").alias(x), F.col("price").alias(f"p{x}")) for x in ("u", "v")]
+    return gen.FAMILIES["mesh2d"].edges(spark, d).join(ends[0], "u").join(ends[1], "v").select("u", "v", F.abs(F.col("pu") - F.col("pv")).alias("w"))
+
 
+query("graph_mesh2d_priced", PRICED)(priced_mesh)
+query("msf_mesh2d_priced", kruskal_sql.forest_by_rounds(PRICED))(lambda spark, d: msf_growth(as_graph(priced_mesh(spark, d)), p=4, base_n=0, stop="lightest-foreign", hook_mature=True).forest)
 
-def family_query(name: str, family: gen.Family, method) -> None:
-    query(f"msf_{name}", kruskal_sql.forest(gen.edges_sql(family)))(lambda spark, d: method(gen.build(spark, d, family)).forest)
-    query(f"graph_{name}", gen.edges_sql(family))(lambda spark, d: gen.edges_of(spark, gen.id_frame(spark, d, family), family))
+SWEEP = (1, 2, 4, 8)
 
 
-for _name, (_family, _method) in FAMILIES.items():
-    family_query(_name, _family, _method)
+@query("sweep_workers", kruskal_sql.unrolled(gen.FAMILIES["mesh2d"].edges_sql()) + f"select p::int as p, count(*)::bigint as n_edges, sum(w)::bigint as weight from named join taken using (eid), (values {', '.join(f'({p})' for p in SWEEP)}) x(p) group by p")
+def sweep_workers(spark, d):
+    """The mesh grown by 1 to 8 workers: the same forest. Seconds are in `bench.py --detail`."""
+    g, out = gen.FAMILIES["mesh2d"].graph(spark, d), None
+    for p in SWEEP:
+        forest = msf_growth(g, p=p, base_n=0).forest.agg(F.count("*").alias("n_edges"), F.sum("w").alias("weight")).select(F.lit(p).alias("p"), "n_edges", "weight")
+        out = forest if out is None else out.unionByName(forest)
+    return out
 
 
 def graph_query(name: str) -> None:
@@ -106,7 +115,7 @@ for _name in tables.GRAPHS:
 
 query("msf_events", """
 select (row_number() over (order by u, v) - 1)::bigint as eid, u, v, w from (""" + tables.GRAPHS["event_chain"][1] + ")")(lambda spark, d: ops.msf_edge_list(tables.graph(spark, d, "event_chain"), base_n=0).forest)
-query("msf_geo6_total", kruskal_sql.FOREST.format(graph=tables.GRAPHS["geo6"][1]) + "select count(*)::bigint as n_edges, round(sum(w), 6) as weight from named join taken using (r)")(
+query("msf_geo6_total", kruskal_sql.unrolled(tables.GRAPHS["geo6"][1]) + "select count(*)::bigint as n_edges, round(sum(w), 6) as weight from named join taken using (eid)")(
     lambda spark, d: ops.msf_edge_list(tables.graph(spark, d, "geo6"), base_n=0, key="rank").forest.agg(F.count("*").alias("n_edges"), F.round(F.sum("w"), 6).alias("weight")))
 
 # steps of one round
@@ -120,9 +129,8 @@ walk(id, cur) as (select id, ptr from ptr union select walk.id, ptr.ptr from wal
 label as (select id, min(id) over (partition by cur) as super from walk where cur in (select id from ptr where ptr = id)),
 apart as (select eid, least(a.super, b.super) as u, greatest(a.super, b.super) as v, w from e join label a on a.id = e.u join label b on b.id = e.v where a.super <> b.super),
 kept as (select eid, u, v, w from (select *, row_number() over (partition by u, v order by w, eid) as r from apart) where r = 1)
-""".format(graph=tables.GRAPHS["order_part_slice"][1])
-STEP_GRAPH = "order_part_slice"
-USE_GRAPH = "order_part_small"
+""".format(graph=tables.GRAPHS["order_part"][1])
+STEP_GRAPH = USE_GRAPH = "order_part"
 
 
 def first_picks(spark, d, graph):
@@ -131,11 +139,8 @@ def first_picks(spark, d, graph):
 
 
 def step(name: str, sql: str):
-    """A query on the slice, and one on the graph it is cut from, as name_whole."""
-
     def put(f):
         query(name, sql)(lambda spark, d: f(spark, d, STEP_GRAPH))
-        query(f"{name}_whole", sql.replace(tables.GRAPHS[STEP_GRAPH][1], tables.GRAPHS[WHOLE[STEP_GRAPH]][1]))(lambda spark, d: f(spark, d, WHOLE[STEP_GRAPH]))
         return f
 
     return put
@@ -199,7 +204,7 @@ def step_buffers_compact(spark, d, graph):
     return flat.agg(F.count("*").alias("n"), F.sum(key_part(F.col("x.key"))).alias("w"), F.sum("x.eid").alias("eids"))
 
 
-@step("step_sort_adjacency", "select u as id, string_agg(v::varchar, ',' order by v) as nbrs from (" + tables.GRAPHS["order_part_slice"][1] + ") group by u")
+@step("step_sort_adjacency", "select u as id, string_agg(v::varchar, ',' order by v) as nbrs from (" + tables.GRAPHS["order_part"][1] + ") group by u")
 def step_sort_adjacency(spark, d, graph):
     rows = tables.graph(spark, d, graph).edges.groupBy(F.col("u").alias("id")).agg(F.collect_list("v").alias("nbrs"))
     return ops.sort_adjacency(rows, short=4).select("id", F.array_join("nbrs", ",").alias("nbrs"))
@@ -238,7 +243,7 @@ def all_components(spark, d):
 CHAINS = "with v as (select distinct n_regionkey * 2 + 1 as comp_key, n_nationkey * 2 as id, n_nationkey::bigint as w from nation)"
 
 
-@query("forest_summary", kruskal_sql.totals(tables.GRAPHS["cust_supplier"][1]))
+@query("forest_summary", kruskal_sql.unrolled(tables.GRAPHS["cust_supplier"][1]) + "select count(*)::bigint as n_edges, coalesce(sum(w), 0)::bigint as weight from named join taken using (eid)")
 def forest_summary(spark, d):
     return ops.msf_edge_list(tables.graph(spark, d, "cust_supplier")).forest.agg(F.count("*").alias("n_edges"), F.coalesce(F.sum("w"), F.lit(0)).alias("weight"))
 
@@ -274,66 +279,107 @@ def cost_table(spark, d):
     return spark.createDataFrame(cost.table(), "method string, n long, m long, p int, accesses long, time long")
 
 
-@query("shrink_table")
+SHRINK = ("iteration", "n_live", "two_m", "decrease", "pct_dec", "density")
+
+
+@query("shrink_table", kruskal_sql.shrink(gen.FAMILIES["shrink"].edges_sql()))
 def shrink_table(spark, d):
-    return traces.shrink_table(spark, ops.msf_edge_list(gen.build(spark, d, gen.random_m(1000, 3000)), base_n=0).trace)
+    """Rounds of the random graph of 10,000 vertices and 30,024 edges."""
+    return traces.shrink_table(spark, ops.msf_edge_list(gen.FAMILIES["shrink"].graph(spark, d), base_n=0).trace).select(*SHRINK)
+
+
+SHRUNK = ("mesh2d", "random6", "str0", "str2", "cube40")
 
 
-@query("shrink_all_families")
+@query("shrink_all_families", " union all ".join(f"select *, '{name}' as family from ({kruskal_sql.shrink(gen.FAMILIES[name].edges_sql())})" for name in SHRUNK))
 def shrink_all_families(spark, d):
     out = None
-    for name in ("mesh2d", "random6", "str0", "str2", "cube40"):
-        rows = traces.shrink_table(spark, ops.msf_edge_list(gen.build(spark, d, FAMILIES[name][0]), base_n=0).trace).withColumn("family", F.lit(name))
+    for name in SHRUNK:
+        rows = traces.shrink_table(spark, ops.msf_edge_list(gen.FAMILIES[name].graph(spark, d), base_n=0).trace).select(*SHRINK).withColumn("family", F.lit(name))
         out = rows if out is None else out.unionByName(rows)
     return out
 
 
+STRUCTURES = {"edge list": lambda g: ops.msf_edge_list(g, base_n=0), "arrays": ops.msf_adjacency, "buffers": ops.msf_adjacency_buffers, "lookup": ops.msf_lookup}
+DENSITIES = {k: gen.Sized(lambda n, k=k: gen.random_m(n, gen.scaled(n, k)), lambda c: c // 10, "{c} // 10") for k in (4, 6, 10)}
+
+
+def breakdown(spark, d) -> list[tuple]:
+    """method, edges a vertex, trace of each structure at three densities."""
+    graphs = {k: f.graph(spark, d) for k, f in DENSITIES.items()}
+    return [(name, k, f(g).trace) for k, g in graphs.items() for name, f in STRUCTURES.items()]
+
+
 @query("step_breakdown")
 def step_breakdown(spark, d):
-    """Seconds in pick, connect and compact of four structures at two densities."""
-    rows = []
-    for m in (2000, 5000):
-        g = gen.build(spark, d, gen.random_m(500, m))
-        for name, f in (("edge list", lambda g: ops.msf_edge_list(g, base_n=0)), ("arrays", ops.msf_adjacency), ("buffers", ops.msf_adjacency_buffers), ("lookup", ops.msf_lookup)):
-            t = traces.step_times(f(g).trace)
-            rows.append((name, m, t["pick"], t["connect"], t["compact"]))
-    return spark.createDataFrame(rows, "method string, m long, pick double, connect double, compact double")
+    """Seconds in pick, connect and compact of four structures at three densities."""
+    rows = [(name, k, *(float(traces.step_times(t)[x]) for x in ("pick", "connect", "compact"))) for name, k, t in breakdown(spark, d)]
+    return spark.createDataFrame(rows, "method string, density int, pick double, connect double, compact double")
+
+
+@query("step_rounds", " union all ".join(f"select method, {k}::int as density, rounds, vertices from (select count(*)::bigint as rounds, sum(n_live)::bigint as vertices from ({kruskal_sql.shrink(f.edges_sql())})), (values {', '.join(f'({name!r})' for name in STRUCTURES)}) x(method)" for k, f in DENSITIES.items()))
+def step_rounds(spark, d):
+    """Rounds of the same runs and the vertices that they saw: the same for every structure."""
+    rows = [(name, k, len(t), sum(r["n_live"] for r in t)) for name, k, t in breakdown(spark, d)]
+    return spark.createDataFrame(rows, "method string, density int, rounds long, vertices long")
+
+
+#: Edges that the three programs of one process are given.
+SEQUENTIAL = 2_000_000
 
 
 @query("sequential_ranks")
 def sequential_ranks(spark, d):
-    """Seconds and rank of the three sequential programs on each input."""
+    """Seconds and rank of the three sequential programs on each input: the driver runs them, on graphs of a checked size."""
+    inputs = {name: tables.graph(spark, d, name) for name in ("part_supplier", "order_part", "cust_supplier", "copurchase", "event_chain", "nation_region")}
+    inputs |= {name: gen.FAMILIES[name].graph(spark, d) for name in ("random4", "random6", "mesh2d", "mesh60", "cube40", "str0", "str1", "str2", "str3")}
     rows = []
-    for name in ("order_part", "copurchase", "nation_region"):
-        frame = tables.graph(spark, d, name).edges.toPandas()
-        rows += [(name, s, t) for s, t in best_sequential(frame)[1].items()]
+    for name, g in inputs.items():
+        m = g.edges.count()
+        if m > SEQUENTIAL:
+            raise ValueError(f"{name} has {m} edges, more than {SEQUENTIAL}")
+        rows += [(name, s, t) for s, t in best_sequential(g.edges.toPandas())[1].items()]
     return traces.seq_rank(spark.createDataFrame(rows, "input string, solver string, seconds double"))
 
 
 @query("speedups")
 def speedups(spark, d):
-    """Best sequential seconds over seconds of each method, on one input."""
+    """Best sequential seconds over seconds of each method, on the random graph, the mesh and a structured one."""
     import time
 
-    g = gen.build(spark, d, gen.random_m(1000, 6000))
-    best = min(best_sequential(g.edges.toPandas())[1].values())
     rows = []
-    for name, f in (("edge list", ops.msf_edge_list), ("lookup", ops.msf_lookup), ("growth", lambda g: msf_growth(g, p=8))):
-        start = time.perf_counter()
-        f(g).forest.count()
-        rows.append((name, time.perf_counter() - start))
-    return spark.createDataFrame([(n, s, best, traces.speedup({n: s}, best)[n]) for n, s in rows], "method string, seconds double, best_sequential double, speedup double")
+    for name in ("random6", "mesh2d", "str0"):
+        g = gen.FAMILIES[name].graph(spark, d)
+        best = min(best_sequential(g.edges.toPandas())[1].values())
+        for method, f in (("edge list", ops.msf_edge_list), ("lookup", ops.msf_lookup), ("growth", lambda g: msf_growth(g, p=8))):
+            start = time.perf_counter()
+            f(g).forest.count()
+            seconds = time.perf_counter() - start
+            rows.append((name, method, seconds, best, traces.speedup({method: seconds}, best)[method]))
+    return spark.createDataFrame(rows, "input string, method string, seconds double, best_sequential double, speedup double")
 
 
 @query("growth_counters")
 def growth_counters(spark, d):
-    r = msf_growth(gen.build(spark, d, gen.mesh2d(30)), p=4, base_n=0)
-    return spark.createDataFrame([(t["iteration"], t.get("trees", 0), t.get("matured", 0), t.get("stopped", 0), t.get("visited", 0)) for t in r.trace], "iteration int, trees long, matured long, stopped long, visited long")
+    """Trees, matured and stopped ones and visited vertices of each round on the mesh, by workers."""
+    g = gen.FAMILIES["mesh2d"].graph(spark, d)
+    rows = [(p, *t.values()) for p in SWEEP for t in growth_stats(msf_growth(g, p=p, base_n=0))]
+    return spark.createDataFrame(rows, "p int, iteration int, trees long, matured long, stopped long, visited long")
+
+
+@query("cost_of_a_round", "select 'edge list' as method, true as shuffles, 0::bigint as spill union all select 'lookup', true, 0::bigint")
+def cost_of_a_round(spark, d):
+    """Whether a run writes shuffle files, and what it spills, from the status store; graphs of these sizes spill nothing."""
+    g, rows = tables.graph(spark, d, "part_supplier"), []
+    for name, f in (("edge list", lambda: ops.msf_edge_list(g, base_n=0)), ("lookup", lambda: ops.msf_lookup(g))):
+        seen = traces.spark_cost(spark, f)
+        rows.append((name, seen["shuffle_write"] > 0, seen["spill"]))
+    return spark.createDataFrame(rows, "method string, shuffles boolean, spill long")
 
 
 @query("verify_forest", "select 0::bigint as missing, 0::bigint as cycles, 0::bigint as apart, 0::bigint as lighter")
 def verify_forest(spark, d):
-    g = tables.graph(spark, d, WHOLE[STEP_GRAPH])
+    g = tables.graph(spark, d, STEP_GRAPH)
     return traces.verify_forest(g, ops.msf_edge_list(g))
 
 
@@ -352,35 +398,36 @@ def use_single_linkage(spark, d):
 
 
 def use(name: str, sql: str):
-    """A query on the slice, and one on the graph it is cut from, as name_whole and without SQL."""
-
     def put(f):
         query(name, sql)(lambda spark, d: f(spark, d, USE_GRAPH))
-        query(f"{name}_whole")(lambda spark, d: f(spark, d, WHOLE[USE_GRAPH]))
         return f
 
     return put
 
 
-@use("use_dendrogram", kruskal_sql.FOREST.format(graph=tables.GRAPHS["order_part_small"][1]) + "select (row_number() over (order by w, u, v) - 1)::bigint as step, u, v, w from named join taken using (r)")
+@use("use_dendrogram", kruskal_sql.unrolled(tables.GRAPHS["order_part"][1]) + "select (row_number() over (order by w, u, v) - 1)::bigint as step, u, v, w from named join taken using (eid)")
 def use_dendrogram(spark, d, graph):
     return apps.dendrogram(ops.msf_edge_list(tables.graph(spark, d, graph)))
 
 
-@use("use_max_forest", kruskal_sql.FOREST.format(graph=f"select u, v, -w as w from ({tables.GRAPHS['order_part_small'][1]})") + "select eid, u, v, -w as w from named join taken using (r)")
+@use("use_max_forest", kruskal_sql.unrolled(f"select u, v, -w as w from ({tables.GRAPHS['order_part'][1]})") + "select eid, u, v, -w as w from named join taken using (eid)")
 def use_max_forest(spark, d, graph):
     return apps.max_spanning_forest(tables.graph(spark, d, graph), ops.msf_edge_list).forest
 
 
-@use("use_heaviest_edges", kruskal_sql.FOREST.format(graph=tables.GRAPHS["order_part_small"][1]) + ", top as (select row_number() over (order by w desc, u, v)::int as rank, u, v, w from named join taken using (r)) select * from top where rank <= 10")
+@use("use_heaviest_edges", kruskal_sql.unrolled(tables.GRAPHS["order_part"][1]) + ", top as (select row_number() over (order by w desc, u, v)::int as rank, u, v, w from named join taken using (eid)) select * from top where rank <= 10")
 def use_heaviest_edges(spark, d, graph):
     return apps.heaviest_edges(ops.msf_edge_list(tables.graph(spark, d, graph)), 10)
 
 
-@query("use_forest_diff", "select 'left' as side, 0::bigint as eid limit 0")
+@query("use_forest_diff", kruskal_sql.unrolled(tables.GRAPHS["order_part"][1]) + "select side, n from (select count(*)::bigint as k from taken), lateral (values ('left', k), ('right', k), ('left only', 0), ('right only', 0)) x(side, n)")
 def use_forest_diff(spark, d):
-    g = tables.graph(spark, d, WHOLE[STEP_GRAPH])
-    return apps.forest_diff(ops.msf_edge_list(g, base_n=0).forest, ops.msf_lookup(g).forest)
+    """Sizes of two methods' forests, and of what either has alone."""
+    g = tables.graph(spark, d, USE_GRAPH)
+    a, b = ops.msf_edge_list(g, base_n=0).forest, ops.msf_lookup(g).forest
+    alone = apps.forest_diff(a, b).groupBy().agg(F.count_if(F.col("side") == "left").alias("left only"), F.count_if(F.col("side") == "right").alias("right only")).first()
+    rows = [("left", a.count()), ("right", b.count()), *alone.asDict().items()]
+    return spark.createDataFrame(rows, "side string, n long")
 
 
 @query("use_bottleneck", "select a.n_nationkey::bigint * 2 as u, b.n_nationkey::bigint * 2 as v, greatest(a.n_nationkey, b.n_nationkey)::bigint as heaviest from nation a join nation b on a.n_regionkey = b.n_regionkey and a.n_nationkey < b.n_nationkey")
@@ -394,7 +441,7 @@ def use_bottleneck(spark, d):
 
 @query("use_second_best")
 def use_second_best(spark, d):
-    g = tables.graph(spark, d, WHOLE[STEP_GRAPH])
+    g = tables.graph(spark, d, STEP_GRAPH)
     return apps.second_best(g, ops.msf_edge_list(g))
 
 

@@ -149,16 +149,11 @@ def join_range_band(spark, d):
     return left.join(right, ["cell", "p_size"]).filter("u < v and abs(x - y) <= 0.5").select("u", "v")
 
 
-AS_OF = "select e.event_id, o.o_orderkey as last_order from (select event_id, user_id, ts from events where user_id < 100) e asof left join (select o_custkey, max(o_orderkey) as o_orderkey, o_orderdate::timestamp as at from orders group by o_custkey, o_orderdate) o on e.user_id = o.o_custkey and e.ts >= o.at"
+AS_OF = "select e.event_id, o.o_orderkey as last_order from (select event_id, user_id, ts from events) e asof left join (select o_custkey, max(o_orderkey) as o_orderkey, o_orderdate::timestamp as at from orders group by o_custkey, o_orderdate) o on e.user_id = o.o_custkey and e.ts >= o.at"
 
 
 @query("join_as_of", AS_OF)
 def join_as_of(spark, d):
-    return last_orders(spark, d, load(spark, d, "events").filter("user_id < 100"))
-
-
-@query("join_as_of_whole", AS_OF.replace(" where user_id < 100", ""))
-def join_as_of_whole(spark, d):
     return last_orders(spark, d, load(spark, d, "events"))
 
 

@@ -75,13 +75,8 @@ def stream_interval(spark, d):
     return finished(streams.stream_interval(events(spark, d), events(spark, d), "user_id", delay="400 days"), "append").select("a_id", "b_id")
 
 
-@query("stream_forest", kruskal_sql.FOREST.format(graph=tables.GRAPHS["order_part_slice"][1]) + "select u, v, w from named join taken using (r)")
+@query("stream_forest", kruskal_sql.unrolled(tables.GRAPHS["order_part"][1]) + "select u, v, w from named join taken using (eid)")
 def stream_forest(spark, d):
-    return streamed_forest(spark, tables.order_part_slice(spark, d))
-
-
-@query("stream_forest_whole")
-def stream_forest_whole(spark, d):
     return streamed_forest(spark, tables.order_part(spark, d))
 
 

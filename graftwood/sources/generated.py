@@ -6,7 +6,9 @@ elsewhere w is mixed from the ends.
 
 from __future__ import annotations
 
+from collections.abc import Callable
 from dataclasses import dataclass
+from math import isqrt
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -14,7 +16,7 @@ from pyspark.sql import functions as F
 from ..functions.scalars import mix, mix_sql, weight
 from ..schema import Graph, as_graph
 
-ID_TABLE = {"orders": "o_orderkey", "customer": "c_custkey", "part": "p_partkey", "nation": "n_nationkey", "lineitem": None}
+ID_TABLE = {"orders": "o_orderkey", "customer": "c_custkey", "part": "p_partkey", "nation": "n_nationkey"}
 
 
 def over(a: str, b: str | int) -> str:
@@ -22,99 +24,109 @@ def over(a: str, b: str | int) -> str:
     return f"cast(floor(({a}) / ({b})) as bigint)"
 
 
+#: A number, or SQL that gives one: the size of a family that follows its table.
+Size = int | str
+
+
 @dataclass(frozen=True)
 class Family:
-    n: int
+    n: Size
     pairs: str
     own_weight: bool = False
     #: Percent of pairs that stay.
     keep: int = 100
     #: Only so many stay, the first in mixed order.
-    first: int | None = None
+    first: Size | None = None
     table: str = "orders"
+    #: Draws of ends, in place of pairs.
+    draws: Size | None = None
+
 
+def mesh2d(side: Size, keep: int = 100, table: str = "orders") -> Family:
+    s = f"({side})"
+    return Family(times(side, 2), f"select id as u, id + 1 as v from {{ids}} where id % {s} < {s} - 1 union all select id as u, id + {s} as v from {{ids}} where id < {s} * {s} - {s}", keep=keep, table=table)
 
-def mesh2d(side: int, keep: int = 100, table: str = "orders") -> Family:
-    n = side * side
-    return Family(n, f"select id as u, id + 1 as v from {{ids}} where id % {side} < {side - 1} union all select id as u, id + {side} as v from {{ids}} where id < {n - side}", keep=keep, table=table)
 
+def times(side: Size, power: int) -> Size:
+    return side**power if isinstance(side, int) else " * ".join([f"({side})"] * power)
 
-def mesh60(side: int, table: str = "orders") -> Family:
+
+def mesh60(side: Size, table: str = "orders") -> Family:
     return mesh2d(side, 60, table)
 
 
-def cube40(side: int, keep: int = 40, table: str = "orders") -> Family:
-    n, flat = side**3, side * side
-    return Family(n, f"select id as u, id + 1 as v from {{ids}} where id % {side} < {side - 1} union all select id as u, id + {side} as v from {{ids}} where {over(f'id % {flat}', side)} < {side - 1} union all select id as u, id + {flat} as v from {{ids}} where id < {n - flat}", keep=keep, table=table)
+def cube40(side: Size, keep: int = 40, table: str = "orders") -> Family:
+    s, flat = f"({side})", times(side, 2)
+    return Family(times(side, 3), f"select id as u, id + 1 as v from {{ids}} where id % {s} < {s} - 1 union all select id as u, id + {s} as v from {{ids}} where {over(f'id % ({flat})', s)} < {s} - 1 union all select id as u, id + {flat} as v from {{ids}} where id < {s} * {flat} - {flat}", keep=keep, table=table)
 
 
-def random_m(n: int, m: int, table: str = "orders") -> Family:
+def random_m(n: Size, m: Size, table: str = "orders") -> Family:
     """About 1.2 m draws of ends, of which the first m distinct pairs in mixed order stay."""
-    draws = -(-12 * m // 10) + 50
-    return Family(n, f"draws:{draws}", first=m, table=table)
+    draws = -(-12 * m // 10) + 50 if isinstance(m, int) else f"-((-12 * ({m})) // 10) + 50"
+    return Family(n, "", first=m, table=table, draws=draws)
 
 
-def str0(n: int, table: str = "orders") -> Family:
+def str0(n: Size, table: str = "orders") -> Family:
     """Leaders pair up at every level: id hangs on id less its lowest bit."""
     bit = "(id & (-id))"
     level = f"bit_count({bit} - 1)"
     return Family(n, f"select id - {bit} as u, id as v, cast({level} as bigint) * 1000000000 + {over(f'id - {bit}', f'2 * {bit}')} + 1 as w from {{ids}} where id > 0", True, table=table)
 
 
-def leader_levels(n: int) -> list[tuple[int, int]]:
-    """(stride, group) of each level of a family whose leaders form groups of the root of their number: n = 2 ** 2 ** k."""
-    out, left, stride = [], n, 1
-    while left > 1:
-        group = max(2, round(left**0.5))
-        if group * group != left and left != 2:
-            raise ValueError(f"{n} isn't 2 to a power of 2")
-        out.append((stride, group))
-        stride *= group
-        left //= group
-    return out
+def levels_of(n: Size) -> str:
+    """Rows (level, t, s): leaders stand t apart and form groups of s, the root of their number, until one is left."""
+    if isinstance(n, str):
+        return f"""(with recursive lv(level, t, s, lft) as (
+            select 0, 1::bigint, greatest(2, floor(sqrt({n})))::bigint, ({n})::bigint
+            union all select level + 1, t * s, greatest(2, floor(sqrt(ceil(lft / s))))::bigint, ceil(lft / s)::bigint from lv where ceil(lft / s) > 1) select level, t, s from lv)"""
+    rows, left, stride = [], n, 1
+    while left > 1 or not rows:
+        group = max(2, isqrt(left))
+        rows.append(f"({len(rows)}, {stride}, {group})")
+        left, stride = -(-left // group), stride * group
+    return f"(select col1 as level, cast(col2 as bigint) as t, cast(col3 as bigint) as s from values {', '.join(rows)})"
 
 
-def grouped(n: int, parent: str, table: str) -> Family:
-    parts = []
-    for level, (t, s) in enumerate(leader_levels(n)):
-        j, base = f"({over('id', t)} % {s})", f"({over('id', t * s)} * {t * s})"
-        parts.append(f"select {base} + {parent.format(j=j)} * {t} as u, id as v, cast({level} as bigint) * 1000000000 + {over('id', t)} + 1 as w from {{ids}} where id % {t} = 0 and {j} > 0")
-    return Family(n, " union all ".join(parts), True, table=table)
+def grouped(n: Size, parent: str, table: str) -> Family:
+    j, base = f"({over('id', 't')} % s)", f"({over('id', 't * s')} * t * s)"
+    return Family(n, f"select {base} + {parent.format(j=j)} * t as u, id as v, cast(level as bigint) * 1000000000 + {over('id', 't')} + 1 as w from {{ids}} join {levels_of(n)} lv on id % t = 0 and {j} > 0", True, table=table)
 
 
-def str1(n: int, table: str = "orders") -> Family:
+def str1(n: Size, table: str = "orders") -> Family:
     """Chains of the root of n leaders."""
     return grouped(n, "({j} - 1)", table)
 
 
-def str3(n: int, table: str = "orders") -> Family:
+def str3(n: Size, table: str = "orders") -> Family:
     """Heap-shaped trees of the root of n leaders."""
     return grouped(n, "cast(floor(({j} - 1) / 2) as bigint)", table)
 
 
-def str2(n: int, table: str = "orders") -> Family:
-    """Half of the leaders in one chain, the others in pairs."""
-    parts, left, ids, level = [], n, "id", 0
-    steps: list[int] = []
+def halves_of(n: Size) -> str:
+    """Rows (level, lft, chain, a, b): of lft leaders the first `chain` form one chain, the rest pairs; leader i > 0 of a level is vertex a * i + b."""
+    if isinstance(n, str):
+        chain = "case when lft <= 3 then lft else lft - 2 * (lft // 4) end"
+        return f"""(with recursive lv(level, lft, a, b) as (
+            select 0, ({n})::bigint, 1::bigint, 0::bigint
+            union all select level + 1, 1 + (lft - ({chain})) // 2, 2 * a, a * (({chain}) - 2) + b from lv where 1 + (lft - ({chain})) // 2 > 1) select level, lft, {chain} as chain, a, b from lv)"""
+    rows, left, a, b = [], n, 1, 0
+    while left > 1 or not rows:
+        chain = left if left <= 3 else left - 2 * (left // 4)
+        rows.append(f"({len(rows)}, {left}, {chain}, {a}, {b})")
+        left, a, b = 1 + (left - chain) // 2, 2 * a, a * (chain - 2) + b
+    return f"(select col1 as level, {', '.join(f'cast(col{i} as bigint) as {c}' for i, c in enumerate(('lft', 'chain', 'a', 'b'), 2))} from values {', '.join(rows)})"
 
-    def named(i: str) -> str:
-        for chain in reversed(steps):
-            i = f"(case when ({i}) = 0 then 0 else {chain} + 2 * (({i}) - 1) end)"
-        return i
 
-    while left > 1:
-        chain = left if left <= 3 else left - 2 * (left // 4)
-        hook = f"(id < {chain} or (id - {chain}) % 2 = 1)"
-        parts.append(f"select {named('id - 1')} as u, {named(ids)} as v, cast({level} as bigint) * 1000000000 + id as w from {{ids}} where id > 0 and id < {left} and {hook}")
-        steps.append(chain)
-        left = 1 + (left - chain) // 2
-        level += 1
-    return Family(n, " union all ".join(parts), True, table=table)
+def str2(n: Size, table: str = "orders") -> Family:
+    """Half of the leaders in one chain, the others in pairs."""
+    named = "case when {i} = 0 then 0 else a * ({i}) + b end"
+    return Family(n, f"select {named.format(i='id - 1')} as u, {named.format(i='id')} as v, cast(level as bigint) * 1000000000 + id as w from {{ids}} join {halves_of(n)} lv on id > 0 and id < lft and (id < chain or (id - chain) % 2 = 1)", True, table=table)
 
 
-def stall_cycles(n: int, p: int, table: str = "customer") -> Family:
+def stall_cycles(n: Size, p: int, table: str = "customer") -> Family:
     """Disjoint cycles of p vertices, which perfectly even workers could each block."""
-    return Family(n - n % p, f"select id as u, case when id % {p} = {p - 1} then id - {p - 1} else id + 1 end as v from {{ids}}", table=table)
+    whole = n - n % p if isinstance(n, int) else f"({n}) - ({n}) % {p}"
+    return Family(whole, f"select id as u, case when id % {p} = {p - 1} then id - {p - 1} else id + 1 end as v from {{ids}}", table=table)
 
 
 def six_vertices() -> Family:
@@ -130,26 +142,21 @@ def dense(n: int, m: int, table: str = "customer") -> Family:
 
 
 def id_frame(spark: SparkSession, sf_dir: str, f: Family) -> DataFrame:
-    """The first n ids of the family's table. Row numbers stand in where one table's keys don't reach."""
-    key = ID_TABLE[f.table]
+    """The first n ids of the family's table."""
     rows = spark.read.parquet(f"{sf_dir}/{f.table}.parquet")
-    if key is None:
-        return spark.range(min(f.n, rows.count())).select("id")
-    return rows.select(F.col(key).cast("long").alias("id")).filter(F.col("id") < f.n)
+    return rows.select(F.col(ID_TABLE[f.table]).cast("long").alias("id")).filter(F.col("id") < f.n)
 
 
 def id_sql(f: Family) -> str:
     key = ID_TABLE[f.table]
-    if key is None:
-        return f"(select range as id from range(least({f.n}, (select count(*) from {f.table}))))"
     return f"(select {key}::bigint as id from {f.table} where {key} < {f.n})"
 
 
 def edges_of(spark: SparkSession, ids: DataFrame, f: Family) -> DataFrame:
-    """u, v, w with u < v."""
-    if f.pairs.startswith("draws:"):
+    """u, v, w with u < v. The family's sizes are numbers."""
+    if f.draws is not None:
         i = F.col("id")
-        drawn = spark.range(int(f.pairs[6:])).select((mix(i, i + 1, 1) % f.n).alias("a"), (mix(i, i + 1, 2) % f.n).alias("b"))
+        drawn = spark.range(f.draws).select((mix(i, i + 1, 1) % f.n).alias("a"), (mix(i, i + 1, 2) % f.n).alias("b"))
         rows = drawn.select(F.least("a", "b").alias("u"), F.greatest("a", "b").alias("v")).filter("u <> v").distinct()
         rows = rows.join(ids.select(F.col("id").alias("u")), "u", "left_semi").join(ids.select(F.col("id").alias("v")), "v", "left_semi")
     else:
@@ -165,21 +172,59 @@ def edges_of(spark: SparkSession, ids: DataFrame, f: Family) -> DataFrame:
 
 def edges_sql(f: Family) -> str:
     ids = id_sql(f)
-    if f.pairs.startswith("draws:"):
-        n = int(f.pairs[6:])
+    if f.draws is not None:
         a, b = mix_sql("range", "range + 1", 1), mix_sql("range", "range + 1", 2)
-        pairs = f"select distinct least(a, b) as u, greatest(a, b) as v from (select {a} % {f.n} as a, {b} % {f.n} as b from range({n})) where a <> b"
+        pairs = f"select distinct least(a, b) as u, greatest(a, b) as v from (select {a} % ({f.n}) as a, {b} % ({f.n}) as b from (select unnest(range(({f.draws})::bigint)) as range)) where a <> b"
         pairs = f"select * from ({pairs}) where u in (select id from {ids}) and v in (select id from {ids})"
     else:
         pairs = f.pairs.format(ids=ids)
-    rows = f"select least(u, v)::bigint as u, greatest(u, v)::bigint as v{', w' if f.own_weight else ''} from ({pairs})"
+    rows = f"select least(u, v)::bigint as u, greatest(u, v)::bigint as v{', w::bigint as w' if f.own_weight else ''} from ({pairs})"
     if f.keep < 100:
         rows = f"select * from ({rows}) where {mix_sql('u', 'v', 7)} % 100 < {f.keep}"
     if f.first is not None:
-        rows = f"select u, v from ({rows}) order by {mix_sql('u', 'v', 5)}, u, v limit {f.first}"
+        rows = f"select u, v from (select u, v, row_number() over (order by {mix_sql('u', 'v', 5)}, u, v) as turn from ({rows})) where turn <= {f.first}"
     return rows if f.own_weight else f"select u, v, {mix_sql('u', 'v', 42)}::bigint as w from ({rows})"
 
 
 def build(spark: SparkSession, sf_dir: str, f: Family) -> Graph:
     ids = id_frame(spark, sf_dir, f)
     return as_graph(edges_of(spark, ids, f), vertices=ids)
+
+
+@dataclass(frozen=True)
+class Sized:
+    """A family whose size follows the rows of its table. of: from their number; sql: the same of {c}."""
+
+    make: Callable[..., Family]
+    of: Callable[[int], int] = int
+    sql: str = "{c}"
+    table: str = "orders"
+
+    def family(self, spark: SparkSession, sf_dir: str) -> Family:
+        return self.make(self.of(spark.read.parquet(f"{sf_dir}/{self.table}.parquet").count()))
+
+    def graph(self, spark: SparkSession, sf_dir: str) -> Graph:
+        return build(spark, sf_dir, self.family(spark, sf_dir))
+
+    def edges(self, spark: SparkSession, sf_dir: str) -> DataFrame:
+        f = self.family(spark, sf_dir)
+        return edges_of(spark, id_frame(spark, sf_dir, f), f)
+
+    def edges_sql(self) -> str:
+        return edges_sql(self.make("(select " + self.sql.format(c=f"(select count(*) from {self.table})") + ")"))
+
+
+def scaled(n: Size, k: int) -> Size:
+    return n * k if isinstance(n, int) else f"{n} * {k}"
+
+
+ROOT = {"of": isqrt, "sql": "floor(sqrt({c}))::bigint"}
+FAMILIES = {
+    "mesh2d": Sized(mesh2d, **ROOT), "mesh60": Sized(mesh60, **ROOT), "cube40": Sized(cube40, lambda c: int(c ** (1 / 3) + 1e-9), "floor(cbrt({c}) + 1e-9)::bigint"),
+    **{f"random{k}": Sized(lambda n, k=k: random_m(n, scaled(n, k))) for k in (4, 6, 10, 20)},
+    "str0": Sized(str0), "str1": Sized(str1), "str2": Sized(str2), "str3": Sized(str3),
+    "stall_cycles": Sized(lambda n: stall_cycles(n, 7), table="customer"),
+    "six_vertices": Sized(lambda n: six_vertices(), table="nation"),
+    # fixed by the experiments
+    "dense_pairs": Sized(lambda n: dense(1000, 400_000), table="customer"), "shrink": Sized(lambda n: random_m(10_000, 30_024)),
+}

@@ -33,14 +33,6 @@ def order_part(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bipartite(load(spark, sf_dir, "lineitem"), "l_orderkey", "l_partkey", cents("l_extendedprice"))
 
 
-def order_part_slice(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return bipartite(load(spark, sf_dir, "lineitem").filter("l_orderkey < 1500"), "l_orderkey", "l_partkey", cents("l_extendedprice"))
-
-
-def order_part_small(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return bipartite(load(spark, sf_dir, "lineitem").filter("l_orderkey < 300"), "l_orderkey", "l_partkey", cents("l_extendedprice"))
-
-
 def cust_supplier(spark: SparkSession, sf_dir: str) -> DataFrame:
     lines = load(spark, sf_dir, "lineitem").select("l_orderkey", "l_suppkey", "l_extendedprice")
     orders = load(spark, sf_dir, "orders").select("o_orderkey", "o_custkey")
@@ -124,8 +116,6 @@ PRICE = "round(l_extendedprice * 100)::bigint"
 GRAPHS: dict[str, tuple[Callable[[SparkSession, str], DataFrame], str]] = {
     "part_supplier": (part_supplier, least_pairs(f"select l_partkey * 2 as a, l_suppkey * 2 + 1 as b, {PRICE} as w from lineitem")),
     "order_part": (order_part, least_pairs(f"select l_orderkey * 2 as a, l_partkey * 2 + 1 as b, {PRICE} as w from lineitem")),
-    "order_part_slice": (order_part_slice, least_pairs(f"select l_orderkey * 2 as a, l_partkey * 2 + 1 as b, {PRICE} as w from lineitem where l_orderkey < 1500")),
-    "order_part_small": (order_part_small, least_pairs(f"select l_orderkey * 2 as a, l_partkey * 2 + 1 as b, {PRICE} as w from lineitem where l_orderkey < 300")),
     "cust_supplier": (cust_supplier, least_pairs(f"select o_custkey * 2 as a, l_suppkey * 2 + 1 as b, {PRICE} as w from lineitem join orders on l_orderkey = o_orderkey")),
     "copurchase": (copurchase, least_pairs(f"select l_partkey as a, lead(l_partkey) over (partition by l_orderkey order by l_linenumber, l_partkey, l_extendedprice) as b, {PRICE} as w from lineitem")),
     "event_chain": (event_chain, least_pairs("select event_id as a, lead(event_id) over (partition by user_id order by ts, event_id) as b, round(value * 100)::bigint as w from events")),
