@@ -64,7 +64,7 @@ def shingle_sets(raw: np.ndarray, offsets: np.ndarray, size: int, lower: bool =
                 yield np.unique(mixed[a : b - size + 1])
             elif b > a:
                 few = words[a:b]
-                yield mix((few * powers(size + 1)[: b - a]).sum(dtype=U64, keepdims=True) + U64(b - a) * U64(0xA24BAED4963EE407))
+                yield mix((few * powers(size + 1)[: b - a]).sum(dtype=U64, keepdims=True) + np.asarray([b - a], U64) * U64(0xA24BAED4963EE407))
             else:
                 yield np.zeros(0, U64)
 
@@ -267,4 +267,19 @@ def drop_near_duplicates(documents: DataFrame, size: int = 5, percent: int = 80)
 
 
 def op2_near_duplicates(spark, sf_dir: str) -> DataFrame:
+    """Components of whole documents by 4-word shingles. Null and empty texts link with nothing; repeated ids are one document; an empty table gives no rows."""
     return near_duplicates(spark.read.parquet(f"{sf_dir}/documents.parquet"), size=4, percent=80)
+
+
+#: All pairs that share a shingle, counted.
+SQL = r"""
+with recursive d as (select doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x20\x09-\x0D]+') as w from documents),
+s as materialized (select doc_id, case when len(w) = 0 then [] when len(w) < 4 then [array_to_string(w, ' ')] else list_distinct(list_transform(range(1, len(w) - 2), lambda i: array_to_string(w[i : i + 3], ' '))) end as g from d),
+e as materialized (select doc_id, len(g) as n, unnest(g) as g from s),
+near as materialized (
+  select a.doc_id as u, b.doc_id as v from e a join e b on a.g = b.g and a.doc_id < b.doc_id and 100 * least(a.n, b.n) >= 80 * greatest(a.n, b.n)
+  group by a.doc_id, b.doc_id, a.n, b.n having 100 * count(*) >= 80 * (a.n + b.n - count(*))),
+links as (select u, v from near union all select v, u from near),
+reach(id, other) as (select doc_id, doc_id from s union select reach.id, links.v from reach join links on links.u = reach.other),
+least as (select id, min(other) as comp from reach group by id)
+select doc_id, len(g)::bigint as n_shingles, comp as component_id, doc_id = comp as kept from s join least on id = doc_id"""

@@ -18,6 +18,7 @@ QUERIES = {
 }
 SQL = {
     "op1_pareto_mix": mixing.SQL,
+    "op2_near_duplicates": neardup.SQL,
     "op5_top_k": topk.SQL,
     "op6_substrings": substrings.SQL,
 }
