@@ -1,14 +1,15 @@
 """Byte-level BPE encoding and decoding over overlapping chunks.
 
-A text is cut into chunks that overlap. Each chunk is pre-tokenised on its own, from wherever it happens to begin, so chunks
-can be worked on side by side. Two neighbours are stitched at the first piece boundary that both
+A text is cut into chunks that overlap; a text of one chunk is encoded where it lies, the chunks of longer ones are dealt
+out as rows. Each chunk is pre-tokenised on its own, from wherever it happens to begin, and its pieces are merged by rank, each
+distinct piece once a worker. Then a document's chunks meet in order, and neighbours are stitched at the first piece boundary that both
 have in their overlap: the pattern looks ahead one character and never back, so from a shared boundary on both see
 the same pieces, save those that touch a chunk's end, which are not trusted. Where an overlap has no shared
-boundary (one piece longer than it) the earlier chunk goes on further. The pieces are then merged by rank, each
-distinct piece once a worker, and joined. Decoding concatenates the bytes of the ids.
+boundary (one piece longer than it) the document is encoded from its start, chunk after chunk, by a reach that doubles until boundaries
+meet. Decoding concatenates the bytes of the ids.
 
 Cases: a null or empty text has no ids; a text of any length is worked through whole; rows that repeat a
-doc_id each give a row; a null doc_id stays null; an empty table gives an empty result.
+doc_id each give a row; a null doc_id stays null; an empty table gives an empty result; other columns, whatever their names, aren't read.
 """
 
 from __future__ import annotations
@@ -20,6 +21,7 @@ from collections.abc import Callable, Iterator
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
 
 from ..session import ship_package
 
@@ -27,7 +29,11 @@ from ..session import ship_package
 PIECES_KEPT = 400_000
 
 
-def pieces_by_chunks(text: str, findall: Callable[[str], list[str]], size: int = 1 << 16, overlap: int = 1 << 10) -> list[str]:
+#: Characters of a chunk, and of what it shares with the next.
+CHUNK, OVERLAP = 1 << 16, 1 << 10
+
+
+def pieces_by_chunks(text: str, findall: Callable[[str], list[str]], size: int = CHUNK, overlap: int = OVERLAP) -> list[str]:
     """findall(text), found chunk by chunk. findall: the pieces of a text, which cover it whole."""
     if len(text) <= size:
         return findall(text)
@@ -55,7 +61,7 @@ def pieces_by_chunks(text: str, findall: Callable[[str], list[str]], size: int =
                 pos += len(piece)
             if found is not None:
                 break
-            end += size  # no shared boundary in this overlap: go on further
+            end += end - at  # no shared boundary in this overlap: go on further, twice as far each time
             nxt = end - overlap
         done += mine[:upto]
         at, start = found, found
@@ -90,6 +96,15 @@ class RankEncoder:
             self.known.clear()
         return b"".join(map(self.known.__getitem__, pieces_by_chunks(text, self.findall)))
 
+    def encode_chunk(self, text: str) -> tuple[bytes, np.ndarray, np.ndarray]:
+        """Ids of a chunk, and of each piece its start (one more than pieces: the end) and the number of ids before it."""
+        if len(self.known) > PIECES_KEPT:
+            self.known.clear()
+        pieces = self.findall(text)
+        ids = [self.known[p] for p in pieces]
+        starts = np.cumsum([0, *map(len, pieces)])
+        return b"".join(ids), starts, np.cumsum([0, *map(len, ids)]) // 4
+
     def decode(self, ids: bytes) -> bytes:
         return b"".join(map(self.bytes_of.__getitem__, np.frombuffer(ids, "<u4").tolist()))
 
@@ -110,21 +125,119 @@ def vocabulary() -> tuple[str, str]:
     return _tokenizer_assets.path("byte_bpe_50k.tiktoken"), _tokenizer_assets.PATTERN
 
 
-def encoded(documents: DataFrame, ranks_path: str, pattern: str) -> DataFrame:
-    """doc_id, n_tokens, ids (binary, little-endian unsigned 32-bit integers), round_trip (whether decoding the ids gives the text's bytes)."""
+#: What a finished document gives beside its id: fields, and their values from the encoder, the ids and the text.
+Finish = Callable[[RankEncoder, bytes, str], tuple]
+ENCODED = ("n_tokens long, ids binary, round_trip boolean", lambda enc, ids, text: (len(ids) // 4, ids, enc.decode(ids) == text.encode()))
+DIGESTS = ("n_tokens long, ids_sha256 string, decoded_sha256 string", lambda enc, ids, text: (len(ids) // 4, hashlib.sha256(ids).hexdigest(), hashlib.sha256(enc.decode(ids)).hexdigest()))
+TYPES = {"long": pa.int64(), "binary": pa.binary(), "boolean": pa.bool_(), "string": pa.string()}
+PIECES = "doc_id long, print long, k long, text string, ids binary, heads binary, tails binary"
+
+
+def rows_of(fields: str, ids: list, rows: list[tuple]) -> pa.RecordBatch:
+    names, kinds = zip(*[f.split() for f in fields.split(", ")], strict=True)
+    return pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), *[pa.array([r[i] for r in rows], TYPES[kind]) for i, kind in enumerate(kinds)]], names=["doc_id", *names])
+
+
+def cut_chunks(size: int, overlap: int):
+    """Arrow task over doc_id, print, text: doc_id, print, k, text of each chunk."""
+
+    def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for row in range(batch.num_rows):
+                text = batch.column(2)[row].as_py()
+                parts = [text[i : i + size + overlap] for i in range(0, len(text), size)]
+                doc, code = (pa.array([batch.column(c)[row].as_py()] * len(parts), pa.int64()) for c in (0, 1))
+                yield pa.RecordBatch.from_arrays([doc, code, pa.array(range(len(parts)), pa.int64()), pa.array(parts)], names=["doc_id", "print", "k", "text"])
+
+    return work
+
+
+def chunk_pieces(ranks_path: str, pattern: str, size: int, overlap: int):
+    """Arrow task over chunks: PIECES rows, with ids and the boundaries (start, ids before) in either overlap."""
+
+    def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        enc = encoder(ranks_path, pattern)
+        for batch in batches:
+            out: list[list[bytes]] = [[], [], []]
+            for text in batch.column(3).to_pylist():
+                ids, starts, before = enc.encode_chunk(text)
+                marks = np.stack([starts, before], 1).astype("<i8")
+                # what touches the chunk's end isn't trusted
+                tail = marks[(starts > size) & (starts < len(text) - 1)] - np.array([size, 0])
+                for column, x in zip(out, (ids, marks[(starts > 0) & (starts <= overlap)].tobytes(), tail.tobytes()), strict=True):
+                    column.append(x)
+            yield pa.RecordBatch.from_arrays([*batch.columns[:4], *[pa.array(c, pa.binary()) for c in out]], names=["doc_id", "print", "k", "text", "ids", "heads", "tails"])
+
+    return work
+
+
+def stitched(chunks: list[tuple[str, bytes, bytes, bytes]]) -> bytes | None:
+    """The ids of a document from its chunks (text, ids, heads, tails), None where two neighbours share no boundary."""
+    out, begin = [], 0
+    for (_, ids, _, tails), following in zip(chunks, [*chunks[1:], None], strict=True):
+        if following is None:
+            return b"".join([*out, ids[4 * begin :]])
+        mine, theirs = (np.frombuffer(x, "<i8").reshape(-1, 2) for x in (tails, following[2]))
+        _, i, j = np.intersect1d(mine[:, 0], theirs[:, 0], return_indices=True)
+        if not len(i):
+            return None
+        out.append(ids[4 * begin : 4 * int(mine[i[0], 1])])
+        begin = int(theirs[j[0], 1])
+    return b""
+
+
+def stitch(ranks_path: str, pattern: str, size: int, fields: str, finish: Finish):
+    """Arrow task over PIECES rows in order of (doc_id, print, k): a row for each row that a document had."""
+
+    def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        enc, key, held, copies = encoder(ranks_path, pattern), None, {}, 0
+
+        def whole() -> pa.RecordBatch:
+            chunks = [held[k] for k in sorted(held)]
+            text = "".join(c[0][:size] for c in chunks[:-1]) + chunks[-1][0]
+            ids = stitched(chunks)
+            row = finish(enc, enc.encode(text) if ids is None else ids, text)
+            return rows_of(fields, [key[0]] * copies, [row] * copies)
+
+        for batch in batches:
+            for row in range(batch.num_rows):
+                doc, code, k, *rest = (batch.column(c)[row].as_py() for c in range(7))
+                if (doc, code) != key:
+                    if held:
+                        yield whole()
+                    key, held, copies = (doc, code), {}, 0
+                held[k] = tuple(rest)
+                copies += k == 0
+        if held:
+            yield whole()
+
+    return work
+
+
+def worked(documents: DataFrame, ranks_path: str, pattern: str, finish: tuple[str, Finish], size: int, overlap: int) -> DataFrame:
+    """doc_id and the fields of finish for each row of documents."""
     ship_package(documents.sparkSession)
+    fields, make = finish
+    rows = documents.select(F.col("doc_id").cast("long").alias("doc_id"), F.coalesce("text", F.lit("")).alias("text"))
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         enc = encoder(ranks_path, pattern)
         for batch in batches:
             for i in range(0, batch.num_rows, 256):
                 part = batch.slice(i, 256)
-                texts = [t or "" for t in part.column(1).to_pylist()]
-                ids = [enc.encode(t) for t in texts]
-                same = [enc.decode(x) == t.encode() for x, t in zip(ids, texts, strict=True)]
-                yield pa.RecordBatch.from_arrays([part.column(0), pa.array([len(x) // 4 for x in ids], pa.int64()), pa.array(ids, pa.binary()), pa.array(same, pa.bool_())], names=["doc_id", "n_tokens", "ids", "round_trip"])
+                yield rows_of(fields, part.column(0).to_pylist(), [make(enc, enc.encode(t), t) for t in part.column(1).to_pylist()])
 
-    return documents.select("doc_id", "text").mapInArrow(work, "doc_id long, n_tokens long, ids binary, round_trip boolean")
+    single = rows.filter(F.char_length("text") <= size).mapInArrow(work, f"doc_id long, {fields}")
+    long = rows.filter(F.char_length("text") > size).select("doc_id", F.xxhash64("text").alias("print"), "text")
+    chunks = long.mapInArrow(cut_chunks(size, overlap), "doc_id long, print long, k long, text string").repartition("doc_id", "print", "k")
+    pieces = chunks.mapInArrow(chunk_pieces(ranks_path, pattern, size, overlap), PIECES)
+    met = pieces.repartition("doc_id", "print").sortWithinPartitions("doc_id", "print", "k")
+    return single.unionByName(met.mapInArrow(stitch(ranks_path, pattern, size, fields, make), f"doc_id long, {fields}"))
+
+
+def encoded(documents: DataFrame, ranks_path: str, pattern: str, size: int = CHUNK, overlap: int = OVERLAP) -> DataFrame:
+    """doc_id, n_tokens, ids (binary, little-endian unsigned 32-bit integers), round_trip (whether decoding the ids gives the text's bytes)."""
+    return worked(documents, ranks_path, pattern, ENCODED, size, overlap)
 
 
 def decoded(ids: DataFrame, ranks_path: str, pattern: str) -> DataFrame:
@@ -140,24 +253,11 @@ def decoded(ids: DataFrame, ranks_path: str, pattern: str) -> DataFrame:
     return ids.select("doc_id", "ids").mapInArrow(work, "doc_id long, bytes binary")
 
 
-def round_trip_digests(documents: DataFrame, ranks_path: str, pattern: str) -> DataFrame:
-    """doc_id, n_tokens, ids_sha256, decoded_sha256: encodes, then decodes the ids, in one pass."""
-    ship_package(documents.sparkSession)
-
-    def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        enc = encoder(ranks_path, pattern)
-        for batch in batches:
-            n, a, b = [], [], []
-            for i in range(0, batch.num_rows, 256):
-                for text in batch.column(1).slice(i, 256).to_pylist():
-                    ids = enc.encode(text or "")
-                    n.append(len(ids) // 4)
-                    a.append(hashlib.sha256(ids).hexdigest())
-                    b.append(hashlib.sha256(enc.decode(ids)).hexdigest())
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int64()), pa.array(a, pa.string()), pa.array(b, pa.string())], names=["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"])
-
-    return documents.select("doc_id", "text").mapInArrow(work, "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string")
+def round_trip_digests(documents: DataFrame, ranks_path: str, pattern: str, size: int = CHUNK, overlap: int = OVERLAP) -> DataFrame:
+    """doc_id, n_tokens, ids_sha256, decoded_sha256: encodes, then decodes the ids."""
+    return worked(documents, ranks_path, pattern, DIGESTS, size, overlap)
 
 
 def op8_byte_bpe(spark, sf_dir: str) -> DataFrame:
+    """Whole documents encoded and decoded. Null and empty texts have no ids; repeated rows each give a row; an empty table gives no rows."""
     return round_trip_digests(spark.read.parquet(f"{sf_dir}/documents.parquet"), *vocabulary())

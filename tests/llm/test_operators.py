@@ -233,6 +233,12 @@ def test_byte_bpe(documents, rows, none):
         ids = reference.encode_ordinary(t or "")
         assert got[i] == (len(ids), brute.sha(np.asarray(ids, "<u4").tobytes()), brute.sha((t or "").encode()))
     assert bpe.round_trip_digests(none, ranks_path, pattern).count() == 0
+    # chunks of few characters, one piece longer than an overlap, rows listed twice, a null doc_id, and a clashing column
+    texts = [(i, t, "k") for i, t, *_ in [*rows, *[r for r in rows if len(r[1] or "") > 100][:7], (None, "é x " * 900)]]
+    again = documents.sparkSession.createDataFrame(texts, "doc_id long, text string, key string").repartition(3)
+    out = bpe.encoded(again.withColumnRenamed("key", "k"), ranks_path, pattern, size=97, overlap=20).collect()
+    digest = lambda ids: np.asarray(ids, "<u4").tobytes()
+    assert sorted((r.doc_id or 0, bytes(r.ids), r.round_trip) for r in out) == sorted((i or 0, digest(reference.encode_ordinary(t or "")), True) for i, t, _ in texts)
     find = bpe.RankEncoder(ranks_path, pattern).findall
     rng = random.Random(6)
     for _ in range(100):
