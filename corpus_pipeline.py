@@ -2,6 +2,9 @@
 
 Each stage takes the rows that the one before kept and returns rows of the columns of documents, the last one tokens. run() writes
 every stage as Parquet in the shared folder and reads it again, so a lost executor costs a stage's tasks and no more.
+
+Cases, for all stages: a null or empty text fails the quality rules, and stays as it is in the others; rows that repeat a doc_id are judged each, but are one
+document to near-duplicates; a null doc_id links with nothing; an empty table gives an empty result; all columns of documents are carried, whatever their names.
 """
 
 from __future__ import annotations
