@@ -149,3 +149,38 @@ def clean(documents: DataFrame, line_words: int = 60, **options) -> DataFrame:
 def op4_quality(spark, sf_dir: str) -> DataFrame:
     documents = spark.read.parquet(f"{sf_dir}/documents.parquet")
     return judged(documents).select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept")
+
+
+def in_sql(phrases: tuple[str, ...] = PHRASES) -> str:
+    """A condition on `low`, a line in small letters, that holds a phrase."""
+    return " or ".join(f"contains(low, '{p}')" for p in phrases)
+
+
+#: Words in equal windows by window functions, lines by distinct lines; patterns that look ahead become conditions on words.
+SQL = rf"""
+with d as (select row_number() over () as rid, doc_id, coalesce(text, '') as t from documents),
+w as (select rid, unnest(ws) as a, unnest(range(len(ws))) as i from (select rid, regexp_extract_all(t, '{WORD}') as ws from d)),
+g as (select rid, i, a, lead(a, 1) over o as b, lead(a, 2) over o as c from w window o as (partition by rid order by i)),
+twice as (select rid, i from g where c is not null qualify count(*) over (partition by rid, a, b, c) > 1),
+again as (select rid, sum(step) as n_repeat_words from (select rid, least(3, coalesce(lead(i) over (partition by rid order by i) - i, 3)) as step from twice) group by rid),
+x as (select rid, line, count(*) as copies, regexp_extract_all(line, '{WORD}') as ws, lower(line) as low
+      from (select rid, unnest(string_split(t, chr(10))) as line from d) where regexp_matches(line, '{WORD}') group by rid, line),
+y as (
+  select rid, copies, len(ws) as n,
+    ((contains(line, '|') or regexp_matches(line, '[\x20\x09-\x0D][»«•·>/-][\x20\x09-\x0D]'))
+       and len(list_filter(ws, lambda v: v in ('|', '»', '«', '•', '·', '>', '/', '-'))) * 4 >= len(ws) and len(ws) >= 3)
+    or (length(line) - length(translate(line, '{SYMBOLS}', '')) > 1 and (length(line) - length(translate(line, '{SYMBOLS}', ''))) * 2 >= len(ws) * 3)
+    or (contains(line, '!!') and len(list_filter(ws, lambda v: suffix(v, '!!'))) * 3 >= len(ws))
+    or (length(line) <= 400 and len(ws) <= 30 and ({in_sql()}))
+    or (not regexp_matches(line, '{SENTENCE}') and len(ws) > 60) as bad
+  from x),
+lines as (select rid, sum(copies - 1) as n_dup_lines, sum(n * (copies - 1) + case when bad then n else 0 end) as lost from y group by rid),
+n as (
+  select d.doc_id, len(regexp_extract_all(t, '{WORD}'))::bigint as n_words, length(regexp_replace(t, '[\x20\x09-\x0D]', '', 'g'))::bigint as word_chars,
+    (length(t) - length(translate(t, '{SYMBOLS}', '')))::bigint as n_symbols, coalesce(n_dup_lines, 0)::bigint as n_dup_lines,
+    coalesce(n_repeat_words, 0)::bigint as n_repeat_words, coalesce(lost, 0) as lost
+  from d left join lines using (rid) left join again using (rid)),
+judged as (select *, n_words < {LEAST_WORDS} or n_repeat_words * 100 > n_words * {MOST_REPEATED} as base_failed from n)
+select doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed,
+  not base_failed and (n_words - lost)::double >= n_words::double * 0.6::double as kept
+from judged"""

@@ -19,6 +19,7 @@ QUERIES = {
 SQL = {
     "op1_pareto_mix": mixing.SQL,
     "op2_near_duplicates": neardup.SQL,
+    "op4_quality": quality.SQL,
     "op5_top_k": topk.SQL,
     "op6_substrings": substrings.SQL,
 }
