@@ -5,6 +5,7 @@ import random
 import zlib
 from collections import Counter
 
+import duckdb
 import numpy as np
 from graftwood import _tokenizer_assets
 import pytest
@@ -13,7 +14,7 @@ from tokenizers import Tokenizer
 
 import corpus_pipeline
 from graftwood.session import materialize
-from graftwood.llm import bpe, bytesops, neardup, personal, quality, substrings, suffixes, tokenfile, topk, urls
+from graftwood.llm import bpe, bytesops, mixing, neardup, personal, quality, substrings, suffixes, tokenfile, topk, urls
 
 from . import brute
 
@@ -140,11 +141,26 @@ def test_sliding_minimum():
 def test_quality(documents, rows, none):
     got = {r.doc_id: (r.n_words, r.word_chars, r.n_symbols, r.n_dup_lines, r.n_repeat_words, r.base_failed) for r in quality.judged(documents).collect()}
     assert got == {i: brute.quality(t) for i, t, *_ in rows}
-    assert all(not r.kept for r in quality.judged(documents).collect() if r.base_failed)
+    kept = {i: brute.cleaned(t) for i, t, *_ in rows}
+    assert {r.doc_id: r.kept for r in quality.judged(documents).collect()} == {i: t is not None for i, t in kept.items()}
     out = quality.clean(documents)
+    assert {r.doc_id: r.text for r in out.collect()} == {i: t for i, t in kept.items() if t is not None}
     assert out.columns == documents.columns and quality.clean(none).count() == 0
 
 
+def test_lines_like_plain_version(spark):
+    """Random lines of words, dividers, symbols, shouts and phrases, and every text of a table."""
+    rng = random.Random(21)
+    pieces = ["a", "few", "words", "x.", "|", "/", "-", "•", ">", "a|b", "$$", "##", "BUY!!", "!!!", "no!!x", "Cookie", "log in", "é", "中文。", "\t", " ", "\r", "\x0b"]
+    line = lambda: rng.choice([" ", "  "]).join(rng.choice(pieces if rng.random() < 0.4 else [f"w{rng.randrange(900)}"]) for _ in range(rng.choice([0, 1, 3, 8, 20, 70])))
+    texts = [(i, "\n".join(x for _ in range(rng.randint(1, 12)) for x in [line()] * rng.choice([1, 1, 1, 2]))) for i in range(500)]
+    table = [tuple(r) for r in spark.read.parquet("/root/testdata/sf0.01/documents.parquet").select("doc_id", "text").collect()]
+    for docs in (texts, table):
+        want = sorted((i, x) for i, t in docs if (x := brute.cleaned(t)) is not None)
+        assert 20 < len(want) < len(docs)
+        assert sorted(map(tuple, quality.clean(spark.createDataFrame(docs, "doc_id long, text string")).collect())) == want
+
+
 def test_line_rules(spark):
     good = "\n".join(f"This{i} is{i} line{i} of a{i} plain{i} text, and{i} it{i} ends{i} as lines{i} do." for i in range(12))
     cases = {
@@ -259,6 +275,17 @@ def test_urls(spark):
     assert urls.judged(df.filter("false")).count() == 0
 
 
+def test_urls_like_plain_version(spark):
+    """A whole table, rows listed twice, nulls and a URL of many segments, in both ways of matching."""
+    pages = [tuple(r) for r in spark.read.parquet("/root/testdata/sf0.01/pages.parquet").select("page_id", "url").collect()]
+    pages += pages[:40] + [(None, pages[0][1]), (10**9, None), (10**9 + 1, "http://a-b.example.net/" + "/".join(f"s{i % 30}" for i in range(3000)) + ".html?q=1&r#x")]
+    want = brute.urls(pages)
+    assert any(hit for *_, hit in want) and any(not hit and rule is None for *_, rule, _, hit in want)
+    df = spark.createDataFrame([(*p, "h") for p in pages], "page_id long, url string, host string")
+    for literal in (500, 0):
+        assert sorted(map(tuple, urls.judged(df, literal_rules=literal).collect()), key=repr) == sorted(want, key=repr)
+
+
 def test_mined_rules_generalise(spark):
     rng = random.Random(9)
     make = lambda bad: f"http://{'cheap-pills' if bad else rng.choice(['news', 'blog', 'shop'])}.site{rng.randrange(9)}.net/{rng.choice(['a', 'b'])}/{rng.randrange(99)}"
@@ -325,11 +352,60 @@ def test_overlapping_candidates(spark, sf):
         assert all(a.e <= b.s for a, b in zip(r.spans["other"], r.spans["other"][1:]))
 
 
-def test_pipeline(spark, documents, none):
-    for table in (documents.filter("length(text) < 2000 or text is null"), none):
-        docs = table.selectExpr("*", "doc_id * 0 as n_chars")
-        for name, stage in corpus_pipeline.STAGES:
-            out = stage(spark, docs, "")
-            assert name == "byte-level BPE" or out.columns == docs.columns
-            docs = materialize(out)  # as between stages
-        assert all(r.round_trip for r in docs.collect())
+@pytest.fixture(scope="module")
+def corpus(rows):
+    """The rows, and texts of many lines of which some fail, with personal data, near copies, and one very long."""
+    rng = random.Random(33)
+    plain = lambda n: " ".join(rng.choice(WORDS) + "".join(rng.choices("abcdefgh", k=4)) for _ in range(n)) + "."
+    out = [r for r in rows if len(r[1] or "") < 50_000]
+    for k in range(30):
+        lines = [plain(rng.randint(8, 30)) for _ in range(rng.randint(5, 9))]
+        lines[1] += f" Write to user{k}@mail.example.org or call +49 30 123456{k:02}."
+        lines += rng.sample(["Home | News | Sport | About", "All rights reserved.", lines[0], "BUY now!!", "", "set password=e3b3ed3cc8548923d6 now."], 3)
+        out.append((1000 + k, "\n".join(lines), "abc"[k % 3], None, "r", "p", "k"))
+        if k % 3 == 0:
+            out.append((2000 + k, "\n".join([*lines, "One more word."]), "abc"[k % 3], None, "r", "p", "k"))
+    out.append((3000, "\n".join(plain(20) for _ in range(2000)), "b", None, "r", "p", "k"))
+    return [(*r, len(r[1] or "")) for r in out]
+
+
+def test_pipeline(spark, corpus, tmp_path):
+    """Each stage against a plain version on all that the one before kept, and run() against the last."""
+    schema = SCHEMA + ", n_chars long"
+    spark.createDataFrame(corpus, schema).repartition(4).write.parquet(f"{tmp_path}/documents.parquet")
+    start = spark.read.parquet(f"{tmp_path}/documents.parquet")
+    stages, docs, kept = dict(corpus_pipeline.STAGES), start, {}
+    for name in list(stages)[:-1]:
+        docs = materialize(stages[name](spark, docs, ""), "test")
+        assert docs.columns == start.columns
+        kept[name] = docs
+    texts = lambda name: sorted((r.doc_id, r.text, r.n_chars) for r in kept[name].collect())
+    want = sorted((i, x, len(x)) for i, t, *_ in corpus if (x := brute.cleaned(t)) is not None)
+    assert texts("quality rules") == want and len(want) > 40
+    leaders = brute.near_duplicates([r[:2] for r in want], 5)
+    want = [r for r in want if leaders[r[0]][1] == r[0]]
+    assert texts("near-duplicates") == want
+    found = {r.doc_id: r.spans for r in personal.detected(kept["near-duplicates"]).collect()}
+    clean = []
+    for i, t, _ in want:
+        spans = [(s, e, k) for k, places in brute.personal(t).items() for s, e in places] + [(x.s, x.e, "other") for x in found[i]["other"]]
+        clean.append((i, x := brute.redacted(t, spans), len(x)))
+    assert texts("personal data") == clean and sum("[email]" in t for _, t, _ in clean) > 10
+    before = kept["personal data"].select("doc_id", "text", "source").toPandas()  # noqa: F841
+    copies = {i: taken // max(size, 1) for i, size, _, _, taken in duckdb.sql(mixing.SQL.replace("from documents", "from before")).fetchall()}
+    mixed = sorted(r for r in clean for _ in range(copies[r[0]]))
+    assert texts("mixing sources") == mixed
+    path, pattern = bpe.vocabulary()
+    encode = tiktoken.Encoding("own", pat_str=pattern, mergeable_ranks={base64.b64decode(a): int(b) for a, b in map(bytes.split, open(path, "rb"))}, special_tokens={}).encode_ordinary
+    tokens = sorted((i, len(ids := encode(t)), np.asarray(ids, "<u4").tobytes(), True) for i, t, _ in mixed)
+    for out in (stages["byte-level BPE"](spark, docs, ""), corpus_pipeline.run(spark, str(tmp_path))):
+        assert sorted((r.doc_id, r.n_tokens, bytes(r.ids), r.round_trip) for r in out.collect()) == tokens
+
+
+def test_pipeline_of_nothing(spark, none):
+    docs = none.selectExpr("*", "doc_id * 0 as n_chars")
+    for name, stage in corpus_pipeline.STAGES:
+        out = stage(spark, docs, "")
+        assert name == "byte-level BPE" or out.columns == docs.columns
+        docs = materialize(out)
+    assert docs.count() == 0
