@@ -38,6 +38,8 @@ MAGIC = b"GWRP"
 END_ID = 2
 BLOCK_IDS = 1 << 20
 SYMBOLS = 1 << 16
+#: Bytes of text that are encoded at once: their arrays are some 60 times as large.
+GROUP_BYTES = 1 << 18
 
 
 @dataclass
@@ -339,7 +341,7 @@ def write_token_files(documents: DataFrame, target: str, tokenizer_path: str, en
 
         for batch in batches:
             raw, offsets = column_bytes(batch.column(1))
-            for i, j in groups_of_rows(offsets):
+            for i, j in groups_of_rows(offsets, GROUP_BYTES):
                 out = enc.encode(raw[offsets[i] : offsets[j]], offsets[i : j + 1] - offsets[i])
                 for doc_id, x in zip(batch.column(0)[i:j].to_pylist(), out, strict=True):
                     ids.append(doc_id)
@@ -355,8 +357,13 @@ def write_token_files(documents: DataFrame, target: str, tokenizer_path: str, en
     rows.mapInArrow(work, "shard int, block int, first long, n_ids long, payload binary").write.option("compression", "none").parquet(target)
 
 
-def read_token_files(spark: SparkSession, source: str) -> DataFrame:
-    """doc_id, start, n_tokens, ids (binary, uint16) of every document in the files."""
+def crc32_of(ids: np.ndarray) -> int:
+    """Over little-endian unsigned 32-bit integers."""
+    return zlib.crc32(ids.astype("<u4").tobytes())
+
+
+def read_token_files(spark: SparkSession, source: str, crc32: bool = False) -> DataFrame:
+    """doc_id, start, n_tokens, ids (binary, uint16) of every document in the files. crc32: ids_crc32 in place of ids, taken by the worker that opens the block."""
     ship_package(spark)
     blocks = spark.read.parquet(source)
     totals = blocks.groupBy("shard").agg(F.sum("n_ids").alias("ids_of_shard"))
@@ -369,18 +376,18 @@ def read_token_files(spark: SparkSession, source: str) -> DataFrame:
             for start, payload in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
                 block = Block(payload.as_py())
                 begins = start + np.concatenate([[0], np.cumsum(block.sizes.astype(np.int64))])[:-1]
-                ids = [x.tobytes() for x in block.documents()]
-                yield pa.RecordBatch.from_arrays([pa.array(block.doc_ids, pa.int64()), pa.array(begins, pa.int64()), pa.array(block.sizes.astype(np.int64)), pa.array(ids, pa.binary())], names=["doc_id", "start", "n_tokens", "ids"])
+                last = pa.array([crc32_of(x) for x in block.documents()], pa.int64()) if crc32 else pa.array([x.tobytes() for x in block.documents()], pa.binary())
+                yield pa.RecordBatch.from_arrays([pa.array(block.doc_ids, pa.int64()), pa.array(begins, pa.int64()), pa.array(block.sizes.astype(np.int64)), last], names=["doc_id", "start", "n_tokens", "ids_crc32" if crc32 else "ids"])
 
-    return placed.mapInArrow(work, "doc_id long, start long, n_tokens long, ids binary")
+    return placed.mapInArrow(work, "doc_id long, start long, n_tokens long, " + ("ids_crc32 long" if crc32 else "ids binary"))
 
 
 def with_crc32(tokens: DataFrame) -> DataFrame:
-    """ids replaced by ids_crc32, over little-endian unsigned 32-bit integers."""
+    """ids of rows at hand replaced by ids_crc32."""
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            crc = [zlib.crc32(np.frombuffer(x, "<u2").astype("<u4").tobytes()) for x in batch.column(3).to_pylist()]
+            crc = [crc32_of(np.frombuffer(x, "<u2")) for x in batch.column(3).to_pylist()]
             yield pa.RecordBatch.from_arrays([*batch.columns[:3], pa.array(crc, pa.int64())], names=["doc_id", "start", "n_tokens", "ids_crc32"])
 
     return tokens.mapInArrow(work, "doc_id long, start long, n_tokens long, ids_crc32 long")
@@ -392,4 +399,4 @@ def op7_token_files(spark, sf_dir: str) -> DataFrame:
 
     target = scratch_path(spark, "token-files")
     write_token_files(spark.read.parquet(f"{sf_dir}/documents.parquet"), target, _tokenizer_assets.path("byte_bpe_50k.json"))
-    return with_crc32(read_token_files(spark, target))
+    return read_token_files(spark, target, crc32=True)
