@@ -76,6 +76,17 @@ def test_keyed_stream(spark, tmp_path):
     assert last == {1: (2, 6), 2: (1, 4)}
 
 
+def test_driver_gives_memory_back(spark):
+    from graftwood.session import relieve_driver, trim_native
+
+    collectors = spark._jvm.java.lang.management.ManagementFactory.getGarbageCollectorMXBeans()
+    runs = lambda: sum(c.getCollectionCount() for c in collectors)
+    before = runs()
+    assert not relieve_driver(spark, 1 << 60)
+    assert relieve_driver(spark, 0) and runs() > before
+    assert trim_native(spark)
+
+
 def test_plans(spark, sf):
     q = entry_file.queries()
     text = q["op_prune_pushdown"](spark, sf)._jdf.queryExecution().toString()
