@@ -2,8 +2,6 @@
 
 from __future__ import annotations
 
-import uuid
-
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -31,12 +29,26 @@ def events(spark, d) -> DataFrame:
 
 
 def finished(stream: DataFrame, mode: str) -> DataFrame:
-    """Run a stream over all that there is; its final table."""
+    """Run a stream over all that there is; its final table, as files: nothing of it passes through the driver. State lies in RocksDB, so that keys don't fill the heap."""
     spark = stream.sparkSession
-    name = f"stream_{uuid.uuid4().hex}"
-    q = stream.writeStream.outputMode(mode).format("memory").queryName(name).option("checkpointLocation", scratch_path(spark, "stream-state")).trigger(availableNow=True).start()
-    q.awaitTermination()
-    return spark.table(name)
+    path, shape = scratch_path(spark, "stream-out"), stream.schema
+
+    def put(batch: DataFrame, batch_id: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{path}/batch={batch_id}")
+
+    provider = "spark.sql.streaming.stateStore.providerClass"
+    before = spark.conf.get(provider)
+    spark.conf.set(provider, "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider")
+    try:
+        q = stream.writeStream.outputMode(mode).foreachBatch(put).option("checkpointLocation", scratch_path(spark, "stream-state")).trigger(availableNow=True).start()
+        q.awaitTermination()
+    finally:
+        spark.conf.set(provider, before)
+    batches = streams.numbered(spark, path, "batch")
+    if not batches:
+        return spark.createDataFrame([], shape)
+    kept = [f"{path}/batch={i}" for i in (batches if mode == "append" else batches[-1:])]  # a complete table replaces the one before
+    return spark.read.schema(shape).parquet(*kept)
 
 
 @query("stream_tumbling", "select date_trunc('day', ts)::date as day, event_type, count(*)::bigint as n from events group by 1, 2")

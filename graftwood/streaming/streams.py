@@ -34,11 +34,16 @@ def stream_forest(edges: DataFrame, path: str, checkpoint: str, **options) -> St
     return edges.writeStream.foreachBatch(fold).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
 
 
-def latest_forest(spark: SparkSession, path: str) -> DataFrame:
+def numbered(spark: SparkSession, path: str, name: str) -> list[int]:
+    """Numbers of the folders name=<number> of path, ascending."""
     folder = spark._jvm.org.apache.hadoop.fs.Path(path)
-    found = folder.getFileSystem(spark._jsc.hadoopConfiguration()).listStatus(folder)
-    last = max(int(s.getPath().getName().split("=")[1]) for s in found if s.getPath().getName().startswith("version="))
-    return spark.read.parquet(f"{path}/version={last}")
+    fs = folder.getFileSystem(spark._jsc.hadoopConfiguration())
+    found = [s.getPath().getName() for s in fs.listStatus(folder)] if fs.exists(folder) else []
+    return sorted(int(x.split("=")[1]) for x in found if x.startswith(f"{name}="))
+
+
+def latest_forest(spark: SparkSession, path: str) -> DataFrame:
+    return spark.read.parquet(f"{path}/version={numbered(spark, path, 'version')[-1]}")
 
 
 def tumbling(events: DataFrame, size: str = "1 day") -> DataFrame:

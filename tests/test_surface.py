@@ -87,6 +87,17 @@ def test_driver_gives_memory_back(spark):
     assert trim_native(spark)
 
 
+def test_streams_end_in_files(spark, sf, tmp_path):
+    """Rows of a finished stream lie in files, not with the driver; a stream without rows has none."""
+    from graftwood.queries import streams as queries
+
+    for name in ("stream_dedupe", "stream_sessions"):
+        df = entry_file.queries()[name](spark, sf)
+        assert df.inputFiles() and df.count() > 0
+    spark.createDataFrame([], "event_id long, ts timestamp").write.parquet(f"{tmp_path}/none")
+    assert queries.finished(spark.readStream.schema("event_id long, ts timestamp").parquet(f"{tmp_path}/none"), "append").count() == 0
+
+
 def test_plans(spark, sf):
     q = entry_file.queries()
     text = q["op_prune_pushdown"](spark, sf)._jdf.queryExecution().toString()
