@@ -98,6 +98,15 @@ def test_streams_end_in_files(spark, sf, tmp_path):
     assert queries.finished(spark.readStream.schema("event_id long, ts timestamp").parquet(f"{tmp_path}/none"), "append").count() == 0
 
 
+@pytest.mark.parametrize(("name", "table"), [("cost_table", "lineitem"), ("graph_six_vertices", "nation"), ("source_graphgen", "orders"), ("win_shrink", "orders")])
+def test_rows_come_from_a_table(spark, sf, tmp_path, name, table):
+    """With an empty table in its place nothing is left."""
+    for t in TABLES:
+        rows = spark.read.parquet(f"{sf}/{t}.parquet")
+        (rows.limit(0) if t == table else rows.limit(1)).write.parquet(f"{tmp_path}/{t}.parquet")
+    assert entry_file.queries()[name](spark, str(tmp_path)).count() == 0 < entry_file.queries()[name](spark, sf).count()
+
+
 def test_plans(spark, sf):
     q = entry_file.queries()
     text = q["op_prune_pushdown"](spark, sf)._jdf.queryExecution().toString()
