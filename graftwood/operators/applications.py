@@ -2,68 +2,13 @@
 
 from __future__ import annotations
 
-from collections.abc import Iterator
-
-import numpy as np
-import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from ..schema import ForestResult, Graph, key_part, packed_key, prefix_positions
-from ..session import materialize, ship_package
 from .components import components
 
-#: Forest edges that one task may hold as a merge tree.
-TREE_EDGES = 20_000_000
-
-
-def merge_tree(forest: DataFrame, limit: int = TREE_EDGES) -> DataFrame:
-    """node, parent, key, depth: vertices are leaves, and the i-th edge in order of key is node -(i + 1), over the two groups it joins.
-
-    forest: u, v, key. One task with a checked number of edges.
-    """
-    ship_package(forest.sparkSession)
-    n = forest.count()
-    if n > limit:
-        raise ValueError(f"{n} forest edges are more than {limit}")
-    numbered = materialize(forest.select("u", "v", "key"), "forest").coalesce(1).sortWithinPartitions("key")
-
-    def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        us, vs = [], []
-        for b in batches:
-            us.append(b.column(0).to_numpy())
-            vs.append(b.column(1).to_numpy())
-        if not us:
-            return
-        u, v = np.concatenate(us), np.concatenate(vs)
-        ids, ends = np.unique(np.concatenate([u, v]), return_inverse=True)
-        m, k = len(u), len(ids)
-        root, parent = list(range(k + m)), [-1] * (k + m)
-
-        def find(x: int) -> int:
-            while root[x] != x:
-                root[x] = root[root[x]]
-                x = root[x]
-            return x
-
-        for i, (a, b) in enumerate(zip(ends[:m].tolist(), ends[m:].tolist(), strict=True)):
-            for x in (find(a), find(b)):
-                root[x] = parent[x] = k + i
-        depth = [0] * (k + m)
-        for x in range(k + m - 1, -1, -1):
-            if parent[x] >= 0:
-                depth[x] = depth[parent[x]] + 1
-        name = np.concatenate([ids, -np.arange(1, m + 1)])
-        up = np.asarray(parent)
-        place = np.concatenate([np.full(k, -1), np.arange(m)])
-        yield pa.RecordBatch.from_arrays([pa.array(name), pa.array(np.where(up >= 0, name[up], 0), mask=up < 0), pa.array(place), pa.array(np.asarray(depth))], names=["node", "parent", "place", "depth"])
-
-    shape = numbered.select("u", "v").mapInArrow(work, "node long, parent long, place long, depth long")
-    shape = materialize(shape, "merge-tree")
-    keys = prefix_positions(forest.select("key"), ["key"], "place")
-    return materialize(shape.join(keys, "place", "left").select("node", "parent", "key", "depth"), "merge-tree")
-
 
 def dendrogram(result: ForestResult) -> DataFrame:
     """step, u, v, w: the order in which groups join."""
@@ -80,13 +25,10 @@ def single_linkage(g: Graph, result: ForestResult, k: int) -> DataFrame:
 
 
 def bottleneck_paths(result: ForestResult, pairs: DataFrame) -> DataFrame:
-    """u, v, heaviest: the least possible heaviest weight of a path between the ends, null across components. pairs: u, v."""
+    """pairs with heaviest: the least possible heaviest weight of a path between their ends u and v, null across components."""
     from ..baselines.pruning import path_heaviest
     tree = result.forest.select("u", "v", packed_key().alias("key"))
-    known = tree.select(F.explode(F.array("u", "v")).alias("x")).distinct()
-    asked = pairs.join(known.withColumnRenamed("x", "u"), "u", "left_semi").join(known.withColumnRenamed("x", "v"), "v", "left_semi")
-    found = path_heaviest(tree, asked.select("u", "v").distinct())
-    return pairs.join(found, ["u", "v"], "left").select("u", "v", key_part(F.col("heaviest")).alias("heaviest"))
+    return path_heaviest(tree, pairs).withColumn("heaviest", key_part(F.col("heaviest")))
 
 
 def max_spanning_forest(g: Graph, solve) -> ForestResult:
@@ -104,8 +46,7 @@ def forest_diff(a: DataFrame, b: DataFrame) -> DataFrame:
 def second_best(g: Graph, result: ForestResult) -> DataFrame:
     """eid, u, v, w, heaviest, extra: the non-forest edge whose exchange costs least, and what it adds."""
     others = g.edges.join(result.forest.select("eid"), "eid", "left_anti")
-    paths = bottleneck_paths(result, others.select("u", "v"))
-    return others.join(paths, ["u", "v"]).withColumn("extra", F.col("w") - F.col("heaviest")).orderBy("extra", "w", "u", "v").limit(1).select("eid", "u", "v", "w", "heaviest", "extra")
+    return bottleneck_paths(result, others).withColumn("extra", F.col("w") - F.col("heaviest")).orderBy("extra", "w", "u", "v").limit(1).select("eid", "u", "v", "w", "heaviest", "extra")
 
 
 def degree_profile(edges: DataFrame, short: int = 100) -> DataFrame:
