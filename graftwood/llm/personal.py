@@ -3,8 +3,8 @@
 Four kinds have fixed patterns and validators; their spans always stay. Beside them generators of high recall propose spans
 that may overlap: every token that holds a digit or an at sign, what stands in it after its first and after its last = or :,
 what is assigned to a word for secrets, keys by their shape, addresses in hex with colons or dashes, and runs of tokens of
-digits. Trees boosted on format and context features score them. They learn from candidates of a bounded sample
-of documents (train_rows): those inside a span of a fixed kind, in an assignment to a word for secrets, or of a key's shape (or that of an IPv6 or MAC address) are
+digits. Trees boosted on format and context features score them. They learn from the candidates of all
+documents: those inside a span of a fixed kind, in an assignment to a word for secrets, or of a key's shape (or that of an IPv6 or MAC address) are
 positive, as are such shapes made up, the others negative, and so is a list of ordinary tokens with digits; parts of a fixed span teach nothing. The threshold is calibrated on held-out candidates: the least score from which on the
 wanted share is right. Of candidates over it, those that don't touch a fixed span are added as kind `other`, of nested ones the
 surer, and crossing ones as one.
@@ -13,15 +13,17 @@ Trees become nested conditions, so a document is searched, scored and redacted i
 shuffle. Positions are code points, ends exclusive; they are found as running lengths of matches and of what stands between.
 
 Cases: a null or empty text has no spans; a text of any length is searched whole, by patterns that don't run back; without
-positive and negative candidates in the sample no spans are added; rows that repeat a doc_id are searched each; an
+positive and negative candidates no spans are added; rows that repeat a doc_id are searched each; an
 empty table gives an empty result.
 """
 
 from __future__ import annotations
 
+from math import isqrt
+
+from pyspark import StorageLevel
 from pyspark.ml.classification import GBTClassifier
-from pyspark.ml.feature import VectorAssembler
-from pyspark.ml.functions import vector_to_array
+from pyspark.ml.functions import array_to_vector, vector_to_array
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -229,9 +231,9 @@ def touches(c: Column, spans: Column) -> Column:
 class SpanModel:
     """Boosted trees as a condition tree, and the calibrated threshold."""
 
-    def __init__(self, trees: list[tuple[float, dict]], threshold: float, precision: float | None = None, recall: float | None = None):
-        #: precision and recall: over the held-out candidates, at the threshold.
-        self.trees, self.threshold, self.precision, self.recall = trees, threshold, precision, recall
+    def __init__(self, trees: list[tuple[float, dict]], threshold: float, precision: float | None = None, recall: float | None = None, learned: int = 0):
+        #: precision and recall: over the held-out candidates, at the threshold. learned: candidates, held-out ones too.
+        self.trees, self.threshold, self.precision, self.recall, self.learned = trees, threshold, precision, recall, learned
 
     def score(self, c: Column) -> Column:
         """Between 0 and 1."""
@@ -259,12 +261,10 @@ def read_tree(node) -> dict:
     return {"feature": FEATURES[split.featureIndex()], "at": float(split.threshold()), "left": read_tree(node.leftChild()), "right": read_tree(node.rightChild())}
 
 
-def fitted(documents: DataFrame, train_rows: int = 4000, precision: float = 0.98, trees: int = 8, depth: int = 4, seed: int = 11) -> SpanModel:
-    """Learn from about train_rows documents, drawn by hash: the bound of what is learned from."""
-    every = max(1, documents.count() // train_rows)
+def fitted(documents: DataFrame, precision: float = 0.98, trees: int = 8, depth: int = 4, seed: int = 11) -> SpanModel:
+    """Learn from the candidates of all documents; candidates of the same features are one row with their number."""
     text = F.coalesce(F.col("text"), F.lit(""))
-    drawn = documents.select("doc_id", text.alias("text")).filter(F.pmod(F.xxhash64("doc_id", F.lit(seed)), F.lit(every)) == 0)
-    each = drawn.select(F.flatten(F.array(*[base_spans(F.col("text"), k) for k in KINDS])).alias("base"), F.explode(candidates(F.col("text"))).alias("c"))
+    each = documents.select(text.alias("text")).select(F.flatten(F.array(*[base_spans(F.col("text"), k) for k in KINDS])).alias("base"), F.explode(candidates(F.col("text"))).alias("c"))
     c = F.col("c")
     whole = F.exists("base", lambda b: (c["s"] <= b["s"]) & (b["e"] <= c["e"]))
     each = each.filter(whole | ~touches(c, F.col("base")))
@@ -274,25 +274,27 @@ def fitted(documents: DataFrame, train_rows: int = 4000, precision: float = 0.98
     # a short word of letters after a word for secrets is prose
     secret = F.rlike(c["before"], F.lit(SECRET_WORDS)) & (F.rlike(c["t"], F.lit("[0-9@]")) | (F.char_length(c["t"]) >= 8))
     positive = whole | secret | shaped(c["t"])
-    # all tasks search the documents; the rows found, a bounded sample's, are few
-    rows = each.select(positive.cast("double").alias("label"), F.pmod(F.xxhash64(c["t"], c["before"]), F.lit(4)).alias("fold"), *[v.alias(k) for k, v in features(c).items()])
-    table = materialize(rows, "candidates").coalesce(1)
-    ready = VectorAssembler(inputCols=list(FEATURES), outputCol="features").transform(table).select("label", "fold", "features").persist()
+    rows = each.select(positive.cast("double").alias("label"), F.pmod(F.xxhash64(c["t"], c["before"]), F.lit(4)).alias("fold"), F.array(*features(c).values()).alias("f"))
+    table = materialize(rows.groupBy("label", "fold", "f").agg(F.count(F.lit(1)).cast("double").alias("weight")), "candidates")
+    ready = table.select("label", "fold", "weight", array_to_vector("f").alias("features")).persist(StorageLevel.MEMORY_AND_DISK)
     try:
-        kinds = {r["label"]: r["n"] for r in ready.filter("fold <> 0").groupBy("label").agg(F.count("*").alias("n")).collect()}
-        if len(kinds) < 2 or min(kinds.values()) < 10:
+        kinds = {r["label"]: r for r in ready.filter("fold <> 0").groupBy("label").agg(F.sum("weight").alias("n"), F.count(F.lit(1)).alias("rows")).collect()}
+        if len(kinds) < 2 or min(r["n"] for r in kinds.values()) < 10:
             return SpanModel([], 1.0)
-        model = GBTClassifier(maxIter=trees, maxDepth=depth, seed=seed, maxBins=32).fit(ready.filter("fold <> 0"))
+        # splits are found on all rows while these are at most the square of the bins, or 10,000
+        held_rows = sum(r["rows"] for r in kinds.values())
+        bins = 32 if held_rows <= 10_000 else isqrt(held_rows) + 1
+        model = GBTClassifier(maxIter=trees, maxDepth=depth, seed=seed, maxBins=bins, weightCol="weight").fit(ready.filter("fold <> 0"))
         grown = [(float(w), read_tree(t._call_java("rootNode"))) for w, t in zip(model.treeWeights, model.trees, strict=True)]
         # scores take few values: sums of leaves of few trees
-        held = model.transform(ready.filter("fold = 0")).select(F.round(F.element_at(vector_to_array("probability"), 2), 6).alias("p"), "label")
-        curve = sorted(held.groupBy("p").agg(F.sum("label").alias("right"), F.count("*").alias("n")).collect(), key=lambda r: -r["p"])
+        held = model.transform(ready.filter("fold = 0")).select(F.round(F.element_at(vector_to_array("probability"), 2), 6).alias("p"), "label", "weight")
+        curve = sorted(held.groupBy("p").agg(F.sum(F.col("label") * F.col("weight")).alias("right"), F.sum("weight").alias("n")).collect(), key=lambda r: -r["p"])
         threshold, right, n, reached = 1.0, 0.0, 0, (0.0, 0)
         for r in curve:
             right, n = right + r["right"], n + r["n"]
             if r["p"] >= 0.5 and right >= precision * n:
                 threshold, reached = r["p"] - 1e-6, (right, n)
-        return SpanModel(grown, threshold, reached[0] / max(reached[1], 1), reached[0] / max(right, 1.0))
+        return SpanModel(grown, threshold, reached[0] / max(reached[1], 1), reached[0] / max(right, 1.0), int(n + sum(r["n"] for r in kinds.values())))
     finally:
         ready.unpersist()
 
